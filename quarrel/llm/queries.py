@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+from .anisotropic import op9_anisotropic_search
 from .language_id import op4_language_id
 from .packing import op1_best_fit_packing
+from .recompression import op3_substring_dedup
+from .sharding import op8_balanced_sharding
 from .simhash import op5_simhash_near_dedup
 
-QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op4_language_id, op5_simhash_near_dedup)}
+QUERIES = {f.__name__: f for f in (
+    op1_best_fit_packing, op3_substring_dedup, op4_language_id, op5_simhash_near_dedup, op8_balanced_sharding, op9_anisotropic_search,
+)}
 ORACLES: dict[str, str] = {}
