@@ -28,7 +28,7 @@ from .common import table
 SAMPLES = 3
 SEED = 1
 #: Bytes of text that are searched together.
-BLOCK = 1 << 20
+BLOCK = 2 << 20
 SPACE = "▁"
 U = np.uint64
 _CHUNK = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+")
@@ -46,20 +46,27 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U(31))
 
 
-def _uniform(*parts) -> np.ndarray:
-    """Numbers in (0, 1) that hang on the parts alone."""
-    x = U(0x9E3779B97F4A7C15)
+def _hash(x: np.ndarray, *parts) -> np.ndarray:
     with np.errstate(over="ignore"):
         for p in parts:
             x = _mix((np.asarray(p).astype(U) + U(0x632BE59BD9B4E019)) * U(0x9E3779B97F4A7C15) ^ x)
+    return x
+
+
+def _unit(x: np.ndarray) -> np.ndarray:
     return ((x >> U(12)).astype(np.float64) + 0.5) * 2.0**-52
 
 
+def _uniform(*parts) -> np.ndarray:
+    """Numbers in (0, 1) that hang on the parts alone."""
+    return _unit(_hash(U(0x9E3779B97F4A7C15), *parts))
+
+
 class Vocabulary:
     """Pieces with log weights, looked up for all substrings at once by rolling hashes of code points."""
 
     def __init__(self, pieces: list[tuple[str, int, float]], byte_ids: list[int], byte_weight: float):
-        self.byte_ids, self.byte_weight = byte_ids, byte_weight
+        self.byte_ids, self.byte_weight = np.array(byte_ids, np.int64), byte_weight
         self.longest = max((len(p) for p, _, _ in pieces), default=1)
         keys = np.array([self._key(p) for p, _, _ in pieces], U)
         order = np.argsort(keys)
@@ -133,39 +140,38 @@ class Lattice:
         ids.append(-1 - code[odd])  # stands for the bytes of this character
         weights.append(vocabulary.byte_weight * width)
         a, b, i, w = (np.concatenate(x) for x in (froms, tos, ids, weights))
-        order = np.lexsort((b, a))
-        self.source, self.target, self.id, w = a[order], b[order], i[order], w[order]
         self.nodes = int(self.last[-1]) + 1 if len(chunks) else 0
-        self._probabilities(w, left, node)
-
-    def _probabilities(self, w: np.ndarray, left: np.ndarray, node: np.ndarray) -> None:
-        back = np.zeros(self.nodes)
         to_go = np.zeros(self.nodes, np.int64)
         to_go[node] = left
-        order = np.argsort(to_go[self.source], kind="stable")
+        order = np.argsort(to_go[a] * (self.nodes + 1) + a)  # ends first, so that all backward sums of a step are known
+        self.source, self.target, self.id = a[order], b[order], i[order]
+        self._probabilities(w[order], to_go)
+
+    def _probabilities(self, w: np.ndarray, to_go: np.ndarray) -> None:
+        back = np.zeros(self.nodes)
         ends = np.cumsum(np.bincount(to_go[self.source], minlength=1))
         for r in range(1, len(ends)):
-            e = order[ends[r - 1] : ends[r]]
-            if not len(e):
+            e = slice(int(ends[r - 1]), int(ends[r]))
+            source = self.source[e]
+            if not len(source):
                 continue
             value = w[e] + back[self.target[e]]
-            new = np.flatnonzero(np.r_[True, self.source[e][1:] != self.source[e][:-1]])
+            new = np.flatnonzero(np.concatenate([[True], source[1:] != source[:-1]]))
             top = np.maximum.reduceat(value, new)
-            all_ = np.add.reduceat(np.exp(value - np.repeat(top, np.diff(np.r_[new, len(e)]))), new)
-            back[self.source[e][new]] = top + np.log(all_)
-        self.log_p = np.minimum(w + back[self.target] - back[self.source], 0.0)
-        p = np.exp(self.log_p)
-        new = np.flatnonzero(np.r_[True, self.source[1:] != self.source[:-1]]) if len(p) else np.zeros(0, np.int64)
-        self.begin = np.zeros(self.nodes + 1, np.int64)
-        np.add.at(self.begin, self.source + 1, 1)
-        self.begin = np.cumsum(self.begin)
-        alone = np.diff(self.begin)[self.source] == 1 if len(p) else np.zeros(0, bool)
+            all_ = np.add.reduceat(np.exp(value - np.repeat(top, np.diff(np.append(new, len(source))))), new)
+            back[source[new]] = top + np.log(all_)
+        log_p = np.minimum(w + back[self.target] - back[self.source], 0.0)
+        # likely edges first, so that a draw looks at one or two; shorter ones first among equals
+        order = np.argsort(self.source + (np.minimum(-log_p, 50.0) + 1e-6 * (self.target - self.source)) / 60)
+        self.source, self.target, self.id, self.log_p = self.source[order], self.target[order], self.id[order], log_p[order]
+        self.begin = np.concatenate([[0], np.cumsum(np.bincount(self.source, minlength=self.nodes))])
+        degree = np.diff(self.begin)
+        alone = degree[self.source] == 1
         self.log_p[alone] = 0.0
-        sums = np.cumsum(p)
-        before = np.repeat(np.r_[0, sums[new[1:] - 1]] if len(new) else [], np.diff(np.r_[new, len(p)]))
-        self.up_to = self.source + np.minimum(sums - before, 1.0)
-        if len(new):
-            self.up_to[np.r_[new[1:], len(p)] - 1] = self.source[np.r_[new[1:], len(p)] - 1] + 1.0
+        sums = np.cumsum(np.exp(self.log_p))
+        full = self.begin[:-1][degree > 0]
+        self.up_to = sums - np.repeat(np.where(full > 0, sums[full - 1], 0.0), degree[degree > 0])
+        self.up_to[self.begin[1:][degree > 0] - 1] = 1.0
         rest = np.where(alone, 0.0, -np.expm1(self.log_p))
         with np.errstate(divide="ignore"):
             self.log_rest = np.log(np.maximum(rest, 0.0))
@@ -175,8 +181,11 @@ class Lattice:
         edges, walkers, live, step = [], [], np.flatnonzero(node < last), 0
         node = node.copy()
         while len(live):
-            e = np.searchsorted(self.up_to, node[live] + u(live, step), "right")
-            e = np.minimum(e, self.begin[node[live] + 1] - 1)
+            e, draw = self.begin[node[live]], u(live, step)
+            on = np.flatnonzero(self.up_to[e] <= draw)
+            while len(on):
+                e[on] += 1
+                on = on[self.up_to[e[on]] <= draw[on]]
             edges.append(e)
             walkers.append(live)
             node[live] = self.target[e]
@@ -232,7 +241,7 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
                 p = np.exp(lattice.log_p[options] - lattice.log_p[options].max())
                 e = options[min(int(np.searchsorted(np.cumsum(p), p.sum() * _uniform(seed, keys[d], round_, 1, at), "right")), len(options) - 1)]
                 w = int(old.words[at])
-                head, head_words, from_ = np.r_[old.edges[:at], e], old.words[: at + 1], w + 1
+                head, head_words, from_ = np.append(old.edges[:at], e), old.words[: at + 1], w + 1
                 rest = (*banned, e)
                 taken = np.exp(lattice.log_p[list(rest)]).sum()
                 if len(options) > 1 and taken < 1:
@@ -251,7 +260,8 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
             word.append(np.arange(from_, len(chunks)))
         start, end, owner, word = (np.concatenate(x) for x in (starts, ends, owner, word))
         key = keys[np.array([job[0] for job in jobs])]
-        edges, walkers = lattice.walk(start, end, lambda live, step: _uniform(seed, key[owner[live]], round_, 3 + 2 * word[live], step))  # noqa: B023
+        stream = _hash(_hash(U(0x9E3779B97F4A7C15), seed, key, round_)[owner], 3 + 2 * word)
+        edges, walkers = lattice.walk(start, end, lambda live, step: _unit(_hash(stream[live], step)))  # noqa: B023
         of_job, words = owner[walkers], word[walkers]
         base = np.array([lattice.log_p[h].sum() for h, _ in heads])
         before = np.array([len(h) for h, _ in heads])
@@ -262,7 +272,8 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
         local = np.arange(len(edges)) - np.repeat(begin, counts)
         place = np.repeat(base - (sums[np.minimum(begin, max(len(edges) - 1, 0))] if len(edges) else 0), counts) + sums + lattice.log_rest[edges]
         top = np.repeat(np.array([job[1] for job in jobs]), counts)
-        value = _cut_off(place, top, _uniform(seed, key[of_job], round_, 2, local + before[of_job] + 1))
+        own_stream = _hash(U(0x9E3779B97F4A7C15), seed, key, round_, 2)[of_job]
+        value = _cut_off(place, top, _unit(_hash(own_stream, local + before[of_job] + 1)))
         value[lattice.log_rest[edges] == -np.inf] = -np.inf
         totals = np.zeros(len(jobs))
         if len(edges):
@@ -271,7 +282,7 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
         for j, (d, v, _, _, _) in enumerate(jobs):
             lo, hi = begin[j], begin[j] + counts[j]
             head, head_words = heads[j]
-            found[d].append(Sample(np.r_[head, edges[lo:hi]], np.r_[head_words, words[lo:hi]], base[j] + totals[j], v))
+            found[d].append(Sample(np.concatenate([head, edges[lo:hi]]), np.concatenate([head_words, words[lo:hi]]), base[j] + totals[j], v))
             most = k - round_
             own = value[lo:hi]
             best = np.argpartition(own, len(own) - most)[len(own) - most :] if len(own) > most else np.arange(len(own))
@@ -283,12 +294,16 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
 
 def piece_ids(lattice: Lattice, vocabulary: Vocabulary, edges: np.ndarray) -> np.ndarray:
     ids = lattice.id[edges]
-    if (ids >= 0).all():
+    odd = np.flatnonzero(ids < 0)
+    if not len(odd):
+        return ids
+    code = -1 - ids[odd]
+    if (code < 128).all():
+        ids[odd] = vocabulary.byte_ids[code]
         return ids
-    out: list[int] = []
-    for i in ids.tolist():
-        out += [i] if i >= 0 else [vocabulary.byte_ids[b] for b in chr(-1 - i).encode("utf-8", "surrogatepass")]
-    return np.array(out, np.int64)
+    out = np.split(ids, odd)
+    coded = [vocabulary.byte_ids[list(chr(c).encode("utf-8", "surrogatepass"))] for c in code.tolist()]
+    return np.concatenate([out[0], *(x for c, part in zip(coded, out[1:], strict=True) for x in (c, part[1:]))])
 
 
 def sample_texts(texts: list[str], keys: np.ndarray, model: str, k: int, seed: int):
@@ -328,7 +343,7 @@ def _sampled(model: str, k: int, seed: int, digest: bool):
                 keys = np.array([xxh64_intdigest(str(x).encode(), seed) for x in own], U)
                 rows = [(x, j, *s) for x, samples in zip(own, sample_texts(held, keys, model, k, seed), strict=True) for j, s in enumerate(samples)]
                 cols = [pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int32())]
-                numbers = [pa.array([r[c] for r in rows], pa.float64()) for c in (3, 4, 5)]
+                numbers = [pa.array([round(r[c], 6) for r in rows], pa.float64()) for c in (3, 4, 5)]  # sums over a block differ in later digits
                 if digest:
                     sp, _ = load(model)
                     whole = {x: sp.normalize(t) for x, t in zip(own, held, strict=True)}
