@@ -178,8 +178,8 @@ def _triples(buckets: int, window: int):
     return run
 
 
-def _owned(kind: type):
-    """Which occurrences are of names that occur twice: rows (doc_id, places)."""
+def _owned(kind: type, parts: int):
+    """Which occurrences are of names that occur twice: a row for each part of the documents."""
     import pyarrow as pa
 
     def run(t: pa.Table) -> pa.Table:
@@ -191,17 +191,38 @@ def _owned(kind: type):
         twice = order[again | np.r_[again[1:], False]] if len(name) else order
         doc = np.concatenate([read("doc", np.int64, False)[twice], read("doc", np.int64, True)])
         place = np.concatenate([read("place", np.uint32, False)[twice], read("place", np.uint32, True)])
-        order = np.lexsort((place, doc))
-        doc, place = doc[order], place[order]
-        first = np.flatnonzero(np.r_[True, doc[1:] != doc[:-1]]) if len(doc) else np.zeros(0, np.int64)
-        ends = (np.r_[first, len(doc)] * 4).astype(np.int32)
-        return pa.table({"doc_id": pa.array(doc[first]), "places": pa.Array.from_buffers(pa.binary(), len(first), [None, pa.py_buffer(ends.tobytes()), pa.py_buffer(place.tobytes())])})
+        part = (mix(doc.view(U)) % U(parts)).astype(np.int64)
+        order = np.lexsort((doc, part))
+        doc, place, part = doc[order], place[order], part[order]
+        first = np.flatnonzero(np.r_[True, part[1:] != part[:-1]]) if len(part) else np.zeros(0, np.int64)
+        return pa.table({"part": pa.array(part[first], pa.int32()), "doc": blobs(doc, first), "place": blobs(place, first)})
 
     return run
 
 
-def places_of(blobs: list[bytes] | None) -> np.ndarray:
-    return np.unique(np.frombuffer(b"".join(blobs or []), np.uint32)).astype(np.int64)
+def blobs(values: np.ndarray, first: np.ndarray):
+    """Runs of an array, each from one of `first` to the next, as binary values."""
+    import pyarrow as pa
+
+    ends = (np.append(first, len(values)) * values.itemsize).astype(np.int64)
+    large = pa.Array.from_buffers(pa.large_binary(), len(first), [None, pa.py_buffer(ends.tobytes()), pa.py_buffer(values.tobytes())])
+    return large.cast(pa.binary())
+
+
+def _gathered(t):
+    """Rows (doc_id, places) of a part of the documents."""
+    import pyarrow as pa
+
+    doc = np.frombuffer(b"".join(x.as_py() for x in t.column("doc")), np.int64)
+    place = np.frombuffer(b"".join(x.as_py() for x in t.column("place")), np.uint32)
+    order = np.lexsort((place, doc))
+    doc, place = doc[order], place[order]
+    first = np.flatnonzero(np.r_[True, doc[1:] != doc[:-1]]) if len(doc) else np.zeros(0, np.int64)
+    return pa.table({"doc_id": pa.array(doc[first]), "flags": blobs(place, first)})
+
+
+def places_of(flags: bytes | None) -> np.ndarray:
+    return np.unique(np.frombuffer(flags or b"", np.uint32)).astype(np.int64)
 
 
 def candidates(parsed: Parsed, words: int, shared: np.ndarray, window: int) -> np.ndarray:
@@ -290,8 +311,8 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, texts: bool = True) ->
     buckets = max(partitions(spark), ceil(total / BUCKET_BYTES))
 
     def asked(sent: DataFrame, kind: type) -> DataFrame:
-        told = sent.groupBy("bucket").applyInArrow(_owned(kind), "doc_id long, places binary")
-        return told.groupBy("doc_id").agg(F.collect_list("places").alias("flags"))
+        told = sent.groupBy("bucket").applyInArrow(_owned(kind, buckets), "part int, doc binary, place binary")
+        return told.groupBy("part").applyInArrow(_gathered, "doc_id long, flags binary")
 
     first = thin.join(info.where("_own").select("doc_id").hint("shuffle_hash"), "doc_id", "left_semi")
     shared = asked(first.mapInArrow(_triples(buckets, window), SENT), np.uint32)
