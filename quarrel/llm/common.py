@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,6 +33,13 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def stored(df: DataFrame) -> DataFrame:
+    """The same as a table in the shared folder: for loops, as each checkpoint still drags the statistics of the one before."""
+    at = f"{shared_dir(df.sparkSession)}/round-{uuid.uuid4().hex}"
+    df.write.parquet(at)
+    return df.sparkSession.read.schema(df.schema).parquet(at)
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
@@ -101,24 +109,26 @@ def local_components(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """(v, component): smallest vertex reachable, for every vertex of `edges` (a long, b long).
 
-    Contraction: each round every vertex moves to its smallest neighbour, edges are rewritten to the new names and
-    loops and repeats fall away, so the number of vertices that still have an edge at least halves. Both sides of
-    each join are hashed on the vertex and pre-aggregated; a hub costs one row a round.
+    Randomised contraction: in each round every vertex moves to the one of least hash among itself and its neighbours
+    (another hash each round, so that paths shrink as fast as stars), edges are rewritten and loops and repeats fall away.
+    All joins and sums are hashed on a vertex and pre-aggregated; a hub costs a row for each task.
     """
-    live = cut(edges.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-    labels = cut(live.select(F.col("a").alias("v")).union(live.select("b")).distinct().select("v", F.col("v").alias("component")))
-    for _ in range(most_rounds):
+    live = stored(edges.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+    labels = stored(live.select(F.col("a").alias("v")).union(live.select("b")).distinct().select("v", F.col("v").alias("at")))
+    for k in range(most_rounds):
         if live.isEmpty():
-            return labels
+            break
         both = live.union(live.select("b", "a"))
-        step = both.groupBy(F.col("a").alias("_from")).agg(F.min("b").alias("_to")).where("_to < _from")
-        step = cut(step)
-        labels = cut(labels.join(step, labels.component == step._from, "left").select("v", F.coalesce("_to", "component").alias("component")))
-        to = step.withColumnsRenamed({"_from": "_from2", "_to": "_to2"})
-        moved = live.join(step, live.a == step._from, "left").select(F.coalesce("_to", "a").alias("a"), "b")
-        moved = moved.join(to, moved.b == to._from2, "left").select("a", F.coalesce("_to2", "b").alias("b"))
-        live = cut(moved.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
-    raise RuntimeError(f"components did not settle in {most_rounds} rounds")
+        own = lambda c, k=k: F.struct(F.xxhash64(F.lit(k), c).alias("h"), F.col(c).alias("v"))
+        step = stored(both.groupBy(F.col("a").alias("_from")).agg(F.min(F.least(own("a"), own("b"))).alias("m")).select("_from", F.col("m.v").alias("_to")))
+        labels = stored(labels.join(step, labels["at"] == step._from, "left").select("v", F.coalesce("_to", "at").alias("at")))
+        moved = live.join(step, live.a == step._from).select(F.col("_to").alias("a"), "b")
+        moved = moved.join(step, moved.b == step._from).select("a", F.col("_to").alias("b"))
+        live = stored(moved.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct())
+    else:
+        raise RuntimeError(f"components did not settle in {most_rounds} rounds")
+    least = labels.groupBy(F.col("at").alias("_at")).agg(F.min("v").alias("component"))
+    return labels.join(least, labels["at"] == least._at).select("v", "component")
 
 
 def long_of(x: np.ndarray) -> np.ndarray:

@@ -18,7 +18,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import cut, partitions, ranked, table
+from .common import cut, partitions, ranked, stored, table
 
 SHARDS = 24
 ROUNDS = 12
@@ -49,7 +49,8 @@ def propagate(nodes: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> D
     all_ = cut(start.join(sizes, "_group"))
     linked, single = all_.where("_n > 1"), all_.where("_n = 1").select("_row", "shard")
     room = list(quota)
-    settled, moving = [], cut(linked.select("_row", "_group", "shard"))
+    most = max(1, n // (shards * salts))
+    settled, moving = [], linked.select("_row", "_group", "_n", "shard")
     for _ in range(rounds):
         if moving.isEmpty():
             break
@@ -59,13 +60,15 @@ def propagate(nodes: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> D
         best = here.where(free > 0).groupBy("_group").agg(F.max(F.struct("_here", (-F.col("shard")).alias("s"))).alias("b")).select("_group", (-F.col("b.s")).alias("_to"))
         spare = max(range(shards), key=lambda s: (room[s], -s))
         want = moving.join(best, "_group", "left").withColumn("_to", F.coalesce("_to", F.lit(spare)))
+        # a large group is ranked in several buckets
+        want = want.withColumn("_part", F.xxhash64("_group", F.when(F.col("_n") > most, F.pmod(F.xxhash64("_row"), F.lit(4 * salts)))))
         # who is there already comes first, then whole groups in the order of their names
-        lined = ranked(want, ["_to"], [F.col("shard") != F.col("_to"), "_group", "_row"], "_rank", ["_group"], salts)
+        lined = ranked(want, ["_to"], [F.col("shard") != F.col("_to"), "_group", "_row"], "_rank", ["_part"], salts)
         let = F.col("_rank") < F.element_at(F.array(*[F.lit(r) for r in room]), F.col("_to") + 1)
-        told = cut(lined.withColumn("_in", let).select("_row", "_group", "shard", "_to", "_in"))
+        told = stored(lined.withColumn("_in", let).select("_row", "_group", "_n", "shard", "_to", "_in"))
         took = {r._to: r.n for r in told.where("_in").groupBy("_to").agg(F.count(F.lit(1)).alias("n")).collect()}
         settled.append(told.where("_in").select("_row", F.col("_to").alias("shard")))
-        moving = told.where("not _in").select("_row", "_group", "shard")
+        moving = told.where("not _in").select("_row", "_group", "_n", "shard")
         room = [r - took.get(s, 0) for s, r in enumerate(room)]
     # the rest has no room near its group; it and the documents without links keep their shard or fill up
     loose = single.unionByName(moving.select("_row", "shard"))
