@@ -67,6 +67,8 @@ class Vocabulary:
 
     def __init__(self, pieces: list[tuple[str, int, float]], byte_ids: list[int], byte_weight: float):
         self.byte_ids, self.byte_weight = np.array(byte_ids, np.int64), byte_weight
+        #: bytes that each id stands for
+        self.spelled = {i: p.encode() for p, i, _ in pieces} | {i: bytes([b]) for b, i in enumerate(byte_ids)}
         self.longest = max((len(p) for p, _, _ in pieces), default=1)
         keys = np.array([self._key(p) for p, _, _ in pieces], U)
         order = np.argsort(keys)
@@ -143,7 +145,8 @@ class Lattice:
         self.nodes = int(self.last[-1]) + 1 if len(chunks) else 0
         to_go = np.zeros(self.nodes, np.int64)
         to_go[node] = left
-        order = np.argsort(to_go[a] * (self.nodes + 1) + a)  # ends first, so that all backward sums of a step are known
+        # ends first, so that all backward sums of a step are known; long pieces first, as a draw mostly takes one of these
+        order = np.argsort((to_go[a] * (self.nodes + 1) + a) * 64 + (63 - np.minimum(b - a, 63)))
         self.source, self.target, self.id = a[order], b[order], i[order]
         self._probabilities(w[order], to_go)
 
@@ -160,18 +163,16 @@ class Lattice:
             top = np.maximum.reduceat(value, new)
             all_ = np.add.reduceat(np.exp(value - np.repeat(top, np.diff(np.append(new, len(source))))), new)
             back[source[new]] = top + np.log(all_)
-        log_p = np.minimum(w + back[self.target] - back[self.source], 0.0)
-        # likely edges first, so that a draw looks at one or two; shorter ones first among equals
-        order = np.argsort(self.source + (np.minimum(-log_p, 50.0) + 1e-6 * (self.target - self.source)) / 60)
-        self.source, self.target, self.id, self.log_p = self.source[order], self.target[order], self.id[order], log_p[order]
-        self.begin = np.concatenate([[0], np.cumsum(np.bincount(self.source, minlength=self.nodes))])
-        degree = np.diff(self.begin)
-        alone = degree[self.source] == 1
+        self.log_p = np.minimum(w + back[self.target] - back[self.source], 0.0)
+        new = np.flatnonzero(np.concatenate([[True], self.source[1:] != self.source[:-1]])) if len(w) else np.zeros(0, np.int64)
+        degree = np.diff(np.append(new, len(w)))
+        self.begin, self.end = np.zeros(self.nodes, np.int64), np.zeros(self.nodes, np.int64)
+        self.begin[self.source[new]], self.end[self.source[new]] = new, new + degree
+        alone = np.repeat(degree == 1, degree)
         self.log_p[alone] = 0.0
         sums = np.cumsum(np.exp(self.log_p))
-        full = self.begin[:-1][degree > 0]
-        self.up_to = sums - np.repeat(np.where(full > 0, sums[full - 1], 0.0), degree[degree > 0])
-        self.up_to[self.begin[1:][degree > 0] - 1] = 1.0
+        self.up_to = sums - np.repeat(np.where(new > 0, sums[new - 1], 0.0), degree)
+        self.up_to[new + degree - 1] = 1.0
         rest = np.where(alone, 0.0, -np.expm1(self.log_p))
         with np.errstate(divide="ignore"):
             self.log_rest = np.log(np.maximum(rest, 0.0))
@@ -236,13 +237,12 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
             else:
                 old = found[d][of]
                 v = lattice.source[old.edges[at]]
-                options = np.arange(lattice.begin[v], lattice.begin[v + 1])
-                options = options[~np.isin(options, banned)]
+                options = np.array([e for e in range(lattice.begin[v], lattice.end[v]) if e not in banned], np.int64)
                 p = np.exp(lattice.log_p[options] - lattice.log_p[options].max())
                 e = options[min(int(np.searchsorted(np.cumsum(p), p.sum() * _uniform(seed, keys[d], round_, 1, at), "right")), len(options) - 1)]
                 w = int(old.words[at])
                 head, head_words, from_ = np.append(old.edges[:at], e), old.words[: at + 1], w + 1
-                rest = (*banned, e)
+                rest = (*banned, int(e))
                 taken = np.exp(lattice.log_p[list(rest)]).sum()
                 if len(options) > 1 and taken < 1:
                     place = lattice.log_p[old.edges[:at]].sum() + np.log1p(-min(taken, 1 - 1e-15))
@@ -307,19 +307,20 @@ def piece_ids(lattice: Lattice, vocabulary: Vocabulary, edges: np.ndarray) -> np
 
 
 def sample_texts(texts: list[str], keys: np.ndarray, model: str, k: int, seed: int):
-    """For each text: (ids, log probability, perturbed value, log inclusion) of its samples."""
+    """For each text: its normal form and (ids, log probability, perturbed value, log inclusion) of its samples."""
     sp, vocabulary = load(model)
     number: dict[str, int] = {}
-    docs = [np.array([number.setdefault(c, len(number)) for c in _CHUNK.findall(sp.normalize(t))], np.int64) for t in texts]
+    whole = [sp.normalize(t) for t in texts]
+    docs = [np.array([number.setdefault(c, len(number)) for c in _CHUNK.findall(t)], np.int64) for t in whole]
     lattice = Lattice(list(number), vocabulary)
     found, threshold = search(lattice, docs, keys, k, seed)
-    for samples, next_ in zip(found, threshold, strict=True):
+    for text, samples, next_ in zip(whole, found, threshold, strict=True):
         out = []
         for s in samples:
             gap = s.log_p - next_
             inclusion = 0.0 if next_ == -np.inf else float(gap - np.exp(gap) / 2) if gap < -20 else float(np.log(-np.expm1(-np.exp(min(gap, 700)))))
             out.append((piece_ids(lattice, vocabulary, s.edges), float(s.log_p), float(s.value), inclusion))
-        yield out
+        yield text, out
 
 
 ROW = "doc_id long, sample int, ids array<int>, log_prob double, perturbed double, log_inclusion double"
@@ -341,13 +342,12 @@ def _sampled(model: str, k: int, seed: int, digest: bool):
                     continue
                 own = ids[at : i + 1]
                 keys = np.array([xxh64_intdigest(str(x).encode(), seed) for x in own], U)
-                rows = [(x, j, *s) for x, samples in zip(own, sample_texts(held, keys, model, k, seed), strict=True) for j, s in enumerate(samples)]
+                rows = [(x, j, *s, text) for x, (text, samples) in zip(own, sample_texts(held, keys, model, k, seed), strict=True) for j, s in enumerate(samples)]
                 cols = [pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int32())]
                 numbers = [pa.array([round(r[c], 6) for r in rows], pa.float64()) for c in (3, 4, 5)]  # sums over a block differ in later digits
                 if digest:
-                    sp, _ = load(model)
-                    whole = {x: sp.normalize(t) for x, t in zip(own, held, strict=True)}
-                    same = [decode(r[2], model) == whole[r[0]].replace(SPACE, " ").removeprefix(" ") for r in rows]
+                    spelled = load(model)[1].spelled
+                    same = [b"".join([spelled[i] for i in r[2].tolist()]) == r[6].encode() for r in rows]
                     yield pa.RecordBatch.from_arrays([*cols, pa.array([len(r[2]) for r in rows], pa.int32()), pa.array([crc32(r[2].astype("<u4").tobytes()) for r in rows], pa.int64()), *numbers, pa.array(same)], DIGEST_NAMES)
                 else:
                     yield pa.RecordBatch.from_arrays([*cols, pa.array([r[2].astype(np.int32) for r in rows], pa.list_(pa.int32())), *numbers], ["doc_id", "sample", "ids", "log_prob", "perturbed", "log_inclusion"])
@@ -356,8 +356,8 @@ def _sampled(model: str, k: int, seed: int, digest: bool):
     return run
 
 
-DIGEST_NAMES = ["doc_id", "sample", "n_pieces", "ids_crc32", "log_prob", "perturbed", "log_inclusion", "decodes"]
-DIGEST = "doc_id long, sample int, n_pieces int, ids_crc32 long, log_prob double, perturbed double, log_inclusion double, decodes boolean"
+DIGEST_NAMES = ["doc_id", "sample", "n_pieces", "ids_crc32", "log_prob", "perturbed", "log_inclusion", "spells_text"]
+DIGEST = "doc_id long, sample int, n_pieces int, ids_crc32 long, log_prob double, perturbed double, log_inclusion double, spells_text boolean"
 
 
 def decode(ids, model: str | None = None) -> str:
