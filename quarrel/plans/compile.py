@@ -47,61 +47,62 @@ def side(rule: Rule, var: str, df: DataFrame, extra: list[str] = ()) -> DataFram
     return out.where(reduce(and_, own)) if own else out
 
 
-def join_order(rule: Rule) -> list[str]:
-    """Variables so that each is joined by an equality with those before it, where the rule has one."""
+def join_order(rule: Rule, bound: set[str] = frozenset()) -> list[str]:
+    """Variables that aren't bound, each joined by an equality with those before it, where the rule has one."""
     edges = [variables(p) for p in rule.conflict_condition if isinstance(p, CmpAttr) and p.op == "=" and p.v1 != p.v2]
     consts = {p.var for p in rule.conflict_condition if isinstance(p, CmpConst) and p.op == "="}
-    left = list(rule.vars)
-    order = [next((v for v in left if v in consts), left[0])]
-    left.remove(order[0])
+    left, order = [v for v in rule.vars if v not in bound], []
     while left:
-        linked = [v for v in left if any(v in e and e & set(order) for e in edges)]
-        pick = next((v for v in linked if v in consts), (linked or left)[0])
+        before = set(bound) | set(order)
+        linked = [v for v in left if any(v in e and e & before for e in edges)]
+        pick = next((v for v in linked or left if v in consts), (linked or left)[0])
         order.append(pick)
         left.remove(pick)
     return order
 
 
-def detection_query(rule: Rule, db: Database, atoms: dict[str, DataFrame] | None = None) -> DataFrame:
-    """One column of tuple ids for each variable. `atoms` may replace the relation of a variable (old or new tuples)."""
-    frames = {v: (atoms or {}).get(v, db[rule.rel(v)]) for v in rule.vars}
-    order, bound, todo = join_order(rule), set(), [p for p in rule.conflict_condition if len(variables(p)) > 1 or isinstance(p, ModelPred)]
-    out = None
-    for v in order:
+def _joined(rule: Rule, frames: dict[str, DataFrame], out: DataFrame | None, bound: set[str], done: set) -> DataFrame:
+    """Join the variables that aren't bound yet, each with all conditions that it completes."""
+    todo = [p for p in rule.conflict_condition if p not in done and (len(variables(p)) > 1 or isinstance(p, ModelPred))]
+    for v in join_order(rule, bound):
         own = side(rule, v, frames[v])
-        bound.add(v)
+        bound = bound | {v}
         ready = [p for p in todo if variables(p) <= bound]
         todo = [p for p in todo if p not in ready]
         plain = [condition(p) for p in ready if not isinstance(p, ModelPred)]
         learned = [condition(p) for p in ready if isinstance(p, ModelPred)]
         if out is None:
-            out = own
-            rest = plain + learned
+            out, rest = own, plain + learned
         else:
-            out = out.join(own, reduce(and_, plain) if plain else F.lit(True))
-            rest = learned
+            out, rest = out.join(own, reduce(and_, plain) if plain else F.lit(True)), learned
         if rest:
             out = out.where(reduce(and_, rest))
     return out.select(*rule.vars)
 
 
+def detection_query(rule: Rule, db: Database, atoms: dict[str, DataFrame] | None = None) -> DataFrame:
+    """One column of tuple ids for each variable. `atoms` may replace the relation of a variable (old or new tuples)."""
+    frames = {v: (atoms or {}).get(v, db[rule.rel(v)]) for v in rule.vars}
+    return _joined(rule, frames, None, set(), set())
+
+
 def detect_native(rule: Rule, db: Database, atoms: dict[str, DataFrame] | None = None) -> DataFrame:
     """The plan for large data: candidates by the classifier's own lossless blocking where the body has one that links
     two variables, range cells where nothing but inequalities link them, else the plain join with AQE."""
     frames = {v: (atoms or {}).get(v, db[rule.rel(v)]) for v in rule.vars}
     for p in rule.body:
-        if not (isinstance(p, ModelPred) and p.positive and p.v1 != p.v2 and len(rule.vars) == 2):
+        if not (isinstance(p, ModelPred) and p.positive and p.v1 != p.v2):
             continue
         rows = lambda v, a: frames[v].select(F.col(TID).alias("key"), F.col(a).alias("x"))
         pairs = MODELS[p.model].candidates(p.threshold, rows(p.v1, p.attrs1[0]), rows(p.v2, p.attrs2[0]))
         if pairs is None:
             continue
-        a, b = side(rule, p.v1, frames[p.v1]), side(rule, p.v2, frames[p.v2])
+        a, b, both = side(rule, p.v1, frames[p.v1]), side(rule, p.v2, frames[p.v2]), {p.v1, p.v2}
         met = pairs.withColumnsRenamed({"a": "_a", "b": "_b"})
-        out = a.join(met, F.col(p.v1) == F.col("_a")).join(b, F.col("_b") == F.col(p.v2))
-        many = [q for q in rule.conflict_condition if len(variables(q)) > 1]
-        many.sort(key=lambda q: isinstance(q, ModelPred))
-        return out.where(reduce(and_, [condition(q) for q in many])).select(*rule.vars)
+        out = a.join(met, F.col(p.v1) == F.col("_a")).join(b, F.col("_b") == F.col(p.v2)).drop("_a", "_b")
+        ready = [q for q in rule.conflict_condition if variables(q) <= both and (len(variables(q)) > 1 or isinstance(q, ModelPred))]
+        ready.sort(key=lambda q: isinstance(q, ModelPred))
+        return _joined(rule, frames, out.where(reduce(and_, [condition(q) for q in ready])), both, set(ready))
     linked = {v for p in rule.conflict_condition if isinstance(p, CmpAttr) and p.op == "=" for v in variables(p)}
     if len(rule.vars) == 2 and not linked and not atoms:
         from .blocks import detect_cells
