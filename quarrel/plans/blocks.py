@@ -46,9 +46,9 @@ def compared(rule: Rule) -> list[tuple[str, str]]:
 
 
 def classes(rule: Rule) -> list[list[tuple[str, str]]]:
-    """Occurrences that the body holds equal, together."""
+    """Occurrences that are equal in every violation, together."""
     group = {t: {t} for t in compared(rule)}
-    for p in rule.body:
+    for p in rule.conflict_condition:
         if isinstance(p, CmpAttr) and p.op == "=":
             one, two = group[(p.v1, p.a1)], group[(p.v2, p.a2)]
             if one is not two:
@@ -143,7 +143,8 @@ def build_cells(rule: Rule, ranges: dict[tuple[str, str], list[Range | None]], e
         if p.op == "=" and aligned and aligned[one] == aligned[two]:
             return cell[one] == cell[two]
         if one in hashed or two in hashed:
-            return p.op != "=" or not (one in hashed and two in hashed) or cell[one] == cell[two]
+            alike = one in hashed and two in hashed and len(ranges[one]) == len(ranges[two])
+            return p.op != "=" or not alike or cell[one] == cell[two]
         return compatible(p.op, ranges[one][cell[one] - 1], ranges[two][cell[two] - 1], exact)
 
     out: list[dict] = []
@@ -200,7 +201,7 @@ def dividable(sizes: list[int], n: int, most: int = 5) -> tuple[list[int], float
 
 def division(size: int, bm: float) -> tuple[int, float]:
     """Parts, and by which share of the benchmark a part may exceed it."""
-    div = int(size / bm + 1e-9)
+    div = max(int(size / bm + 1e-9), 1)
     return div, 0.0 if abs(size - div * bm) < 1e-6 * bm else 1 / div
 
 

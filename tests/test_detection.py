@@ -173,7 +173,7 @@ def test_normalize(spark):
 def test_skewed_key_is_balanced_by_splitting(spark):
     df = spark.createDataFrame([(f"t{i}", i, 1 if i < 900 else i) for i in range(1000)], "_t string, id long, k long")
     db = Database.of({"r": df}, {"r": SPECS_R})
-    rule = parse_rule("r(t), r(u), t.k = u.k => t.id = u.id")
+    rule = parse_rule("r(t), r(u), t.k = u.k => t.k != u.k")
     _, whole = blocks.detect_blocks([rule], db, 8, skew=False)
     _, split = blocks.detect_blocks([rule], db, 8)
     assert whole.balance > 3 and split.balance < 2
