@@ -29,6 +29,8 @@ SAMPLES = 3
 SEED = 1
 #: Bytes of text that are searched together.
 BLOCK = 2 << 20
+#: Places of a new sample whose departing sets are told apart at once; all later ones are one set until it is the best.
+NEAR = 64
 SPACE = "▁"
 U = np.uint64
 _CHUNK = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+")
@@ -204,6 +206,19 @@ def _cut_off(place: np.ndarray, top: np.ndarray, u: np.ndarray) -> np.ndarray:
     return -np.logaddexp(-top, np.log(-np.log(u)) - place)
 
 
+def _departure(lattice: Lattice, sample, at: int, value: float, key, round_: int, seed: int, open_: list, of: int) -> int:
+    """Where the best member of the set that departs from `sample` at `at` or later departs; the set's other parts go to
+    `open_`, with maxima below its own."""
+    edges = sample.edges[at:]
+    into = lattice.log_p[sample.edges[:at]].sum() + np.cumsum(lattice.log_p[edges]) - lattice.log_p[edges]
+    place = into + lattice.log_rest[edges]
+    p = np.exp(place - place.max())
+    i = min(int(np.searchsorted(np.cumsum(p), p.sum() * _uniform(seed, key, round_, 5, at), "right")), len(edges) - 1)
+    below = _cut_off(place, value, _uniform(seed, key, round_, 6, at + np.arange(len(edges))))
+    open_ += [(float(below[m]), of, at + m, (int(edges[m]),)) for m in range(len(edges)) if m != i and place[m] > -np.inf]
+    return at + i
+
+
 class Sample:
     def __init__(self, edges, words, log_p, value):
         self.edges, self.words, self.log_p, self.value = edges, words, log_p, value
@@ -236,6 +251,9 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
                 head, head_words, from_ = np.zeros(0, np.int64), np.zeros(0, np.int64), 0
             else:
                 old = found[d][of]
+                if banned is None:
+                    at = _departure(lattice, old, at, jobs[j][1], keys[d], round_, seed, open_[d], of)
+                    banned = (int(old.edges[at]),)
                 v = lattice.source[old.edges[at]]
                 options = np.array([e for e in range(lattice.begin[v], lattice.end[v]) if e not in banned], np.int64)
                 p = np.exp(lattice.log_p[options] - lattice.log_p[options].max())
@@ -262,33 +280,44 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
         key = keys[np.array([job[0] for job in jobs])]
         stream = _hash(_hash(U(0x9E3779B97F4A7C15), seed, key, round_)[owner], 3 + 2 * word)
         edges, walkers = lattice.walk(start, end, lambda live, step: _unit(_hash(stream[live], step)))  # noqa: B023
-        of_job, words = owner[walkers], word[walkers]
+        words = word[walkers]
         base = np.array([lattice.log_p[h].sum() for h, _ in heads])
         before = np.array([len(h) for h, _ in heads])
-        log_p = lattice.log_p[edges]
-        sums = np.cumsum(log_p) - log_p
-        counts = np.bincount(of_job, minlength=len(jobs))
+        counts = np.bincount(owner[walkers], minlength=len(jobs))
         begin = np.cumsum(counts) - counts
-        local = np.arange(len(edges)) - np.repeat(begin, counts)
-        place = np.repeat(base - (sums[np.minimum(begin, max(len(edges) - 1, 0))] if len(edges) else 0), counts) + sums + lattice.log_rest[edges]
-        top = np.repeat(np.array([job[1] for job in jobs]), counts)
-        own_stream = _hash(U(0x9E3779B97F4A7C15), seed, key, round_, 2)[of_job]
-        value = _cut_off(place, top, _unit(_hash(own_stream, local + before[of_job] + 1)))
-        value[lattice.log_rest[edges] == -np.inf] = -np.inf
+        log_p = lattice.log_p[edges]
         totals = np.zeros(len(jobs))
         if len(edges):
             full = counts > 0
             totals[full] = np.add.reduceat(log_p, begin[full])
+        # sets that depart at one of the first places, one by one; those that depart later are one set
+        near = np.minimum(counts, NEAR)
+        first = np.cumsum(near) - near
+        local = np.arange(int(near.sum())) - np.repeat(first, near)
+        at = np.repeat(begin, near) + local
+        sums = np.cumsum(log_p[at])
+        into = sums - log_p[at]
+        place = np.repeat(base - into[np.minimum(first, max(len(at) - 1, 0))] if len(at) else base, near) + into + lattice.log_rest[edges[at]]
+        top = np.array([job[1] for job in jobs])
+        stream = _hash(U(0x9E3779B97F4A7C15), seed, key, round_, 2)
+        value = _cut_off(place, np.repeat(top, near), _unit(_hash(np.repeat(stream, near), local + np.repeat(before, near) + 1)))
+        value[lattice.log_rest[edges[at]] == -np.inf] = -np.inf
         for j, (d, v, _, _, _) in enumerate(jobs):
             lo, hi = begin[j], begin[j] + counts[j]
             head, head_words = heads[j]
             found[d].append(Sample(np.concatenate([head, edges[lo:hi]]), np.concatenate([head_words, words[lo:hi]]), base[j] + totals[j], v))
+            own = value[first[j] : first[j] + near[j]]
             most = k - round_
-            own = value[lo:hi]
             best = np.argpartition(own, len(own) - most)[len(own) - most :] if len(own) > most else np.arange(len(own))
             for i in best.tolist():
                 if own[i] > -np.inf:
                     open_[d].append((float(own[i]), len(found[d]) - 1, len(head) + i, (int(edges[lo + i]),)))
+            if counts[j] > NEAR:
+                to = log_p[lo : lo + NEAR].sum()
+                rest = totals[j] - to
+                if rest < 0:
+                    far = _cut_off(base[j] + to + np.log(-np.expm1(rest)), v, _uniform(seed, keys[d], round_, 4, before[j]))
+                    open_[d].append((float(far), len(found[d]) - 1, len(head) + NEAR, None))
     return found, threshold
 
 
@@ -306,12 +335,20 @@ def piece_ids(lattice: Lattice, vocabulary: Vocabulary, edges: np.ndarray) -> np
     return np.concatenate([out[0], *(x for c, part in zip(coded, out[1:], strict=True) for x in (c, part[1:]))])
 
 
+class _Numbers(dict):
+    """Numbers of chunks in order of appearance."""
+
+    def __missing__(self, chunk: str) -> int:
+        n = self[chunk] = len(self)
+        return n
+
+
 def sample_texts(texts: list[str], keys: np.ndarray, model: str, k: int, seed: int):
     """For each text: its normal form and (ids, log probability, perturbed value, log inclusion) of its samples."""
     sp, vocabulary = load(model)
-    number: dict[str, int] = {}
+    number = _Numbers()
     whole = [sp.normalize(t) for t in texts]
-    docs = [np.array([number.setdefault(c, len(number)) for c in _CHUNK.findall(t)], np.int64) for t in whole]
+    docs = [np.array(list(map(number.__getitem__, _CHUNK.findall(t))), np.int64) for t in whole]
     lattice = Lattice(list(number), vocabulary)
     found, threshold = search(lattice, docs, keys, k, seed)
     for text, samples, next_ in zip(whole, found, threshold, strict=True):
