@@ -28,11 +28,12 @@ from .common import table
 SAMPLES = 3
 SEED = 1
 #: Bytes of text that are searched together.
-BLOCK = 2 << 20
+BLOCK = 4 << 20
 #: Places of a new sample whose departing sets are told apart at once; all later ones are one set until it is the best.
 NEAR = 64
 SPACE = "▁"
 U = np.uint64
+STEP = U(0xD6E8FEB86659FD93)
 _CHUNK = re.compile(f"{SPACE}*[^{SPACE}]+|{SPACE}+")
 
 
@@ -74,7 +75,7 @@ class Vocabulary:
         self.longest = max((len(p) for p, _, _ in pieces), default=1)
         keys = np.array([self._key(p) for p, _, _ in pieces], U)
         order = np.argsort(keys)
-        self.keys, self.ids, self.weights = keys[order], np.array([i for _, i, _ in pieces], np.int64)[order], np.array([w for _, _, w in pieces])[order]
+        self.keys, self.ids, self.weights = keys[order], np.array([i for _, i, _ in pieces], np.int32)[order], np.array([w for _, _, w in pieces])[order]
         if (self.keys[1:] == self.keys[:-1]).any():
             raise ValueError("two pieces of one hash")
         self.maybe = np.zeros(1 << 22, bool)
@@ -83,12 +84,12 @@ class Vocabulary:
     def _key(self, piece: str) -> int:
         h = np.zeros(1, U)
         for c in piece:
-            h = self.step(h, np.array([ord(c)], U))
+            h = h * STEP + self.point(np.array([ord(c)]))
         return int(_mix(h + U(len(piece)))[0])
 
     @staticmethod
-    def step(h: np.ndarray, c: np.ndarray) -> np.ndarray:
-        return h * U(0xD6E8FEB86659FD93) + _mix(c + U(1))
+    def point(code: np.ndarray) -> np.ndarray:
+        return _mix(code.astype(U) + U(1))
 
 
 @lru_cache(2)
@@ -113,11 +114,12 @@ class Lattice:
         sizes = np.array([len(c) for c in chunks], np.int64)
         code = np.frombuffer("".join(chunks).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
         chunk = np.repeat(np.arange(len(chunks)), sizes)
-        node = np.arange(len(code)) + chunk
-        self.first = np.cumsum(sizes + 1) - (sizes + 1)
-        self.last = self.first + sizes
-        left = (self.last[chunk] - node) if len(code) else np.zeros(0, np.int64)
-        h, at = np.zeros(len(code), U), np.arange(len(code))
+        node = (np.arange(len(code)) + chunk).astype(np.int32)
+        self.first = (np.cumsum(sizes + 1) - (sizes + 1)).astype(np.int32)
+        self.last = (self.first + sizes).astype(np.int32)
+        left = (self.last[chunk] - node).astype(np.int32) if len(code) else np.zeros(0, np.int32)
+        points = Vocabulary.point(code)
+        h, at = np.zeros(len(code), U), np.arange(len(code), dtype=np.int32)
         froms, tos, ids, weights = [], [], [], []
         single = np.zeros(len(code), bool)
         for n in range(1, vocabulary.longest + 1):
@@ -125,14 +127,14 @@ class Lattice:
             at = at[fits]
             if not len(at):
                 break
-            h = vocabulary.step(h[fits], code[at + n - 1].astype(U))
+            h = h[fits] * STEP + points[at + (n - 1)]
             key = _mix(h + U(n))
             some = np.flatnonzero(vocabulary.maybe[(key >> U(42)).astype(np.int64)])
             place = np.searchsorted(vocabulary.keys, key[some])
             hit = vocabulary.keys[np.minimum(place, len(vocabulary.keys) - 1)] == key[some]
             some, place = at[some[hit]], place[hit]
             froms.append(node[some])
-            tos.append(node[some] + n)
+            tos.append(node[some] + np.int32(n))
             ids.append(vocabulary.ids[place])
             weights.append(vocabulary.weights[place])
             if n == 1:
@@ -140,15 +142,15 @@ class Lattice:
         odd = np.flatnonzero(~single)
         width = 1 + (code[odd] > 0x7F) + (code[odd] > 0x7FF) + (code[odd] > 0xFFFF)
         froms.append(node[odd])
-        tos.append(node[odd] + 1)
-        ids.append(-1 - code[odd])  # stands for the bytes of this character
+        tos.append(node[odd] + np.int32(1))
+        ids.append((-1 - code[odd]).astype(np.int32))  # stands for the bytes of this character
         weights.append(vocabulary.byte_weight * width)
         a, b, i, w = (np.concatenate(x) for x in (froms, tos, ids, weights))
         self.nodes = int(self.last[-1]) + 1 if len(chunks) else 0
-        to_go = np.zeros(self.nodes, np.int64)
+        to_go = np.zeros(self.nodes, np.int32)
         to_go[node] = left
         # ends first, so that all backward sums of a step are known; long pieces first, as a draw mostly takes one of these
-        order = np.argsort((to_go[a] * (self.nodes + 1) + a) * 64 + (63 - np.minimum(b - a, 63)))
+        order = np.argsort((to_go[a].astype(np.int64) * (self.nodes + 1) + a) * 64 + (63 - np.minimum(b - a, 63)))
         self.source, self.target, self.id = a[order], b[order], i[order]
         self._probabilities(w[order], to_go)
 
@@ -168,7 +170,7 @@ class Lattice:
         self.log_p = np.minimum(w + back[self.target] - back[self.source], 0.0)
         new = np.flatnonzero(np.concatenate([[True], self.source[1:] != self.source[:-1]])) if len(w) else np.zeros(0, np.int64)
         degree = np.diff(np.append(new, len(w)))
-        self.begin, self.end = np.zeros(self.nodes, np.int64), np.zeros(self.nodes, np.int64)
+        self.begin, self.end = np.zeros(self.nodes, np.int32), np.zeros(self.nodes, np.int32)
         self.begin[self.source[new]], self.end[self.source[new]] = new, new + degree
         alone = np.repeat(degree == 1, degree)
         self.log_p[alone] = 0.0
@@ -206,16 +208,18 @@ def _cut_off(place: np.ndarray, top: np.ndarray, u: np.ndarray) -> np.ndarray:
     return -np.logaddexp(-top, np.log(-np.log(u)) - place)
 
 
-def _departure(lattice: Lattice, sample, at: int, value: float, key, round_: int, seed: int, open_: list, of: int) -> int:
+def _departure(lattice: Lattice, sample, at: int, value: float, key, round_: int, seed: int, open_: list, of: int, most: int) -> int:
     """Where the best member of the set that departs from `sample` at `at` or later departs; the set's other parts go to
-    `open_`, with maxima below its own."""
+    `open_`, with maxima below its own (the `most` best; no more are ever opened)."""
     edges = sample.edges[at:]
     into = lattice.log_p[sample.edges[:at]].sum() + np.cumsum(lattice.log_p[edges]) - lattice.log_p[edges]
     place = into + lattice.log_rest[edges]
     p = np.exp(place - place.max())
     i = min(int(np.searchsorted(np.cumsum(p), p.sum() * _uniform(seed, key, round_, 5, at), "right")), len(edges) - 1)
     below = _cut_off(place, value, _uniform(seed, key, round_, 6, at + np.arange(len(edges))))
-    open_ += [(float(below[m]), of, at + m, (int(edges[m]),)) for m in range(len(edges)) if m != i and place[m] > -np.inf]
+    below[(place == -np.inf) | (np.arange(len(edges)) == i)] = -np.inf
+    best = np.argsort(-below, kind="stable")[:most]
+    open_ += [(float(below[m]), of, at + m, (int(edges[m]),)) for m in best.tolist() if below[m] > -np.inf]
     return at + i
 
 
@@ -252,7 +256,7 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
             else:
                 old = found[d][of]
                 if banned is None:
-                    at = _departure(lattice, old, at, jobs[j][1], keys[d], round_, seed, open_[d], of)
+                    at = _departure(lattice, old, at, jobs[j][1], keys[d], round_, seed, open_[d], of, k)
                     banned = (int(old.edges[at]),)
                 v = lattice.source[old.edges[at]]
                 options = np.array([e for e in range(lattice.begin[v], lattice.end[v]) if e not in banned], np.int64)
