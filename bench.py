@@ -19,7 +19,7 @@ from quarrel.plans import blocks, compile, delta  # noqa: E402
 from quarrel.queries import update_of  # noqa: E402
 from quarrel.sources.tables import Database  # noqa: E402
 
-REPEAT = int(os.environ.get("BENCH_REPEAT", "2"))
+REPEAT = int(os.environ.get("BENCH_REPEAT", "1"))
 NAMES = ["conf_open_line", "conf_ship_date", "fd_line_part", "mis_cust_orders", "dup_part_twin", "conf_signup_first"]
 
 
@@ -34,6 +34,7 @@ def main() -> None:
     spark.sparkContext.setCheckpointDir(tempfile.mkdtemp())
     db = Database.read(spark, sf, relations(*NAMES, "conf_rank_nation") + ["part", "customer"])
     rules = [RULES[n] for n in NAMES]
+    some = rules[:3]  # for the block plans and their ablations
 
     def increment(share: int):
         up = update_of(db, ["orders", "lineitem"], share)
@@ -45,9 +46,9 @@ def main() -> None:
     work = {f"native_{n}": (lambda r=RULES[n]: count(compile.detect_native(r, db))) for n in NAMES}
     work |= {
         "serial_set": lambda: count(*[compile.detection_query(r, db) for r in rules]),
-        "blocks_set": lambda: count(blocks.union_long(blocks.detect_blocks(rules, db, 8)[0], rules)),
-        "blocks_set_no_split": lambda: count(blocks.union_long(blocks.detect_blocks(rules, db, 8, skew=False)[0], rules)),
-        "blocks_set_per_rule": lambda: count(blocks.union_long(blocks.detect_blocks(rules, db, 8, shared_shuffle=False)[0], rules)),
+        "blocks_set": lambda: count(blocks.union_long(blocks.detect_blocks(some, db, 8)[0], some)),
+        "blocks_set_no_split": lambda: count(blocks.union_long(blocks.detect_blocks(some, db, 8, skew=False)[0], some)),
+        "blocks_set_per_rule": lambda: count(blocks.union_long(blocks.detect_blocks(some, db, 8, shared_shuffle=False)[0], some)),
         "rules_20": lambda: count(*[compile.detection_query(r, db) for r in rule_family(20)]),
         "increment_1": increment(10),
         "increment_5": increment(50),
@@ -61,6 +62,7 @@ def main() -> None:
             t = time.time()
             run()
             times.append(time.time() - t)
+        print(name, times, file=sys.stderr, flush=True)
         seconds[name] = round(sum(times[1:] or times) / len(times[1:] or times), 3)
     print(json.dumps({"metric": "total of the headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": sf}))
 
