@@ -323,9 +323,9 @@ def decode_frames(data: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.n
         out[t, own] = r.bits(8, own, True)
     taps, shift = np.zeros((max(most, 1), lanes), np.int64), np.zeros(lanes, np.int64)
     for o in range(1, 5):
-        own = np.flatnonzero(fixed & (order == o))
-        for j, c in enumerate(FIXED[o]):
-            taps[j, own] = c
+        if (own := np.flatnonzero(fixed & (order == o))).size:
+            for j, c in enumerate(FIXED[o]):
+                taps[j, own] = c
     if (own := np.flatnonzero(linear)).size:
         precision = r.bits(4, own) + 1
         shift[own] = r.bits(5, own)
