@@ -34,7 +34,7 @@ def main() -> None:
     spark.sparkContext.setCheckpointDir(tempfile.mkdtemp())
     db = Database.read(spark, sf, relations(*NAMES, "conf_rank_nation") + ["part", "customer"])
     rules = [RULES[n] for n in NAMES]
-    some = rules[:3]  # for the block plans and their ablations
+    some = [RULES["conf_open_line"], RULES["conf_rank_nation"]]  # for the block plans and their ablations
 
     def increment(share: int):
         up = update_of(db, ["orders", "lineitem"], share)
