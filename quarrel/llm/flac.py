@@ -243,6 +243,8 @@ def header(stream: bytes) -> tuple[int, bytes, list[tuple[int, int]], int]:
             raise FlacError("the header ends early")
         last, kind, size = bool(stream[at] & 0x80), stream[at] & 0x7F, int.from_bytes(stream[at + 1 : at + 4], "big")
         body = stream[at + 4 : at + 4 + size]
+        if len(body) < size or kind == 0 and size != 34 or kind == 3 and size % 18:
+            raise FlacError("a header block of the wrong size")
         if kind == 0:
             packed = int.from_bytes(body[10:18], "big")
             if struct.unpack(">HH", body[:4]) != (FRAME, FRAME) or (packed >> 36) & 0xFF != 7:
