@@ -65,21 +65,77 @@ def _uniform(*parts) -> np.ndarray:
     return _unit(_hash(U(0x9E3779B97F4A7C15), *parts))
 
 
+def _uniform_one(*parts) -> float:
+    """The same number for single parts, without arrays."""
+    x, mask = 0x9E3779B97F4A7C15, 0xFFFFFFFFFFFFFFFF
+    for p in parts:
+        x ^= ((int(p) + 0x632BE59BD9B4E019) * 0x9E3779B97F4A7C15) & mask
+        x = ((x ^ (x >> 30)) * 0xBF58476D1CE4E5B9) & mask
+        x = ((x ^ (x >> 27)) * 0x94D049BB133111EB) & mask
+        x ^= x >> 31
+    return ((x >> 12) + 0.5) * 2.0**-52
+
+
 class Vocabulary:
     """Pieces with log weights, looked up for all substrings at once by rolling hashes of code points."""
 
     def __init__(self, pieces: list[tuple[str, int, float]], byte_ids: list[int], byte_weight: float):
         self.byte_ids, self.byte_weight = np.array(byte_ids, np.int64), byte_weight
-        #: bytes that each id stands for
-        self.spelled = {i: p.encode() for p, i, _ in pieces} | {i: bytes([b]) for b, i in enumerate(byte_ids)}
+        spelled = {i: p.encode() for p, i, _ in pieces} | {i: bytes([b]) for b, i in enumerate(byte_ids)}
+        #: bytes that each id stands for, end to end, with their places and sizes by id
+        self.spelled = np.frombuffer(b"".join(spelled.values()), np.uint8)
+        self.spelled_size = np.zeros(max(spelled, default=0) + 1, np.int32)
+        self.spelled_size[list(spelled)] = [len(b) for b in spelled.values()]
+        self.spelled_at = np.zeros_like(self.spelled_size)
+        self.spelled_at[list(spelled)] = np.cumsum([0, *(len(b) for b in spelled.values())])[:-1]
         self.longest = max((len(p) for p, _, _ in pieces), default=1)
         keys = np.array([self._key(p) for p, _, _ in pieces], U)
         order = np.argsort(keys)
         self.keys, self.ids, self.weights = keys[order], np.array([i for _, i, _ in pieces], np.int32)[order], np.array([w for _, _, w in pieces])[order]
         if (self.keys[1:] == self.keys[:-1]).any():
             raise ValueError("two pieces of one hash")
-        self.maybe = np.zeros(1 << 22, bool)
-        self.maybe[(self.keys >> U(42)).astype(np.int64)] = True
+        # a slot for each value of a key's top bits: the first piece there, or -1; other pieces of the slot follow it
+        top, first, many = np.unique((self.keys >> U(44)).astype(np.int64), return_index=True, return_counts=True)
+        self.slot = np.full(1 << 20, -1, np.int32)
+        self.slot[top] = first
+        self.deepest = int(many.max(initial=1))
+        starts = np.unique(np.concatenate([np.zeros(0, U), *(self._starts(p) for p, _, _ in pieces)]))
+        #: may a longer piece start like this?
+        self.open = np.zeros(1 << 23, bool)
+        self.open[(starts >> U(41)).astype(np.int64)] = True
+
+    def _starts(self, piece: str) -> np.ndarray:
+        """Keys of all proper starts of a piece."""
+        h, out = np.zeros(1, U), []
+        for n, c in enumerate(piece[:-1], 1):
+            h = h * STEP + self.point(np.array([ord(c)]))
+            out.append(_mix(h + U(n)))
+        return np.concatenate([np.zeros(0, U), *out])
+
+    def find(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Which of the keys are pieces, and the pieces' places."""
+        place = self.slot[(key >> U(44)).astype(np.int64)]
+        some = np.flatnonzero(place >= 0)
+        place, key = place[some], key[some]
+        hit = self.keys[place] == key
+        for more in range(1, self.deepest):
+            miss = np.flatnonzero(~hit)
+            if not len(miss):
+                break
+            at = np.minimum(place[miss] + more, len(self.keys) - 1)
+            same = self.keys[at] == key[miss]
+            place[miss[same]] = at[same]
+            hit[miss[same]] = True
+        return some[hit], place[hit]
+
+    def spells(self, ids: np.ndarray, text: bytes) -> bool:
+        """Do the pieces, end to end, have exactly these bytes?"""
+        size = self.spelled_size[ids]
+        ends = np.cumsum(size)
+        if (int(ends[-1]) if len(ids) else 0) != len(text):
+            return False
+        at = np.repeat(self.spelled_at[ids] - (ends - size).astype(np.int32), size) + np.arange(len(text), dtype=np.int32)
+        return self.spelled[at].tobytes() == text
 
     def _key(self, piece: str) -> int:
         h = np.zeros(1, U)
@@ -129,16 +185,16 @@ class Lattice:
                 break
             h = h[fits] * STEP + points[at + (n - 1)]
             key = _mix(h + U(n))
-            some = np.flatnonzero(vocabulary.maybe[(key >> U(42)).astype(np.int64)])
-            place = np.searchsorted(vocabulary.keys, key[some])
-            hit = vocabulary.keys[np.minimum(place, len(vocabulary.keys) - 1)] == key[some]
-            some, place = at[some[hit]], place[hit]
+            some, place = vocabulary.find(key)
+            some = at[some]
             froms.append(node[some])
             tos.append(node[some] + np.int32(n))
             ids.append(vocabulary.ids[place])
             weights.append(vocabulary.weights[place])
             if n == 1:
                 single[some] = True
+            longer = np.flatnonzero(vocabulary.open[(key >> U(41)).astype(np.int64)])
+            at, h = at[longer], h[longer]
         odd = np.flatnonzero(~single)
         width = 1 + (code[odd] > 0x7F) + (code[odd] > 0x7FF) + (code[odd] > 0xFFFF)
         froms.append(node[odd])
@@ -215,7 +271,7 @@ def _departure(lattice: Lattice, sample, at: int, value: float, key, round_: int
     into = lattice.log_p[sample.edges[:at]].sum() + np.cumsum(lattice.log_p[edges]) - lattice.log_p[edges]
     place = into + lattice.log_rest[edges]
     p = np.exp(place - place.max())
-    i = min(int(np.searchsorted(np.cumsum(p), p.sum() * _uniform(seed, key, round_, 5, at), "right")), len(edges) - 1)
+    i = min(int(np.searchsorted(np.cumsum(p), p.sum() * _uniform_one(seed, key, round_, 5, at), "right")), len(edges) - 1)
     below = _cut_off(place, value, _uniform(seed, key, round_, 6, at + np.arange(len(edges))))
     below[(place == -np.inf) | (np.arange(len(edges)) == i)] = -np.inf
     best = np.argsort(-below, kind="stable")[:most]
@@ -261,14 +317,14 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
                 v = lattice.source[old.edges[at]]
                 options = np.array([e for e in range(lattice.begin[v], lattice.end[v]) if e not in banned], np.int64)
                 p = np.exp(lattice.log_p[options] - lattice.log_p[options].max())
-                e = options[min(int(np.searchsorted(np.cumsum(p), p.sum() * _uniform(seed, keys[d], round_, 1, at), "right")), len(options) - 1)]
+                e = options[min(int(np.searchsorted(np.cumsum(p), p.sum() * _uniform_one(seed, keys[d], round_, 1, at), "right")), len(options) - 1)]
                 w = int(old.words[at])
                 head, head_words, from_ = np.append(old.edges[:at], e), old.words[: at + 1], w + 1
                 rest = (*banned, int(e))
                 taken = np.exp(lattice.log_p[list(rest)]).sum()
                 if len(options) > 1 and taken < 1:
                     place = lattice.log_p[old.edges[:at]].sum() + np.log1p(-min(taken, 1 - 1e-15))
-                    open_[d].append((float(_cut_off(place, jobs[j][1], _uniform(seed, keys[d], round_, 2, at))), of, at, rest))
+                    open_[d].append((float(_cut_off(place, jobs[j][1], _uniform_one(seed, keys[d], round_, 2, at))), of, at, rest))
                 if lattice.target[e] < lattice.last[chunks[w]]:
                     starts.append(lattice.target[e : e + 1])
                     ends.append(lattice.last[chunks[w : w + 1]])
@@ -320,7 +376,7 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
                 to = log_p[lo : lo + NEAR].sum()
                 rest = totals[j] - to
                 if rest < 0:
-                    far = _cut_off(base[j] + to + np.log(-np.expm1(rest)), v, _uniform(seed, keys[d], round_, 4, before[j]))
+                    far = _cut_off(base[j] + to + np.log(-np.expm1(rest)), v, _uniform_one(seed, keys[d], round_, 4, before[j]))
                     open_[d].append((float(far), len(found[d]) - 1, len(head) + NEAR, None))
     return found, threshold
 
@@ -387,8 +443,7 @@ def _sampled(model: str, k: int, seed: int, digest: bool):
                 cols = [pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int32())]
                 numbers = [pa.array([round(r[c], 6) for r in rows], pa.float64()) for c in (3, 4, 5)]  # sums over a block differ in later digits
                 if digest:
-                    spelled = load(model)[1].spelled
-                    same = [b"".join([spelled[i] for i in r[2].tolist()]) == r[6].encode() for r in rows]
+                    same = [load(model)[1].spells(r[2], r[6].encode()) for r in rows]
                     yield pa.RecordBatch.from_arrays([*cols, pa.array([len(r[2]) for r in rows], pa.int32()), pa.array([crc32(r[2].astype("<u4").tobytes()) for r in rows], pa.int64()), *numbers, pa.array(same)], DIGEST_NAMES)
                 else:
                     yield pa.RecordBatch.from_arrays([*cols, pa.array([r[2].astype(np.int32) for r in rows], pa.list_(pa.int32())), *numbers], ["doc_id", "sample", "ids", "log_prob", "perturbed", "log_inclusion"])
