@@ -82,12 +82,9 @@ class Vocabulary:
     def __init__(self, pieces: list[tuple[str, int, float]], byte_ids: list[int], byte_weight: float):
         self.byte_ids, self.byte_weight = np.array(byte_ids, np.int64), byte_weight
         spelled = {i: p.encode() for p, i, _ in pieces} | {i: bytes([b]) for b, i in enumerate(byte_ids)}
-        #: bytes that each id stands for, end to end, with their places and sizes by id
-        self.spelled = np.frombuffer(b"".join(spelled.values()), np.uint8)
-        self.spelled_size = np.zeros(max(spelled, default=0) + 1, np.int32)
-        self.spelled_size[list(spelled)] = [len(b) for b in spelled.values()]
-        self.spelled_at = np.zeros_like(self.spelled_size)
-        self.spelled_at[list(spelled)] = np.cumsum([0, *(len(b) for b in spelled.values())])[:-1]
+        #: bytes that each id stands for
+        self.spelled = np.empty(max(spelled, default=0) + 1, object)
+        self.spelled[list(spelled)] = list(spelled.values())
         self.longest = max((len(p) for p, _, _ in pieces), default=1)
         keys = np.array([self._key(p) for p, _, _ in pieces], U)
         order = np.argsort(keys)
@@ -130,12 +127,7 @@ class Vocabulary:
 
     def spells(self, ids: np.ndarray, text: bytes) -> bool:
         """Do the pieces, end to end, have exactly these bytes?"""
-        size = self.spelled_size[ids]
-        ends = np.cumsum(size)
-        if (int(ends[-1]) if len(ids) else 0) != len(text):
-            return False
-        at = np.repeat(self.spelled_at[ids] - (ends - size).astype(np.int32), size) + np.arange(len(text), dtype=np.int32)
-        return self.spelled[at].tobytes() == text
+        return b"".join(self.spelled[ids].tolist()) == text
 
     def _key(self, piece: str) -> int:
         h = np.zeros(1, U)
@@ -228,35 +220,38 @@ class Lattice:
         degree = np.diff(np.append(new, len(w)))
         self.begin, self.end = np.zeros(self.nodes, np.int32), np.zeros(self.nodes, np.int32)
         self.begin[self.source[new]], self.end[self.source[new]] = new, new + degree
-        alone = np.repeat(degree == 1, degree)
-        self.log_p[alone] = 0.0
+        self.log_p[new[degree == 1]] = 0.0
         sums = np.cumsum(np.exp(self.log_p))
         self.up_to = sums - np.repeat(np.where(new > 0, sums[new - 1], 0.0), degree)
         self.up_to[new + degree - 1] = 1.0
-        rest = np.where(alone, 0.0, -np.expm1(self.log_p))
+
+    def log_rest(self, edges: np.ndarray) -> np.ndarray:
+        """Log probabilities of leaving a node by another edge; -inf where there is none."""
         with np.errstate(divide="ignore"):
-            self.log_rest = np.log(np.maximum(rest, 0.0))
+            return np.log(-np.expm1(self.log_p[edges]))
 
     def walk(self, node: np.ndarray, last: np.ndarray, u) -> tuple[np.ndarray, np.ndarray]:
         """Random paths of all walkers to their last nodes: edges, and the walker of each, in order of walker and step."""
-        edges, walkers, live, step = [], [], np.flatnonzero(node < last), 0
-        node = node.copy()
+        taken, walkers, live, step = [], [], np.flatnonzero(node < last), 0
+        node, steps = node.copy(), np.zeros(len(node), np.int64)
         while len(live):
             e, draw = self.begin[node[live]], u(live, step)
             on = np.flatnonzero(self.up_to[e] <= draw)
             while len(on):
                 e[on] += 1
                 on = on[self.up_to[e[on]] <= draw[on]]
-            edges.append(e)
+            taken.append(e)
             walkers.append(live)
             node[live] = self.target[e]
             live = live[node[live] < last[live]]
             step += 1
-        if not edges:
-            return np.zeros(0, np.int64), np.zeros(0, np.int64)
-        edges, walkers = np.concatenate(edges), np.concatenate(walkers)
-        order = np.argsort(walkers, kind="stable")
-        return edges[order], walkers[order]
+        for live in walkers:
+            steps[live] += 1
+        begin = np.cumsum(steps) - steps
+        edges = np.zeros(int(steps.sum()), np.int32)
+        for step, (e, live) in enumerate(zip(taken, walkers, strict=True)):
+            edges[begin[live] + step] = e
+        return edges, np.repeat(np.arange(len(steps)), steps)
 
 
 def _cut_off(place: np.ndarray, top: np.ndarray, u: np.ndarray) -> np.ndarray:
@@ -269,7 +264,7 @@ def _departure(lattice: Lattice, sample, at: int, value: float, key, round_: int
     `open_`, with maxima below its own (the `most` best; no more are ever opened)."""
     edges = sample.edges[at:]
     into = lattice.log_p[sample.edges[:at]].sum() + np.cumsum(lattice.log_p[edges]) - lattice.log_p[edges]
-    place = into + lattice.log_rest[edges]
+    place = into + lattice.log_rest(edges)
     p = np.exp(place - place.max())
     i = min(int(np.searchsorted(np.cumsum(p), p.sum() * _uniform_one(seed, key, round_, 5, at), "right")), len(edges) - 1)
     below = _cut_off(place, value, _uniform(seed, key, round_, 6, at + np.arange(len(edges))))
@@ -356,12 +351,12 @@ def search(lattice: Lattice, docs: list[np.ndarray], keys: np.ndarray, k: int, s
         local = np.arange(int(near.sum())) - np.repeat(first, near)
         at = np.repeat(begin, near) + local
         sums = np.cumsum(log_p[at])
-        into = sums - log_p[at]
-        place = np.repeat(base - into[np.minimum(first, max(len(at) - 1, 0))] if len(at) else base, near) + into + lattice.log_rest[edges[at]]
+        into, log_rest = sums - log_p[at], lattice.log_rest(edges[at])
+        place = np.repeat(base - into[np.minimum(first, max(len(at) - 1, 0))] if len(at) else base, near) + into + log_rest
         top = np.array([job[1] for job in jobs])
         stream = _hash(U(0x9E3779B97F4A7C15), seed, key, round_, 2)
         value = _cut_off(place, np.repeat(top, near), _unit(_hash(np.repeat(stream, near), local + np.repeat(before, near) + 1)))
-        value[lattice.log_rest[edges[at]] == -np.inf] = -np.inf
+        value[log_rest == -np.inf] = -np.inf
         for j, (d, v, _, _, _) in enumerate(jobs):
             lo, hi = begin[j], begin[j] + counts[j]
             head, head_words = heads[j]
