@@ -27,8 +27,8 @@ from .common import table
 
 SAMPLES = 3
 SEED = 1
-#: Bytes of text that are searched together.
-BLOCK = 4 << 20
+#: Characters of text whose chunks share a lattice, and that are searched in step.
+BLOCK, TOGETHER = 3 << 20, 1 << 19
 #: Places of a new sample whose departing sets are told apart at once; all later ones are one set until it is the best.
 NEAR = 64
 SPACE = "▁"
@@ -167,15 +167,13 @@ class Lattice:
         self.last = (self.first + sizes).astype(np.int32)
         left = (self.last[chunk] - node).astype(np.int32) if len(code) else np.zeros(0, np.int32)
         points = Vocabulary.point(code)
-        h, at = np.zeros(len(code), U), np.arange(len(code), dtype=np.int32)
+        h, at, room = np.zeros(len(code), U), np.arange(len(code), dtype=np.int32), left
         froms, tos, ids, weights = [], [], [], []
         single = np.zeros(len(code), bool)
         for n in range(1, vocabulary.longest + 1):
-            fits = left[at] >= n
-            at = at[fits]
             if not len(at):
                 break
-            h = h[fits] * STEP + points[at + (n - 1)]
+            h = h * STEP + points[at + np.int32(n - 1)]
             key = _mix(h + U(n))
             some, place = vocabulary.find(key)
             some = at[some]
@@ -185,8 +183,8 @@ class Lattice:
             weights.append(vocabulary.weights[place])
             if n == 1:
                 single[some] = True
-            longer = np.flatnonzero(vocabulary.open[(key >> U(41)).astype(np.int64)])
-            at, h = at[longer], h[longer]
+            longer = np.flatnonzero(vocabulary.open[(key >> U(41)).astype(np.int64)] & (room > n))
+            at, h, room = at[longer], h[longer], room[longer]
         odd = np.flatnonzero(~single)
         width = 1 + (code[odd] > 0x7F) + (code[odd] > 0x7FF) + (code[odd] > 0xFFFF)
         froms.append(node[odd])
@@ -203,7 +201,7 @@ class Lattice:
         self._probabilities(w[order], to_go)
 
     def _probabilities(self, w: np.ndarray, to_go: np.ndarray) -> None:
-        back = np.zeros(self.nodes)
+        back, self.log_p, p = np.zeros(self.nodes), np.zeros(len(w)), np.zeros(len(w))
         ends = np.cumsum(np.bincount(to_go[self.source], minlength=1))
         for r in range(1, len(ends)):
             e = slice(int(ends[r - 1]), int(ends[r]))
@@ -212,16 +210,20 @@ class Lattice:
                 continue
             value = w[e] + back[self.target[e]]
             new = np.flatnonzero(np.concatenate([[True], source[1:] != source[:-1]]))
-            top = np.maximum.reduceat(value, new)
-            all_ = np.add.reduceat(np.exp(value - np.repeat(top, np.diff(np.append(new, len(source))))), new)
-            back[source[new]] = top + np.log(all_)
-        self.log_p = np.minimum(w + back[self.target] - back[self.source], 0.0)
+            top, size = np.maximum.reduceat(value, new), np.diff(np.append(new, len(source)))
+            value -= np.repeat(top, size)
+            each = np.exp(value)
+            all_ = np.add.reduceat(each, new)
+            log_all = np.log(all_)
+            back[source[new]] = top + log_all
+            self.log_p[e] = np.minimum(value - np.repeat(log_all, size), 0.0)
+            p[e] = each / np.repeat(all_, size)
         new = np.flatnonzero(np.concatenate([[True], self.source[1:] != self.source[:-1]])) if len(w) else np.zeros(0, np.int64)
         degree = np.diff(np.append(new, len(w)))
         self.begin, self.end = np.zeros(self.nodes, np.int32), np.zeros(self.nodes, np.int32)
         self.begin[self.source[new]], self.end[self.source[new]] = new, new + degree
         self.log_p[new[degree == 1]] = 0.0
-        sums = np.cumsum(np.exp(self.log_p))
+        sums = np.cumsum(p)
         self.up_to = sums - np.repeat(np.where(new > 0, sums[new - 1], 0.0), degree)
         self.up_to[new + degree - 1] = 1.0
 
@@ -233,17 +235,18 @@ class Lattice:
     def walk(self, node: np.ndarray, last: np.ndarray, u) -> tuple[np.ndarray, np.ndarray]:
         """Random paths of all walkers to their last nodes: edges, and the walker of each, in order of walker and step."""
         taken, walkers, live, step = [], [], np.flatnonzero(node < last), 0
-        node, steps = node.copy(), np.zeros(len(node), np.int64)
+        steps, node, last = np.zeros(len(node), np.int64), node[live], last[live]
         while len(live):
-            e, draw = self.begin[node[live]], u(live, step)
+            e, draw = self.begin[node], u(live, step)
             on = np.flatnonzero(self.up_to[e] <= draw)
             while len(on):
                 e[on] += 1
                 on = on[self.up_to[e[on]] <= draw[on]]
             taken.append(e)
             walkers.append(live)
-            node[live] = self.target[e]
-            live = live[node[live] < last[live]]
+            node = self.target[e]
+            more = np.flatnonzero(node < last)
+            live, node, last = live[more], node[more], last[more]
             step += 1
         for live in walkers:
             steps[live] += 1
@@ -390,6 +393,13 @@ def piece_ids(lattice: Lattice, vocabulary: Vocabulary, edges: np.ndarray) -> np
     return np.concatenate([out[0], *(x for c, part in zip(coded, out[1:], strict=True) for x in (c, part[1:]))])
 
 
+def chunks_of(text: str) -> list[str]:
+    """The text cut at the starts of runs of spaces."""
+    if text[:1] == SPACE and SPACE * 2 not in text and " " not in text:
+        return text.replace(SPACE, " " + SPACE)[1:].split(" ")
+    return _CHUNK.findall(text)
+
+
 class _Numbers(dict):
     """Numbers of chunks in order of appearance."""
 
@@ -403,16 +413,24 @@ def sample_texts(texts: list[str], keys: np.ndarray, model: str, k: int, seed: i
     sp, vocabulary = load(model)
     number = _Numbers()
     whole = [sp.normalize(t) for t in texts]
-    docs = [np.array(list(map(number.__getitem__, _CHUNK.findall(t))), np.int64) for t in whole]
+    docs = [np.array(list(map(number.__getitem__, chunks_of(t))), np.int64) for t in whole]
     lattice = Lattice(list(number), vocabulary)
-    found, threshold = search(lattice, docs, keys, k, seed)
-    for text, samples, next_ in zip(whole, found, threshold, strict=True):
-        out = []
-        for s in samples:
-            gap = s.log_p - next_
-            inclusion = 0.0 if next_ == -np.inf else float(gap - np.exp(gap) / 2) if gap < -20 else float(np.log(-np.expm1(-np.exp(min(gap, 700)))))
-            out.append((piece_ids(lattice, vocabulary, s.edges), float(s.log_p), float(s.value), inclusion))
-        yield text, out
+    at = size = 0
+    for i, text in enumerate(whole):
+        size += len(text)
+        if size < TOGETHER and i + 1 < len(whole):
+            continue
+        found, threshold = search(lattice, docs[at : i + 1], keys[at : i + 1], k, seed)
+        for own, samples, next_ in zip(whole[at : i + 1], found, threshold, strict=True):
+            yield own, [(piece_ids(lattice, vocabulary, s.edges), float(s.log_p), float(s.value), _log_inclusion(s.log_p - next_)) for s in samples]
+        at, size = i + 1, 0
+
+
+def _log_inclusion(gap: float) -> float:
+    """Log of the chance that a sample, `gap` above the threshold in log probability, is among those found."""
+    if gap == np.inf:
+        return 0.0
+    return float(gap - np.exp(gap) / 2) if gap < -20 else float(np.log(-np.expm1(-np.exp(min(gap, 700)))))
 
 
 ROW = "doc_id long, sample int, ids array<int>, log_prob double, perturbed double, log_inclusion double"
