@@ -86,7 +86,7 @@ class Vocabulary:
         self.spelled = np.empty(max(spelled, default=0) + 1, object)
         self.spelled[list(spelled)] = list(spelled.values())
         self.longest = max((len(p) for p, _, _ in pieces), default=1)
-        keys = np.array([self._key(p) for p, _, _ in pieces], U)
+        keys, starts = self._keys([p for p, _, _ in pieces])
         order = np.argsort(keys)
         self.keys, self.ids, self.weights = keys[order], np.array([i for _, i, _ in pieces], np.int32)[order], np.array([w for _, _, w in pieces])[order]
         if (self.keys[1:] == self.keys[:-1]).any():
@@ -96,19 +96,10 @@ class Vocabulary:
         self.slot = np.full(1 << 20, -1, np.int32)
         self.slot[top] = first
         self.deepest = int(many.max(initial=1))
-        starts = np.unique(np.concatenate([np.zeros(0, U), *(self._starts(p) for p, _, _ in pieces)]))
         #: may a longer piece start like this?
         self.open = np.zeros(1 << 23, bool)
         self.open[(starts >> U(41)).astype(np.int64)] = True
 
-    def _starts(self, piece: str) -> np.ndarray:
-        """Keys of all proper starts of a piece."""
-        h, out = np.zeros(1, U), []
-        for n, c in enumerate(piece[:-1], 1):
-            h = h * STEP + self.point(np.array([ord(c)]))
-            out.append(_mix(h + U(n)))
-        return np.concatenate([np.zeros(0, U), *out])
-
     def find(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Which of the keys are pieces, and the pieces' places."""
         place = self.slot[(key >> U(44)).astype(np.int64)]
@@ -129,11 +120,19 @@ class Vocabulary:
         """Do the pieces, end to end, have exactly these bytes?"""
         return b"".join(self.spelled[ids].tolist()) == text
 
-    def _key(self, piece: str) -> int:
-        h = np.zeros(1, U)
-        for c in piece:
-            h = h * STEP + self.point(np.array([ord(c)]))
-        return int(_mix(h + U(len(piece)))[0])
+    def _keys(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Keys of the pieces, and of all their proper starts."""
+        size = np.array([len(p) for p in pieces], np.int64)
+        points = self.point(np.frombuffer("".join(pieces).encode("utf-32-le", "surrogatepass"), np.uint32))
+        at, h, keys, starts = np.cumsum(size) - size, np.zeros(len(pieces), U), np.zeros(len(pieces), U), [np.zeros(0, U)]
+        live = np.arange(len(pieces))
+        for n in range(1, self.longest + 1):
+            live = live[size[live] >= n]
+            h[live] = h[live] * STEP + points[at[live] + n - 1]
+            key, whole = _mix(h[live] + U(n)), size[live] == n
+            keys[live[whole]] = key[whole]
+            starts.append(key[~whole])
+        return keys, np.concatenate(starts)
 
     @staticmethod
     def point(code: np.ndarray) -> np.ndarray:
@@ -452,11 +451,12 @@ def _sampled(model: str, k: int, seed: int, digest: bool):
                     continue
                 own = ids[at : i + 1]
                 keys = np.array([xxh64_intdigest(str(x).encode(), seed) for x in own], U)
-                rows = [(x, j, *s, text) for x, (text, samples) in zip(own, sample_texts(held, keys, model, k, seed), strict=True) for j, s in enumerate(samples)]
+                rows = [(x, j, *s, text) for x, text, samples in ((x, t.encode(), s) for x, (t, s) in zip(own, sample_texts(held, keys, model, k, seed), strict=True)) for j, s in enumerate(samples)]
                 cols = [pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.int32())]
                 numbers = [pa.array([round(r[c], 6) for r in rows], pa.float64()) for c in (3, 4, 5)]  # sums over a block differ in later digits
                 if digest:
-                    same = [load(model)[1].spells(r[2], r[6].encode()) for r in rows]
+                    vocabulary = load(model)[1]
+                    same = [vocabulary.spells(r[2], r[6]) for r in rows]
                     yield pa.RecordBatch.from_arrays([*cols, pa.array([len(r[2]) for r in rows], pa.int32()), pa.array([crc32(r[2].astype("<u4").tobytes()) for r in rows], pa.int64()), *numbers, pa.array(same)], DIGEST_NAMES)
                 else:
                     yield pa.RecordBatch.from_arrays([*cols, pa.array([r[2].astype(np.int32) for r in rows], pa.list_(pa.int32())), *numbers], ["doc_id", "sample", "ids", "log_prob", "perturbed", "log_inclusion"])
