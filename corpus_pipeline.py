@@ -13,11 +13,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from quarrel.llm import language_id, packing, recompression, simhash
-from quarrel.llm.common import shared_dir, table
+from quarrel.llm.common import shared_dir, stored, table
 
-#: Words that the pipeline's near-duplicate shingles take, and the bits in which fingerprints may differ. Shingles share
-#: about 0.8 of their weight where at most 4 bits differ; what the fingerprints link is one group.
-SHINGLE, RADIUS = 5, 4
+#: Words that the pipeline's near-duplicate shingles take, and the Jaccard similarity from which two texts are near copies;
+#: what such pairs link is one group.
+SHINGLE, ALIKE = 5, 0.8
 
 
 def by_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -28,9 +28,11 @@ def by_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document with the smallest id of each group of near copies."""
-    groups = simhash.near_duplicates(docs, RADIUS, SHINGLE)
-    first = groups.where("doc_id = component_id").select(F.col("doc_id").alias("_first")).distinct()
-    return docs.join(first.hint("shuffle_hash"), F.col("doc_id") == F.col("_first"), "left_semi").select(*docs.columns)
+    rows = stored(docs.withColumn("_row", F.monotonically_increasing_id()))
+    groups = simhash.similar_groups(rows.select(F.col("_row").alias("key"), "text"), ALIKE, SHINGLE)
+    named = groups.join(rows.select("_row", "doc_id"), F.col("key") == F.col("_row"))
+    first = named.groupBy("component").agg(F.min("doc_id").alias("_first")).select("_first").distinct()
+    return rows.join(first.hint("shuffle_hash"), F.col("doc_id") == F.col("_first"), "left_semi").select(*docs.columns)
 
 
 def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -13,6 +13,8 @@ shingle; repeated rows of one doc_id are one document; no documents give no rows
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from fractions import Fraction
 from itertools import combinations
 from math import ceil, comb, log2
 
@@ -20,12 +22,19 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, cut, local_components, long_of, table
+from .common import components, cut, local_components, long_of, stored, table
 
 #: Members of a shard's tree that one task looks up.
 SLICE = 4096
 #: Pairs of query and node that are looked at together.
 FRONTIER = 1 << 20
+#: Bands of so many least hashes each: two sets of Jaccard 0.8 share one with 1 - (1 - 0.8 ** 4) ** 16 = 0.9998.
+BANDS, ROWS = 16, 4
+SALTS = np.random.default_rng(5).integers(0, 1 << 64, BANDS * ROWS, np.uint64)
+#: Bits in which majorities over two sets of Jaccard 0.8 differ at most: 9.7 on average, 12 for sets of 4 and 5 shingles.
+FAR = 24
+#: Members of a shard of unlike texts that one task looks up.
+ASKED = 1024
 
 
 def _bits(hashes: np.ndarray) -> int:
@@ -109,8 +118,8 @@ def forest(fp: np.ndarray, tree: np.ndarray) -> tuple[np.ndarray, np.ndarray, np
     return root, key[order], kid[order]
 
 
-def look_up(fp: np.ndarray, queries: np.ndarray, root: np.ndarray, key: np.ndarray, kid: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs (query, member) within the radius, each query in its own tree."""
+def look_up(fp: np.ndarray, queries: np.ndarray, root: np.ndarray, key: np.ndarray, kid: np.ndarray, radius: int, wanted: Callable | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs (query, member) within the radius, each query in its own tree; only those that `wanted` lets pass."""
     found_a, found_b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
     stack = [(queries[i : i + FRONTIER // 8], root[queries[i : i + FRONTIER // 8]]) for i in range(0, len(queries), FRONTIER // 8)]
     while stack:
@@ -120,6 +129,8 @@ def look_up(fp: np.ndarray, queries: np.ndarray, root: np.ndarray, key: np.ndarr
             continue
         d = np.bitwise_count(fp[q] ^ fp[node]).astype(np.int64)
         hit = (d <= radius) & (q != node)
+        if wanted is not None:
+            hit &= wanted(q, node)
         if hit.any():
             found_a.append(q[hit])
             found_b.append(node[hit])
@@ -135,24 +146,15 @@ def look_up(fp: np.ndarray, queries: np.ndarray, root: np.ndarray, key: np.ndarr
     return np.concatenate(found_a), np.concatenate(found_b)
 
 
-def _search(radius: int):
-    import pyarrow as pa
-
-    def flush(part: dict[str, np.ndarray]):
-        fp, tree = part["fp"].view(np.uint64), part["shard"]
-        group = np.cumsum(np.r_[True, (tree[1:] != tree[:-1]) | (part["salt"][1:] != part["salt"][:-1])]) - 1
-        a, b = look_up(fp, np.flatnonzero(part["asks"]), *forest(fp, group), radius)
-        label = local_components(a, b, len(fp))
-        own = np.flatnonzero(label != np.arange(len(fp)))
-        rep = part["rep"]
-        return pa.RecordBatch.from_arrays([pa.array(rep[own]), pa.array(rep[label[own]])], ["a", "b"])
+def _by_shard(flush: Callable, columns: tuple[str, ...]):
+    """Rows that come sorted by shard and salt, to `flush` by whole slices."""
 
     def run(batches):
         held: list[dict[str, np.ndarray]] = []
         for batch in batches:
             if not len(batch):
                 continue
-            held.append({c: batch.column(c).to_numpy(zero_copy_only=False) for c in ("shard", "salt", "fp", "rep", "asks")})
+            held.append({c: batch.column(c).to_numpy(zero_copy_only=False) for c in columns})
             if sum(len(h["fp"]) for h in held) >= 20_000:
                 part = {c: np.concatenate([h[c] for h in held]) for c in held[0]}
                 last = (part["shard"] == part["shard"][-1]) & (part["salt"] == part["salt"][-1])
@@ -166,6 +168,21 @@ def _search(radius: int):
     return run
 
 
+def _search(radius: int):
+    import pyarrow as pa
+
+    def flush(part: dict[str, np.ndarray]):
+        fp, tree = part["fp"].view(np.uint64), part["shard"]
+        group = np.cumsum(np.r_[True, (tree[1:] != tree[:-1]) | (part["salt"][1:] != part["salt"][:-1])]) - 1
+        a, b = look_up(fp, np.flatnonzero(part["asks"]), *forest(fp, group), radius)
+        label = local_components(a, b, len(fp))
+        own = np.flatnonzero(label != np.arange(len(fp)))
+        rep = part["rep"]
+        return pa.RecordBatch.from_arrays([pa.array(rep[own]), pa.array(rep[label[own]])], ["a", "b"])
+
+    return _by_shard(flush, ("shard", "salt", "fp", "rep", "asks"))
+
+
 def links(nodes: DataFrame, radius: int = 4, n: int | None = None) -> DataFrame:
     """A spanning forest (a long, b long) of the graph in which nodes (fp long, rep long) within the radius are linked."""
     n = nodes.count() if n is None else n
@@ -186,6 +203,124 @@ def near_duplicates(docs: DataFrame, radius: int = 4, words: int = 4, seed: int
     return ids.join(named, F.col("fp") == F.col("_fp"), "left").select("doc_id", "fp", "component_id")
 
 
+def sketch_of(text: str | None, words: int, seed: int) -> tuple[int, int, int, list[int]]:
+    """Hash of the set of shingles, its size, majority bits of the set, and the hash of each band of least hashes."""
+    from xxhash import xxh64_intdigest as h
+
+    h_set = np.unique(np.fromiter((h(g, seed) for g in shingles(text, words)), np.uint64))
+    if not len(h_set):
+        return 0, 0, 0, [0] * BANDS
+    least = np.full(BANDS * ROWS, np.iinfo(np.uint64).max, np.uint64)
+    for at in range(0, len(h_set), 1024):
+        x = (h_set[at : at + 1024, None] ^ SALTS[None]) * np.uint64(0x9E3779B97F4A7C15)
+        x ^= x >> np.uint64(32)
+        x *= np.uint64(0xD6E8FEB86659FD93)
+        np.minimum(least, x.min(0), out=least)
+    bands = [h(b.tobytes(), k) for k, b in enumerate(least.reshape(BANDS, ROWS))]
+    return h(h_set.tobytes(), seed), len(h_set), _bits(h_set), bands
+
+
+def shingles(text: str | None, words: int) -> set[bytes]:
+    """Distinct word shingles; a shorter text is one, a text without words has none."""
+    parts = (text or "").encode().lower().split()
+    if len(parts) <= words:
+        return {b" ".join(parts)} if parts else set()
+    return {b" ".join(parts[i : i + words]) for i in range(len(parts) - words + 1)}
+
+
+def sketch(text: Column, words: int, seed: int) -> Column:
+    """Struct (own long, size long, fp long, bands array<long>) of `sketch_of`."""
+
+    @F.arrow_udf("struct<own:long,size:long,fp:long,bands:array<long>>")
+    def run(column):
+        import pyarrow as pa
+
+        own, size, fp, bands = zip(*[sketch_of(x.as_py(), words, seed) for x in column], strict=True) if len(column) else ([],) * 4
+        signed = lambda v: pa.array(long_of(np.array(v, np.uint64)), pa.int64())
+        flat = signed([x for b in bands for x in b])
+        lists = pa.ListArray.from_arrays(pa.array(np.arange(len(bands) + 1) * BANDS, pa.int32()), flat)
+        return pa.StructArray.from_arrays([signed(own), pa.array(size, pa.int64()), signed(fp), lists], ["own", "size", "fp", "bands"])
+
+    return run(text)
+
+
+def alike(a: Column, b: Column, words: int, least: float) -> Column:
+    """Whether the shingle sets of two texts have a Jaccard similarity of `least` or more, by the shingles themselves."""
+    num, den = Fraction(str(least)).as_integer_ratio()
+
+    @F.arrow_udf("boolean")
+    def run(left, right):
+        import pyarrow as pa
+
+        held, out = (None, set()), []
+        for x, y in zip(left, right, strict=True):
+            x, y = x.as_py(), y.as_py()
+            if held[0] != y:
+                held = (y, shingles(y, words))
+            one, two = shingles(x, words), held[1]
+            both = len(one & two)
+            out.append(both * den >= num * (len(one) + len(two) - both))
+        return pa.array(out, pa.bool_())
+
+    return run(a, b)
+
+
+def _pairs(radius: int, least: float):
+    """Pairs of different groups in one shard whose fingerprints a BK-tree finds within the radius and whose sizes allow `least`."""
+    import pyarrow as pa
+
+    def flush(part: dict[str, np.ndarray]):
+        fp, tree = part["fp"].view(np.uint64), part["shard"]
+        group = np.cumsum(np.r_[True, (tree[1:] != tree[:-1]) | (part["salt"][1:] != part["salt"][:-1])]) - 1
+        size, label, rep = part["size"], part["label"], part["rep"]
+
+        def wanted(q, node):
+            return (label[q] != label[node]) & (np.minimum(size[q], size[node]) >= least * np.maximum(size[q], size[node]) - 1e-6)
+
+        a, b = look_up(fp, np.flatnonzero(part["asks"]), *forest(fp, group), radius, wanted)
+        pair = np.unique(np.stack([np.minimum(rep[a], rep[b]), np.maximum(rep[a], rep[b])], 1), axis=0)
+        return pa.RecordBatch.from_arrays([pa.array(pair[:, 0]), pa.array(pair[:, 1])], ["a", "b"])
+
+    return _by_shard(flush, ("shard", "salt", "fp", "rep", "asks", "size", "label"))
+
+
+def similar_groups(docs: DataFrame, least: float = 0.8, words: int = 5, seed: int = 42) -> DataFrame:
+    """(key, component): groups that pairs of a shingle Jaccard of `least` or more link, for `docs` (key long, text) with
+    unique keys that repeat from run to run. The component is the smallest key.
+
+    Texts of one shingle set are folded first. Those that share a band of least hashes meet in a shard. Each is compared
+    with the smallest key of a shard; only what this leaves apart is looked up in BK-trees. A pair counts only
+    when its shingles themselves say so, thus nothing is linked wrongly; what is missed lies in bands and radius alone
+    (0.02 % of pairs at 0.8 share none of 16 bands of 4).
+    """
+    made = docs.select("key", sketch(F.col("text"), words, seed).alias("s"))
+    rows = stored(made.select("key", "s.*"))
+    nodes = stored(rows.groupBy("own", "size").agg(F.min_by(F.struct("key", "fp", "bands"), "key").alias("n")).select("own", "size", "n.*").withColumnRenamed("key", "rep"))
+    members = nodes.where("size > 0").select("rep", "fp", "size", F.posexplode("bands").alias("k", "band")).select("rep", "fp", "size", F.xxhash64("k", "band").alias("shard"))
+    shared = members.groupBy("shard").agg(F.min(F.struct("rep", "fp", "size")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("shard", "first")
+    live = stored(members.join(shared, "shard"))
+    near = F.bit_count(F.col("fp").bitwiseXOR(F.col("first.fp"))) <= FAR
+    fits = F.least("size", "first.size") >= F.lit(least) * F.greatest("size", "first.size") - 1e-6
+    star = live.where(near & fits & (F.col("rep") != F.col("first.rep"))).groupBy("rep").agg(F.min("first.rep").alias("b")).select(F.col("rep").alias("a"), "b")
+    texts = stored(docs.join(live.select(F.col("rep").alias("key")).distinct().hint("shuffle_hash"), "key", "left_semi").select("key", "text"))
+
+    def checked(pairs: DataFrame) -> DataFrame:
+        x = pairs.join(texts.select(F.col("key").alias("a"), F.col("text").alias("_x")), "a").join(texts.select(F.col("key").alias("b"), F.col("text").alias("_y")), "b")
+        return stored(x.where(alike(F.col("_x"), F.col("_y"), words, least)).select("a", "b"))
+
+    sure = checked(star)
+    label = components(sure)
+    named = live.select("shard", "rep", "fp", "size").join(label, live.rep == label.v, "left").select("shard", "rep", "fp", "size", F.coalesce("component", "rep").alias("label"))
+    apart = named.groupBy("shard").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi").select("shard", F.ceil(F.col("n") / ASKED).cast("int").alias("slices"))
+    ask = named.join(apart, "shard").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("slices").cast("long")).cast("int"))
+    dealt = ask.withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("slices") - 1))).withColumn("asks", F.col("salt") == F.col("own"))
+    dealt = dealt.select("shard", "salt", "fp", "rep", "asks", "size", "label").repartition("shard", "salt").sortWithinPartitions("shard", "salt", "fp")
+    more = stored(dealt.mapInArrow(_pairs(FAR, least), "a long, b long").distinct())
+    found = components(sure.union(checked(more)))
+    whole = nodes.join(found, nodes.rep == found.v, "left").select("own", "size", F.coalesce("component", "rep").alias("component"))
+    return rows.select("key", "own", "size").join(whole, ["own", "size"]).select("key", "component")
+
+
 def op5_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")

@@ -84,6 +84,63 @@ def test_near_duplicates_edges(spark):
     assert simhash.near_duplicates(_docs(spark, rows).limit(0)).count() == 0
 
 
+def _jaccard(a, b):
+    a, b = ({tuple(t.encode().lower().split()[i : i + 5]) for i in range(max(1, len(t.split()) - 4))} for t in (a, b))
+    return len(a & b) / len(a | b)
+
+
+def _edited(rng, words, edits):
+    out = list(words)
+    for at in rng.sample(range(len(words)), edits):
+        out[at] = f"e{rng.getrandbits(40)}"
+    return " ".join(out)
+
+
+def test_copies_from_a_jaccard_of_0_8_are_found_and_no_others(spark):
+    rng = random.Random(11)
+    rows, pairs = [], []
+    for k in range(600):
+        n = (12, 40, 100, 400, 1000)[k % 5]
+        words = [f"w{rng.getrandbits(40)}" for _ in range(n)]
+        if n == 12:  # five words fewer or more at the end
+            copy = " ".join(words[: rng.choice((10, 11))] if rng.random() < 0.5 else [*words, "x", "y"][: 12 + rng.choice((1, 2))])
+        else:
+            copy = _edited(rng, words, max(1, round(n * rng.choice((0.005, 0.01, 0.02, 0.022, 0.03)))))
+        pairs.append((2 * k, 2 * k + 1, _jaccard(" ".join(words), copy)))
+        rows += [(2 * k, " ".join(words)), (2 * k + 1, copy)]
+    docs = spark.createDataFrame(rows, "key long, text string")
+    got = {r.key: r.component for r in simhash.similar_groups(docs).collect()}
+    assert len(got) == len(rows)
+    wrong = [(a, j) for a, b, j in pairs if (got[a] == got[b]) != (j >= 0.8)]
+    assert sum(0.8 <= j < 0.95 for *_, j in pairs) > 200 and sum(j < 0.8 for *_, j in pairs) > 50
+    assert not wrong, wrong
+
+
+def test_groups_of_chains_and_of_unlike_texts_in_one_shard_equal_brute_force(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "ASKED", 8)
+    rng = random.Random(3)
+    texts = []
+    for _ in range(3):
+        words = [f"w{rng.getrandbits(40)}" for _ in range(80)]
+        for _ in range(15):  # a chain: neighbours are alike, ends are not; and variants below the bound
+            at = rng.randrange(80)
+            words = [*words[:at], f"e{rng.getrandbits(40)}", *words[at + 1 :]]
+            texts += [" ".join(words), _edited(rng, words, rng.choice((1, 2, 4)))]
+    texts += [texts[4], texts[4].upper(), "short one", "short one", "short two", "", None]
+    order = list(range(len(texts)))
+    rng.shuffle(order)
+    texts = [texts[i] for i in order]
+    label = list(range(len(texts)))
+    grams = [simhash.shingles(t, 5) for t in texts]
+    edges = [(i, j) for i in range(len(texts)) for j in range(i) if grams[i] == grams[j] or 5 * len(grams[i] & grams[j]) >= 4 * len(grams[i] | grams[j])]
+    for _ in texts:
+        for i, j in edges:
+            label[i] = label[j] = min(label[i], label[j])
+    docs = spark.createDataFrame(list(enumerate(texts)), "key long, text string")
+    assert {r.key: r.component for r in simhash.similar_groups(docs).collect()} == dict(enumerate(label))
+    assert simhash.similar_groups(docs.limit(0)).count() == 0
+
+
 def test_components_of_paths_and_stars(spark):
     edges = [(i, i + 1) for i in range(10, 40)] + [(100, 100 + i) for i in range(1, 30)] + [(7, 7), (1000, 100)]
     out = {r.v: r.component for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
