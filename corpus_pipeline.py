@@ -27,12 +27,12 @@ def by_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id of each group of near copies."""
+    """One row of each group of near copies: of those with the smallest id, or without ids where the group has none, the first."""
     rows = stored(docs.withColumn("_row", F.monotonically_increasing_id()))
     groups = simhash.similar_groups(rows.select(F.col("_row").alias("key"), "text"), ALIKE, SHINGLE)
     named = groups.join(rows.select("_row", "doc_id"), F.col("key") == F.col("_row"))
-    first = named.groupBy("component").agg(F.min("doc_id").alias("_first")).select("_first").distinct()
-    return rows.join(first.hint("shuffle_hash"), F.col("doc_id") == F.col("_first"), "left_semi").select(*docs.columns)
+    first = named.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "_row"))["_row"].alias("_first")).select("_first")
+    return rows.join(first.hint("shuffle_hash"), F.col("_row") == F.col("_first"), "left_semi").select(*docs.columns)
 
 
 def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -235,3 +235,20 @@ def test_pipeline(spark):
     assert final[7].text == texts[7] and passage not in final[3].text and final[3].n_chars == len(final[3].text)
     pieces = corpus_pipeline.STAGES[-1][1](spark, kept, "").collect()
     assert {r.doc_id for r in pieces} == {0, 3, 4, 7}
+
+
+def test_pipeline_keeps_one_of_repeated_rows_and_null_ids(spark):
+    corpus_pipeline = pytest.importorskip("corpus_pipeline")
+    rng = random.Random(2)
+    words = lambda n: " ".join("".join(rng.choice("abcdefghijklm") for _ in range(6)) for _ in range(n))
+    twice, null_alone, null_twice, with_id, other = words(80), words(70), words(60), words(50), words(90)
+    rows = [(4, twice), (4, twice), (None, null_alone), (None, null_twice), (None, null_twice), (None, with_id), (9, with_id), (4, other)]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    want = Counter([(4, twice), (None, null_alone), (None, null_twice), (9, with_id), (4, other)])
+    kept = docs
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        kept = stage(spark, kept, "")
+        if name != "language_id":
+            assert Counter((r.doc_id, r.text) for r in kept.collect()) == want, name
+    pieces = corpus_pipeline.STAGES[-1][1](spark, kept, "").collect()
+    assert Counter(r.doc_id for r in pieces if r.start == 0) == Counter(i for i, _ in want.elements())
