@@ -1,4 +1,5 @@
 import importlib.util
+from collections import Counter
 from pathlib import Path
 
 import __spark_entry__ as entry
@@ -33,3 +34,13 @@ def test_accuracy_measures(spark):
     assert round(relative_gain([0.83, 0.89, 0.83, 0.82], [0.65, 0.71, 0.66, 0.77]), 2) == 0.21
     assert speedup({1: 10.0, 4: 2.5}) == {1: 1.0, 4: 4.0}
     assert importlib.util.find_spec("quarrel")
+
+
+def test_null_safe_join_takes_all_events(spark, tmp_path):
+    kinds = ["view", "click", None, "buy"]
+    rows = [(i, kinds[i * i % 7 % 4]) for i in range(2000)]
+    spark.createDataFrame(rows, "event_id long, event_type string").write.parquet(f"{tmp_path}/events.parquet")
+    keys = Counter(None if k == "view" else k for _, k in rows)
+    assert entry.queries()["join_null_safe_all"](spark, str(tmp_path)).first().n == sum(n * n for n in keys.values())
+    spark.createDataFrame([], "event_id long, event_type string").write.parquet(f"{tmp_path}/none/events.parquet")
+    assert entry.queries()["join_null_safe_all"](spark, f"{tmp_path}/none").first().n == 0
