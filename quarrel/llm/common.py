@@ -40,6 +40,14 @@ def stored(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(at)
 
 
+def fresh(columns: list[str], name: str) -> str:
+    """`name`, or what follows it that isn't a column yet (names are compared as Spark does, in any case)."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
@@ -76,13 +84,14 @@ def ranked(df: DataFrame, keys: list[str], order: list[str | Column], name: str,
     Rows of a key are spread over `salts` buckets by a hash of `salt_on`; ranks are those of the bucket plus the
     sizes of the buckets before it. Order is by bucket, then by `order`: total and repeatable if `order` is unique.
     """
-    salted = df.withColumn("_salt", F.pmod(F.xxhash64(*salt_on), F.lit(salts)).cast("int"))
-    sizes = salted.groupBy(*keys, "_salt").agg(F.count(F.lit(1)).alias("_n"))
-    before = Window.partitionBy(*keys).orderBy("_salt").rowsBetween(Window.unboundedPreceding, -1)
-    sizes = sizes.select(*keys, "_salt", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
-    own = salted.withColumn("_rank", F.row_number().over(Window.partitionBy(*keys, "_salt").orderBy(*order)))
-    joined = own.alias("o").join(sizes.alias("s"), [F.col(f"o.{k}").eqNullSafe(F.col(f"s.{k}")) for k in [*keys, "_salt"]])
-    return joined.select(*[F.col(f"o.{c}") for c in df.columns], (F.col("_rank") - 1 + F.col("_before")).cast("long").alias(name))
+    salt, size, before, rank = (fresh([*df.columns, name], c) for c in ("_salt", "_size", "_before", "_rank"))
+    salted = df.withColumn(salt, F.pmod(F.xxhash64(*salt_on), F.lit(salts)).cast("int"))
+    sizes = salted.groupBy(*keys, salt).agg(F.count(F.lit(1)).alias(size))
+    earlier = Window.partitionBy(*keys).orderBy(salt).rowsBetween(Window.unboundedPreceding, -1)
+    sizes = sizes.select(*keys, salt, F.coalesce(F.sum(size).over(earlier), F.lit(0)).alias(before))
+    own = salted.withColumn(rank, F.row_number().over(Window.partitionBy(*keys, salt).orderBy(*order)))
+    joined = own.alias("o").join(sizes.alias("s"), [F.col(f"o.{k}").eqNullSafe(F.col(f"s.{k}")) for k in [*keys, salt]])
+    return joined.select(*[F.col(f"o.`{c}`") for c in df.columns], (F.col(rank) - 1 + F.col(before)).cast("long").alias(name))
 
 
 def local_components(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:

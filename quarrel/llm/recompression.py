@@ -6,14 +6,17 @@ tasks name alike without asking each other, and equal passages are parsed alike
 symbols of 4 words at most after the rounds (limits 2, 2, 3 and 4), equal windows of 35 words share, in the same places,
 all symbols that touch their words 8 to 26, five at least.
 
-First exchange: of each three consecutive triples of symbols the smallest is kept (a choice that equal passages share);
-tasks that own a range of names tell which occur twice. Windows without a shared triple in every five of these symbols
-cannot repeat. Second exchange: what is left is verified, window by window, with a hash of all 35 words. Each task sends a
-name once however often it holds it, so a passage that a third of all documents share is as many rows as there are blocks
-of text. Texts that are equal as a whole are folded first and only one of them is looked at.
+Texts that are equal as a whole are folded first, by the first 128 bits of their SHA-256: one of them is looked at, and the
+verdict on it holds for all. First exchange: of each three consecutive triples of symbols the smallest is kept (a choice
+that equal passages share); tasks that own a range of names tell which occur twice. Windows without a shared triple in every
+five of these symbols cannot repeat. Second exchange: what is left is verified window by window, by a name of 128 bits that
+is made of all 35 words. Each task sends a name once however often it holds it, so a passage that a third of all documents
+share is as many rows as there are blocks of text.
 
 Defined results: null and empty texts have no words; documents of fewer words than a window lose nothing; overlapping
-repeats inside one document count; repeated rows of a doc_id count as copies; no documents give no rows.
+repeats inside one document count; every row counts, so that repeated rows of a doc_id, other texts under the same doc_id
+and rows without one are judged each by its own text; no documents give no rows; columns named like the results are
+replaced, other names can't clash.
 """
 
 from __future__ import annotations
@@ -26,7 +29,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, partitions, table
+from .common import cut, fresh, partitions, table
 
 WINDOW = 35
 #: Most words of a symbol after the run round and after each pair round.
@@ -37,6 +40,8 @@ KGRAM, SPAN = 3, 3
 BLOCK = 4 << 20
 HELD = 2_000_000
 BUCKET_BYTES = 64 << 20
+#: A text is hot if it has more than 1 / HOT of the rows of a bucket, or of all rows over MOST_HOT: so many are told to all tasks.
+HOT, MOST_HOT = 4, 1 << 17
 
 U = np.uint64
 
@@ -97,9 +102,9 @@ class Parsed:
 
 
 def blocks(batches: Iterator, columns: list[str]) -> Iterator[tuple[list, list[list[bytes]], dict]]:
-    """doc_ids, words of each text and the other columns, of about BLOCK bytes at a time."""
+    """Ids, words of each text and the other columns, of about BLOCK bytes at a time."""
     for b in batches:
-        ids, texts = b.column("doc_id").to_pylist(), b.column("text")
+        ids, texts = b.column("id").to_pylist(), b.column("text")
         rest = {c: b.column(c) for c in columns}
         at, size, words = 0, 0, []
         for i in range(len(ids)):
@@ -122,10 +127,10 @@ def hashed(words: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Outbox:
-    """Occurrences (name, doc, place) on their way to the tasks that own the names."""
+    """Occurrences (name, text, place) on their way to the tasks that own the names. Names are rows of an array."""
 
-    def __init__(self, buckets: int, kind: type):
-        self.buckets, self.kind, self.held, self.n = buckets, kind, [], 0
+    def __init__(self, buckets: int):
+        self.buckets, self.held, self.n = buckets, [], 0
 
     def add(self, bucket: np.ndarray, name: np.ndarray, doc: np.ndarray, place: np.ndarray):
         self.held.append((bucket, name, doc, place))
@@ -140,9 +145,9 @@ class Outbox:
             return
         bucket, name, doc, place = (np.concatenate(x) for x in zip(*self.held, strict=True))
         self.held, self.n = [], 0
-        order = np.lexsort((name, bucket))
+        order = np.lexsort((*name.T[::-1], bucket))
         bucket, name, doc, place = bucket[order], name[order], doc[order], place[order]
-        again = np.r_[False, (name[1:] == name[:-1]) & (bucket[1:] == bucket[:-1])]
+        again = np.r_[False, (name[1:] == name[:-1]).all(1) & (bucket[1:] == bucket[:-1])]
         twice = again | np.r_[again[1:], False]
         rows = []
         for own, known in ((~again, False), (twice, True)):
@@ -153,7 +158,7 @@ class Outbox:
                 ends = np.r_[np.flatnonzero(np.diff(bucket[at])) + 1, len(at)]
                 for lo, hi in zip(np.r_[0, ends[:-1]], ends, strict=True):
                     x = at[lo:hi]
-                    rows.append((int(bucket[x[0]]), known, b"" if known else name[x].astype(self.kind).tobytes(), doc[x].tobytes(), place[x].astype(np.uint32).tobytes()))
+                    rows.append((int(bucket[x[0]]), known, b"" if known else name[x].tobytes(), doc[x].tobytes(), place[x].astype(np.uint32).tobytes()))
         cols = list(zip(*rows, strict=True))
         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.bool_(), pa.binary(), pa.binary(), pa.binary()), strict=True)], ["bucket", "known", "name", "doc", "place"])
 
@@ -163,7 +168,7 @@ SENT = "bucket int, known boolean, name binary, doc binary, place binary"
 
 def _triples(buckets: int, window: int):
     def run(batches):
-        out = Outbox(buckets, np.uint32)
+        out = Outbox(buckets)
         for ids, words, _ in blocks(batches, []):
             keep = [i for i, w in enumerate(words) if len(w) >= window]
             h, row = hashed([words[i] for i in keep])
@@ -172,22 +177,22 @@ def _triples(buckets: int, window: int):
             first = np.r_[0, np.cumsum([len(words[i]) for i in keep])]
             k, name = parsed.kept, parsed.key[parsed.kept]
             doc = parsed.doc[k]
-            yield from out.add((name >> U(32)) % U(buckets), name & U(0xFFFFFFFF), own[doc], parsed.start[k] - first[doc])
+            yield from out.add((name >> U(32)) % U(buckets), name.astype(np.uint32)[:, None], own[doc], parsed.start[k] - first[doc])
         yield from out.flush()
 
     return run
 
 
-def _owned(kind: type, parts: int):
-    """Which occurrences are of names that occur twice: a row for each part of the documents."""
+def _owned(kind: type, width: int, parts: int):
+    """Which occurrences are of names that occur twice: a row for each part of the texts."""
     import pyarrow as pa
 
     def run(t: pa.Table) -> pa.Table:
         known = t.column("known").to_numpy(zero_copy_only=False)
         read = lambda c, as_, own: np.frombuffer(b"".join(x.as_py() for x, k in zip(t.column(c), known, strict=True) if k == own), as_)
-        name = read("name", kind, False)
-        order = np.argsort(name, kind="stable")
-        again = np.r_[False, name[order][1:] == name[order][:-1]] if len(name) else np.zeros(0, bool)
+        name = read("name", kind, False).reshape(-1, width)
+        order = np.lexsort(name.T[::-1])
+        again = np.r_[False, (name[order][1:] == name[order][:-1]).all(1)] if len(name) else np.zeros(0, bool)
         twice = order[again | np.r_[again[1:], False]] if len(name) else order
         doc = np.concatenate([read("doc", np.int64, False)[twice], read("doc", np.int64, True)])
         place = np.concatenate([read("place", np.uint32, False)[twice], read("place", np.uint32, True)])
@@ -210,7 +215,7 @@ def blobs(values: np.ndarray, first: np.ndarray):
 
 
 def _gathered(t):
-    """Rows (doc_id, places) of a part of the documents."""
+    """Rows (id, places) of a part of the texts."""
     import pyarrow as pa
 
     doc = np.frombuffer(b"".join(x.as_py() for x in t.column("doc")), np.int64)
@@ -218,7 +223,7 @@ def _gathered(t):
     order = np.lexsort((place, doc))
     doc, place = doc[order], place[order]
     first = np.flatnonzero(np.r_[True, doc[1:] != doc[:-1]]) if len(doc) else np.zeros(0, np.int64)
-    return pa.table({"doc_id": pa.array(doc[first]), "flags": blobs(place, first)})
+    return pa.table({"id": pa.array(doc[first]), "flags": blobs(place, first)})
 
 
 def places_of(flags: bytes | None) -> np.ndarray:
@@ -253,14 +258,14 @@ def window_hashes(h: np.ndarray, at: np.ndarray, window: int) -> tuple[np.ndarra
 
 def _windows(buckets: int, window: int):
     def run(batches):
-        out = Outbox(buckets, np.uint64)
+        out = Outbox(buckets)
         for ids, words, rest in blocks(batches, ["flags"]):
             for doc, w, flags in zip(ids, words, rest["flags"].to_pylist(), strict=True):
                 h, row = hashed([w])
                 at = candidates(Parsed(h, row), len(w), places_of(flags), window)
                 if len(at):
                     one, two = window_hashes(h, at, window)
-                    yield from out.add(two % U(buckets), one, np.full(len(at), doc, np.int64), at)
+                    yield from out.add(two % U(buckets), np.stack([one, two], 1), np.full(len(at), doc, np.int64), at)
         yield from out.flush()
 
     return run
@@ -273,13 +278,13 @@ def covered(words: int, starts: np.ndarray, window: int) -> np.ndarray:
     return np.cumsum(edge)[:words] > 0
 
 
-def _cleaned(window: int, columns: list[str], texts: bool):
+def _cleaned(window: int, columns: list[str], told: tuple[str, str], results: tuple[str, ...], texts: bool):
     import pyarrow as pa
 
     def run(batches):
         for b in batches:
             out = []
-            for text, copies, flags in zip(b.column("text"), b.column("_copies").to_pylist(), b.column("_flags").to_pylist(), strict=True):
+            for text, copies, flags in zip(b.column("text"), b.column(told[0]).to_pylist(), b.column(told[1]).to_pylist(), strict=True):
                 words = (text.as_py() or "").encode().split()
                 if copies > 1 and len(words) >= window:
                     gone, kept = len(words), []
@@ -292,38 +297,55 @@ def _cleaned(window: int, columns: list[str], texts: bool):
                 out.append((len(words), gone, sha256(line).hexdigest(), line.decode() if texts and gone else None))
             cols = list(zip(*out, strict=True)) or [()] * 4
             own = [pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.string(), pa.string()), strict=True)]
-            yield pa.RecordBatch.from_arrays([*[b.column(c) for c in columns], *own], [*columns, "n_words", "n_removed", "kept_sha256", "kept_text"])
+            yield pa.RecordBatch.from_arrays([*[b.column(c) for c in columns], *own], [*columns, *results])
 
     return run
 
 
-def remove_repeats(docs: DataFrame, window: int = WINDOW, texts: bool = True) -> DataFrame:
+RESULTS = ("n_words", "n_removed", "kept_sha256", "kept_text")
+
+
+def remove_repeats(docs: DataFrame, window: int = WINDOW, texts: bool = True, results: tuple[str, ...] = RESULTS) -> DataFrame:
     """The rows of `docs` (doc_id, text, any other columns) with n_words, n_removed, kept_sha256 and, where words were
-    removed, kept_text."""
+    removed, kept_text (or the four names in `results`)."""
     if window < 2 * EDGE + 4 * (KGRAM + SPAN - 2) + 1:
         raise ValueError(f"windows of {2 * EDGE + 4 * (KGRAM + SPAN - 2) + 1} words at least")
     spark = docs.sparkSession
-    thin = docs.select("doc_id", "text")
-    keyed = cut(thin.select("doc_id", F.sha2(F.coalesce("text", F.lit("")), 256).alias("_same"), F.octet_length("text").alias("_bytes")))
-    groups = keyed.groupBy("_same").agg(F.min("doc_id").alias("_first"), F.count(F.lit(1)).alias("_copies"))
-    info = cut(keyed.select("doc_id", "_same").join(groups, "_same").groupBy("doc_id").agg(F.max("_copies").alias("_copies"), F.max(F.col("_first") == F.col("doc_id")).alias("_own")))
-    total = keyed.agg(F.sum("_bytes").alias("n")).first().n or 0
-    buckets = max(partitions(spark), ceil(total / BUCKET_BYTES))
-
-    def asked(sent: DataFrame, kind: type) -> DataFrame:
-        told = sent.groupBy("bucket").applyInArrow(_owned(kind, buckets), "part int, doc binary, place binary")
-        return told.groupBy("part").applyInArrow(_gathered, "doc_id long, flags binary")
-
-    first = thin.join(info.where("_own").select("doc_id").hint("shuffle_hash"), "doc_id", "left_semi")
-    shared = asked(first.mapInArrow(_triples(buckets, window), SENT), np.uint32)
-    some = thin.join(info.where("_own").select("doc_id").join(shared, "doc_id").hint("shuffle_hash"), "doc_id").select("doc_id", "text", "flags")
-    found = asked(some.mapInArrow(_windows(buckets, window), SENT), np.uint64)
-    verdict = info.select("doc_id", "_copies").join(found, "doc_id", "left").select(F.col("doc_id").alias("_doc"), "_copies", F.col("flags").alias("_flags"))
-    joined = docs.join(verdict.hint("shuffle_hash"), F.col("doc_id") == F.col("_doc"), "left").withColumn("_copies", F.coalesce("_copies", F.lit(1)))
-    kept = docs.columns
-    schema = [f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema]
-    run = _cleaned(window, kept, texts)
-    return joined.select(*kept, "_copies", "_flags").mapInArrow(run, ", ".join([*schema, "n_words long, n_removed long, kept_sha256 string, kept_text string"]))
+    docs = docs.drop(*results)
+    same = F.unhex(F.substring(F.sha2(F.coalesce("text", F.lit("")), 256), 1, 32))
+    thin = docs.select(F.col("doc_id").alias("doc"), "text", same.alias("same"))
+    keyed = cut(thin.select("doc", "same", F.octet_length("text").alias("bytes")))
+    # a text is read where its smallest doc_id is; one row for each text, with an id that is stable from here on
+    texts_of = keyed.groupBy("same").agg(F.min("doc").alias("doc"), F.count(F.lit(1)).alias("copies")).withColumn("id", F.monotonically_increasing_id())
+    groups = cut(texts_of)
+    sums = keyed.agg(F.sum("bytes").alias("bytes"), F.count(F.lit(1)).alias("rows")).first()
+    buckets = max(partitions(spark), ceil((sums.bytes or 0) / BUCKET_BYTES))
+
+    def asked(sent: DataFrame, kind: type, width: int) -> DataFrame:
+        owners = sent.groupBy("bucket").applyInArrow(_owned(kind, width, buckets), "part int, doc binary, place binary")
+        return owners.groupBy("part").applyInArrow(_gathered, "id long, flags binary")
+
+    def read(chosen: DataFrame, *more: str) -> DataFrame:
+        own = chosen.select("id", F.col("same").alias("_same"), F.col("doc").alias("_doc"), *more)
+        return thin.join(own.hint("shuffle_hash"), (F.col("same") == F.col("_same")) & F.col("doc").eqNullSafe(F.col("_doc"))).select("id", "text", *more)
+
+    shared = asked(read(groups).mapInArrow(_triples(buckets, window), SENT), np.uint32, 1)
+    found = asked(read(groups.join(shared, "id"), "flags").mapInArrow(_windows(buckets, window), SENT), U, 2)
+
+    copies, flags, key, also = (fresh(docs.columns, c) for c in ("_copies", "_flags", "_key", "_also"))
+    most = max(sums.rows // min(HOT * buckets, MOST_HOT), 64)
+    verdict = groups.join(found, "id", "left").select(F.col("same").alias(key), F.col("copies").alias(copies), F.col("flags").alias(flags))
+    hot = groups.where(F.col("copies") > most).select(F.col("same").alias(also), F.col("copies").alias(fresh(docs.columns, "_many")))
+    many = hot.columns[1]
+    own = fresh(docs.columns, "_own")
+    rows = docs.withColumn(own, same).join(F.broadcast(hot), F.col(own) == F.col(also), "left")
+    # their rows meet no verdict and are dealt out by doc_id
+    rows = rows.withColumn(own, F.when(F.col(many).isNull(), F.col(own)).otherwise(F.unhex(F.hex(F.xxhash64("doc_id")))))
+    joined = rows.join(verdict.hint("shuffle_hash"), (F.col(own) == F.col(key)) & F.col(many).isNull(), "left")
+    told = joined.select(*docs.columns, F.coalesce(many, copies, F.lit(1)).alias(copies), flags)
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
+    run = _cleaned(window, docs.columns, (copies, flags), results, texts)
+    return told.mapInArrow(run, f"{schema}, " + ", ".join(f"`{c}` {t}" for c, t in zip(results, ("long", "long", "string", "string"), strict=True)))
 
 
 def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -199,3 +199,30 @@ def test_equal_passages_parse_alike_inside():
             inside = (p.start + p.size > 20 + recompression.EDGE) & (p.start < 55 - recompression.EDGE)
             symbols.append(list(zip(p.start[inside].tolist(), p.name[inside].tolist(), strict=True)))
         assert symbols[0] == symbols[1] and len(symbols[0]) >= 5
+
+
+def test_each_row_is_judged_by_its_own_text(spark):
+    text = lambda c: " ".join(f"{c}{i}" for i in range(40))
+    rows = [(1, text("w")), (2, text("w")), (1, text("u")), (None, text("v")), (3, text("v")), (None, text("x")), (7, text("y")), (7, text("y")), (8, "a " + text("z")), (9, text("z") + " b"), (8, text("q"))]
+    got = Counter((r.doc_id, r.n_words, r.n_removed, r.kept_sha256) for r in recompression.remove_repeats(_docs(spark, rows)).collect())
+    want, seen = Counter(), Counter(tuple(t.split()[k : k + 35]) for _, t in rows for k in range(len(t.split()) - 34))
+    for i, t in rows:
+        w = t.split()
+        gone = {p for k in range(len(w) - 34) if seen[tuple(w[k : k + 35])] > 1 for p in range(k, k + 35)}
+        want[(i, len(w), len(gone), sha256(" ".join(x for p, x in enumerate(w) if p not in gone).encode()).hexdigest())] += 1
+    assert got == want
+
+
+def test_hot_texts_lose_all_words_and_others_none(spark, monkeypatch):
+    monkeypatch.setattr(recompression, "HOT", 10**6)
+    hot = " ".join(f"h{i}" for i in range(50))
+    rows = [(i, hot) for i in range(200)] + [(None, hot)] * 3 + [(500 + i, " ".join(f"o{i}_{j}" for j in range(40))) for i in range(20)] + [(900, "x " + hot[:-4])] + [(i, "short text") for i in range(1000, 1100)]
+    got = {(r.doc_id, r.n_removed) for r in recompression.remove_repeats(_docs(spark, rows)).collect()}
+    assert got == {(i, 50) for i in [*range(200), None]} | {(500 + i, 0) for i in range(20)} | {(900, 49)} | {(i, 0) for i in range(1000, 1100)}
+
+
+def test_repeats_leave_clashing_columns_alone(spark):
+    rows = [(1, "a b", 5, "x", "y", 3, "z"), (2, "c", 6, "x", "y", 4, "z")]
+    names = "doc_id long, text string, _copies int, _flags string, _doc string, n_removed int, _key string"
+    out = sorted(recompression.remove_repeats(spark.createDataFrame(rows, names)).collect())
+    assert [(r._copies, r._flags, r._doc, r.n_removed, r._key) for r in out] == [(5, "x", "y", 0, "z"), (6, "x", "y", 0, "z")]

@@ -132,3 +132,71 @@ def test_packing_edges(spark):
     long = sorted((r.piece, r.start, r.length) for r in rows if r.doc_id == 3)
     assert all(n == 1024 for _, _, n in long[1:]) and long[0][0] == 0
     assert packing.pack(packing.tokenize(docs.limit(0))).count() == 0
+
+
+def _best_fit_decreasing(sizes, capacity):
+    import bisect
+
+    free, n = [], 0
+    for s in sorted(sizes, reverse=True):
+        at = bisect.bisect_left(free, s)
+        n += at == len(free)
+        bisect.insort(free, (free.pop(at) if at < len(free) else capacity) - s)
+    return n
+
+
+def _optimum(sizes, capacity):
+    best = len(sizes)
+
+    def place(i, bins):
+        nonlocal best
+        if len(bins) >= best:
+            return
+        if i == len(order):
+            best = len(bins)
+            return
+        for b in range(len(bins)):
+            if bins[b] + order[i] <= capacity and bins[b] not in bins[:b]:
+                bins[b] += order[i]
+                place(i + 1, bins)
+                bins[b] -= order[i]
+        place(i + 1, [*bins, order[i]])
+
+    order = sorted(sizes, reverse=True)
+    place(0, [])
+    return best
+
+
+@pytest.mark.parametrize("seed", range(12))
+def test_packing_is_no_worse_than_plain_best_fit_and_finds_small_optima(seed):
+    import random
+
+    rng = random.Random(seed)
+    capacity = rng.choice((10, 30, 100, 1024))
+    sizes = [rng.randint(1, capacity) for _ in range(rng.randint(1, 500))]
+    best = packing.evolve(sizes, capacity, seed, [], 4, 6)
+    assert sorted(i for b in best for i in b) == list(range(len(sizes)))
+    assert all(sum(sizes[i] for i in b) <= capacity for b in best)
+    assert packing.least_bins(sizes, capacity) <= len(best) <= _best_fit_decreasing(sizes, capacity)
+    few = [rng.randint(1, 30) for _ in range(10)]
+    assert len(packing.evolve(few, 30, seed, [], 8, 40)) == _optimum(few, 30)
+
+
+def test_counts_pack_as_single_pieces_do():
+    import random
+
+    rng = random.Random(2)
+    for capacity in (7, 64, 1024):
+        sizes = [rng.randint(1, rng.randint(1, capacity)) for _ in range(700)]
+        counts = {s: sizes.count(s) for s in set(sizes)}
+        assert sum(packing.rebuilt({}, counts, capacity, rng, 0.0).values()) == _best_fit_decreasing(sizes, capacity)
+
+
+def test_pieces_keep_their_columns(spark):
+    rows = [(None, 0, 5, "a", 1), (1, 0, 10, "b", 2), (1, 0, 10, "b", 2), (2, 0, 5, "c", 3)]
+    pieces = spark.createDataFrame(rows, "doc_id long, piece int, length long, _item string, offset int")
+    out = packing.pack(pieces, capacity=10).collect()
+    assert _check(out, 10) == 3
+    assert sorted((r.doc_id or 0, r._item) for r in out) == [(0, "a"), (1, "b"), (1, "b"), (2, "c")]
+    with pytest.raises(ValueError, match="lengths"):
+        packing.pack(pieces, capacity=9)
