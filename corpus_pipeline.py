@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from quarrel.llm import language_id, packing, recompression, simhash
-from quarrel.llm.common import shared_dir, stored, table
+from quarrel.llm.common import fresh, shared_dir, stored, table
 
 #: Words that the pipeline's near-duplicate shingles take, and the Jaccard similarity from which two texts are near copies;
 #: what such pairs link is one group.
@@ -21,33 +21,49 @@ SHINGLE, ALIKE = 5, 0.8
 
 
 def by_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in one of the languages that the corpus names; texts without a letter go."""
+    """Documents in one of the languages that the corpus names.
+
+    Null and empty texts and texts without a letter go. Null ids, repeated rows and further columns of any name stay. Where
+    no document names a language, none can be learned and all go; no documents give none."""
+    into = fresh(docs.columns, "_language")
     trees = language_id.fit(docs)
-    return language_id.predict(docs, trees, into="_language").where(F.col("_language.lang_pred") != language_id.UND).select(*docs.columns)
+    return language_id.predict(docs, trees, into=into).where(F.col(f"{into}.lang_pred") != language_id.UND).select(*docs.columns)
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row of each group of near copies: of those with the smallest id, or without ids where the group has none, the first."""
-    rows = stored(docs.withColumn("_row", F.monotonically_increasing_id()))
-    groups = simhash.similar_groups(rows.select(F.col("_row").alias("key"), "text"), ALIKE, SHINGLE)
-    named = groups.join(rows.select("_row", "doc_id"), F.col("key") == F.col("_row"))
-    first = named.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "_row"))["_row"].alias("_first")).select("_first")
-    return rows.join(first.hint("shuffle_hash"), F.col("_row") == F.col("_first"), "left_semi").select(*docs.columns)
+    """One row of each group of near copies: the one with the smallest id, rows without an id after all others; among rows
+    of one id (repeated ones or other texts) the first stored.
+
+    Texts without words are near nothing but each other. Every group keeps one row, whatever its ids; further columns of any
+    name stay; no documents give none."""
+    row = fresh(docs.columns, "_row")
+    rows = stored(docs.withColumn(row, F.monotonically_increasing_id()))
+    groups = simhash.similar_groups(rows.select(F.col(row).alias("key"), "text"), ALIKE, SHINGLE)
+    named = groups.join(rows.select(F.col(row).alias("row"), F.col("doc_id").alias("id")), F.col("key") == F.col("row"))
+    first = named.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "row"))["row"].alias("first"))
+    kept = first.select(F.col("first").alias(fresh([*docs.columns, row], "_first")))
+    return rows.join(kept.hint("shuffle_hash"), rows[row] == kept[kept.columns[0]], "left_semi").select(*docs.columns)
 
 
 def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts less the words of repeated windows; texts that lose nothing stay as they are, those that lose all go."""
-    out = recompression.remove_repeats(docs)
-    changed = F.col("n_removed") > 0
-    out = out.where(~changed | (F.col("n_removed") < F.col("n_words")))
-    new = out.withColumn("text", F.when(changed, F.col("kept_text")).otherwise(F.col("text")))
+    """Texts less the words of repeated windows; texts that lose nothing stay as they are, those that lose all go.
+
+    Each row is judged by its own text: repeated rows of 35 words or more (none are left by the stage before) lose all.
+    Null ids and further columns of any name stay; null and empty texts lose nothing and stay; no documents give none."""
+    results = [fresh(docs.columns, c) for c in recompression.RESULTS]
+    words, removed, _, left = results
+    out = recompression.remove_repeats(docs, results=tuple(results))
+    changed = F.col(removed) > 0
+    out = out.where(~changed | (F.col(removed) < F.col(words)))
+    new = out.withColumn("text", F.when(changed, F.col(left)).otherwise(F.col("text")))
     if "n_chars" in docs.columns:
         new = new.withColumn("n_chars", F.when(changed, F.length("text").cast("long")).otherwise(F.col("n_chars")))
     return new.select(*docs.columns)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of all documents in sequences of at most 1024 tokens."""
+    """Pieces of all documents in sequences of at most 1024 tokens; every row is packed, whatever its id; null and empty
+    texts are their closing id; no documents give no pieces."""
     return packing.pack(packing.tokenize(docs))
 
 
