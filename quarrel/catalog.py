@@ -77,25 +77,25 @@ def relations(*names: str) -> list[str]:
 
 
 def rule_family(k: int) -> RuleSet:
-    """k rules by template over columns of the star schema: dependencies of many keys, bounds on values, orders of pairs
-    inside a key. Pairs meet on keys, so results stay near the size of the data."""
-    texts = []
-    for c, op, v in [("l_quantity", "<=", 49), ("l_discount", "<=", 0.09), ("l_tax", "<=", 0.07), ("l_extendedprice", ">=", 1000)]:
-        for s in ("A", "N", "R"):
-            texts.append(f"lineitem(t), t.l_returnflag = '{s}' => t.{c} {op} {v}")
-    for c in ("l_partkey", "l_suppkey", "l_returnflag", "l_linestatus", "l_discount", "l_tax", "l_quantity"):
-        texts.append(f"lineitem(t), lineitem(u), t.l_orderkey = u.l_orderkey, t.l_linenumber = u.l_linenumber => t.{c} = u.{c}")
-    for s in ("F", "O", "P"):
-        for line in ("O", "F"):
-            texts.append(f"orders(o), lineitem(l), o.o_orderkey = l.l_orderkey, l.l_linestatus = '{line}' => o.o_orderstatus != '{s}'")
-    for c in ("o_totalprice", "o_orderdate"):
-        for p in ("1-URGENT", "2-HIGH", "3-MEDIUM", "5-LOW"):
-            texts.append(f"orders(t), orders(u), t.o_custkey = u.o_custkey, t.o_orderpriority = '{p}', t.o_orderkey < u.o_orderkey => t.{c} <= u.{c}")
-    for c in ("c_name", "c_mktsegment"):
-        texts.append(f"customer(t), customer(u), t.c_custkey = u.c_custkey => t.{c} = u.{c}")
-    for i in range(k):
-        texts.append(f"part(p), p.p_size = {i % 50 + 1} => p.p_retailprice <= {900 + i % 90}")
-    return RuleSet([parse_rule(t, f"f{i:03d}") for i, t in enumerate(texts[:k])])
+    """k rules by template over columns of the star schema: bounds on values, dependencies of keys, states of joined tuples,
+    orders of pairs inside a key. Pairs meet on keys, so results stay near the size of the data. Kinds take turns."""
+    kinds: list[list[str]] = []
+    bounds = [("l_quantity", "<=", 49), ("l_discount", "<=", 0.09), ("l_tax", "<=", 0.07), ("l_extendedprice", ">=", 1000)]
+    kinds.append([f"lineitem(t), t.{g} = '{s}' => t.{c} {op} {v}" for c, op, v in bounds for g, s in (("l_returnflag", "A"), ("l_returnflag", "N"), ("l_returnflag", "R"), ("l_linestatus", "O"), ("l_linestatus", "F"))])
+    kinds.append([f"lineitem(t), lineitem(u), t.l_orderkey = u.l_orderkey, t.l_linenumber = u.l_linenumber => t.{c} = u.{c}" for c in ("l_partkey", "l_suppkey", "l_returnflag", "l_linestatus", "l_shipdate")])
+    kinds.append([f"orders(o), lineitem(l), o.o_orderkey = l.l_orderkey, l.l_linestatus = '{line}' => o.o_orderstatus != '{s}'" for s in "FOP" for line in "OF"])
+    kinds.append([f"orders(t), orders(u), t.o_custkey = u.o_custkey, t.o_orderpriority = '{p}', t.o_orderkey < u.o_orderkey => t.{c} <= u.{c}" for c in ("o_totalprice", "o_orderdate") for p in ("1-URGENT", "2-HIGH", "3-MEDIUM", "5-LOW")])
+    kinds.append([f"customer(c), orders(o), c.c_custkey = o.o_custkey, c.c_mktsegment = '{s}', o.o_orderstatus = '{t}' => o.o_totalprice >= {900 + 50 * i}" for i, s in enumerate(("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")) for t in "FOP"])
+    kinds.append([f"supplier(s), lineitem(l), s.s_suppkey = l.l_suppkey, s.s_nationkey = {i}, l.l_returnflag = 'R' => l.l_discount <= 0.09" for i in range(15)])
+    kinds.append([f"part(p), lineitem(l), p.p_partkey = l.l_partkey, p.p_size = {i}, l.l_linestatus = 'O' => l.l_quantity >= 2" for i in range(1, 14)])
+    kinds.append([f"nation(n), supplier(s), n.n_nationkey = s.s_nationkey, n.n_regionkey = {i} => s.s_acctbal >= -900" for i in range(5)])
+    kinds.append([f"nation(n), customer(c), n.n_nationkey = c.c_nationkey, n.n_regionkey = {i} => c.c_acctbal >= -900" for i in range(5)])
+    kinds.append([f"customer(t), customer(u), t.c_custkey = u.c_custkey => t.{c} = u.{c}" for c in ("c_name", "c_mktsegment", "c_nationkey")])
+    kinds.append([f"part(p), part(q), p.p_name = q.p_name, p.p_brand = q.p_brand => p.{c} = q.{c}" for c in ("p_type", "p_size")])
+    kinds.append([f"orders(o), orders(p), o.o_custkey = p.o_custkey, o.o_orderdate = p.o_orderdate => o.{c} = p.{c}" for c in ("o_orderpriority", "o_orderstatus")])
+    kinds.append([f"customer(c), c.c_mktsegment = '{s}' => c.c_acctbal >= -950" for s in ("AUTOMOBILE", "BUILDING", "MACHINERY")])
+    turns = [own[i] for i in range(max(map(len, kinds))) for own in kinds if i < len(own)]
+    return RuleSet([parse_rule(t, f"f{i:03d}") for i, t in enumerate(turns[:k])])
 
 
 def body_family(x: int) -> Rule:

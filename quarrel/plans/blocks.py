@@ -2,25 +2,29 @@
 
 The driver plans with numbers whose size hangs on the number of processors and rules only: ranges of attributes, sizes of
 cells, the table of places (which tuples of a variable go to which processor). Tuples find their places by a broadcast
-look-up and move once, to all processors that any rule needs them on; there they find their blocks again, and the blocks
-are joined locally. Every violation lies in exactly one cell and sub-block, so results are united without a distinct.
+look-up and move once, to all processors that any rule needs them on: one exchange for each relation, whatever the number of
+rules, stored in the shared folder with a partition for each processor. There they find their blocks again, and the blocks
+are joined locally, without another exchange. Every violation lies in exactly one cell and sub-block, so results are united
+without a distinct. Rules on single tuples are scans and send nothing.
 """
 
 from __future__ import annotations
 
 import heapq
+import json
 from collections.abc import Callable
 from dataclasses import dataclass, field
 from functools import reduce
 from math import log2
 from operator import and_
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..rules import CmpAttr, CmpConst, ModelPred, Rule, RuleSet
-from ..sources.tables import TID, Database, numeric
-from .compile import condition, long_form, name, variables
+from ..sources.tables import TID, Database, numeric, shared_dir, stored
+from .compile import condition, detection_query, long_form, name, variables
 
 Range = tuple[object, object]
 
@@ -74,6 +78,17 @@ def shares(rule: Rule, n: int, collapse_eq: bool = False) -> dict[tuple[str, str
     return {t: 2 if i < twice else 1 for i, g in enumerate(groups) for t in g}
 
 
+def focused(rule: Rule, n: int, stats: dict) -> dict[tuple[str, str], int]:
+    """All ranges on one class of equal attributes that has one of every variable, the one with most values: then each tuple
+    is in one cell. Empty if there is none."""
+    every = [g for g in classes(rule) if {v for v, _ in g} == set(rule.vars)] if len(rule.vars) > 1 else []
+    if not every:
+        return {}
+    values = lambda g: max((stats.get((rule.rel(v), a)) or (0, 0, 1))[2] or 0 for v, a in g)
+    best = max(every, key=lambda g: (values(g), [t for t in reversed(g)]))
+    return dict.fromkeys(best, n * n)
+
+
 def fragment(x: Column, lo: float, hi: float, k: int, form: str = "even") -> Column:
     """Number of the range, 1 to k. `even`: k equal widths; `printed`: rounded down, which makes the first range twice as
     wide."""
@@ -154,7 +169,8 @@ def build_cells(rule: Rule, ranges: dict[tuple[str, str], list[Range | None]], e
             if prune is None or prune(cell):
                 out.append(dict(cell))
             return
-        for f in range(1, len(ranges[terms[i]]) + 1):
+        alike = next((t for t in terms[:i] if aligned and aligned[t] == aligned[terms[i]]), None)
+        for f in range(1, len(ranges[terms[i]]) + 1) if alike is None else (cell[alike],):
             cell[terms[i]] = f
             if all(fits(p, cell) for p, last in checks if last == i):
                 grow(i + 1, cell)
@@ -216,13 +232,20 @@ def assign_even(blocks: int, n: int) -> list[int]:
     return [i % n for i in range(blocks)]
 
 
-def assign_makespan(loads: list[float], n: int, order: str = "given") -> list[int]:
-    """Each block to the processor with the least load so far (`lpt`: the largest blocks first)."""
-    heap, out = [(0.0, p) for p in range(n)], [0] * len(loads)
+def assign_makespan(loads: list[float], n: int, order: str = "given", wish: list[int | None] | None = None) -> list[int]:
+    """Each block to the processor with the least load so far (`lpt`: the largest blocks first), or to the one that it
+    wishes for, as long as no load exceeds the mean and one largest block: the bound that the greedy choice keeps as well."""
+    heap, held, out = [(0.0, p) for p in range(n)], [0.0] * n, [0] * len(loads)
+    bound = sum(loads) / n + max(loads, default=0.0)
     for i in sorted(range(len(loads)), key=lambda i: (-loads[i], i)) if order == "lpt" else range(len(loads)):
-        load, p = heapq.heappop(heap)
+        p = wish[i] if wish else None
+        if p is None or held[p] + loads[i] > bound:
+            while heap[0][0] != held[heap[0][1]]:  # entries that a wish has outdated
+                heapq.heappop(heap)
+            p = heap[0][1]
+        held[p] += loads[i]
         out[i] = p
-        heapq.heappush(heap, (load + loads[i], p))
+        heapq.heappush(heap, (held[p], p))
     return out
 
 
@@ -249,7 +272,12 @@ class PlanReport:
     blocks: int = 0
     loads: list[float] = field(default_factory=list)
     places: int = 0
+    exchanges: int = 0
+    #: (rel, tuples) as they were sent
     shipped: DataFrame | None = None
+    places_by_role: dict = field(default_factory=dict)
+    #: the local joins, before their results were stored
+    plans: dict[str, DataFrame] = field(default_factory=dict)
 
     @property
     def balance(self) -> float:
@@ -260,25 +288,29 @@ class PlanReport:
 
 def attr_stats(db: Database, wanted: dict[str, set[str]]) -> dict[tuple[str, str], tuple]:
     """(min, max, distinct values) of attributes on their number line: one scan for each relation."""
-    out = {}
+    parts, names = [], {}
     for rel, attrs in wanted.items():
         kinds = {a: k for a, k in db.types[rel].items() if a in attrs}
-        line = [a for a, k in kinds.items() if not k.startswith(("string", "boolean", "array", "struct", "map", "binary"))]
+        line = sorted(a for a, k in kinds.items() if not k.startswith(("string", "boolean", "array", "struct", "map", "binary")))
         if not line:
             continue
-        aggs = [f(numeric(a, kinds[a])).alias(f"{a}_{i}") for a in line for i, f in enumerate((F.min, F.max, F.approx_count_distinct))]
-        row = db[rel].agg(*aggs).first()
-        for a in line:
-            out[(rel, a)] = (row[f"{a}_0"], row[f"{a}_1"], row[f"{a}_2"])
-    return out
+        names[rel] = line
+        each = F.array(*[F.struct(*[f(numeric(a, kinds[a])).cast("double").alias(c) for f, c in ((F.min, "lo"), (F.max, "hi"), (distinct_values, "n"))]) for a in line])
+        parts.append(db[rel].agg(each.alias("s")).select(F.lit(rel).alias("rel"), "s"))
+    rows = reduce(DataFrame.unionByName, parts).collect() if parts else []
+    return {(r.rel, a): (s.lo, s.hi, s.n) for r in rows for a, s in zip(names[r.rel], r.s, strict=True)}
+
+
+def distinct_values(x: Column) -> Column:
+    return F.approx_count_distinct(x, 0.2)
 
 
 class Planned:
     """Ranges of one rule on a database: columns that give the range numbers, bounds, and the table of places."""
 
-    def __init__(self, rule: Rule, db: Database, n: int, stats: dict, marks: bool = False, collapse_eq: bool = True):
+    def __init__(self, rule: Rule, db: Database, n: int, stats: dict, marks: bool = False, collapse_eq: bool = True, focus: bool = True):
         self.rule, self.db, self.marks = rule, db, marks
-        self.share = shares(rule, n, collapse_eq)
+        self.share = (focused(rule, n, stats) if focus else {}) or shares(rule, n, collapse_eq)
         self.groups = groups = {t: i for i, g in enumerate(classes(rule)) for t in g}
         lines: dict[int, tuple[float, float]] = {}
         for t in self.share:
@@ -315,28 +347,51 @@ class Planned:
                 self.columns[t], self.ranges[t] = hash_fragment(F.col(name(*t)), self.share[t]), [None] * self.share[t]
                 self.hashed.add(t)
 
+    def columns_of(self, var: str) -> list[tuple[str, int]]:
+        return [(t[1], k) for t, k in self.share.items() if t[0] == var]
+
     def vector(self, var: str) -> Column:
-        """Range numbers of a variable's attributes as text; null where a compared attribute is null."""
-        parts = [self.columns[t].cast("string") for t in self.share if t[0] == var]
-        if self.marks:
-            parts.append(F.col(f"{var}__mark").cast("string"))
-        return F.concat(*[p for q in parts for p in (q, F.lit(","))]) if parts else F.lit("")
+        """Range numbers of a variable's attributes as digits of one number; null where a compared attribute is null."""
+        out = F.lit(0).cast("long")
+        for t, k in self.share.items():
+            if t[0] == var:
+                out = out * F.lit(k + 1) + self.columns[t]
+        return out * 2 + F.col(f"{var}__mark") if self.marks else out
+
+    def _number(self, cell: dict, var: str) -> int:
+        out = 0
+        for t, k in self.share.items():
+            if t[0] == var:
+                out = out * (k + 1) + cell[t]
+        return out
 
-    def cells(self) -> list[dict[str, str]]:
+    def cells(self) -> list[dict[str, int]]:
         """Valid cells as a vector by variable."""
         plain = build_cells(self.rule, self.ranges, self.exact, self.hashed, aligned=self.groups)
-        vec = lambda c, v: "".join(f"{c[t]}," for t in self.share if t[0] == v)
-        out = [{v: vec(c, v) for v in self.rule.vars} for c in plain]
+        out = [{v: self._number(c, v) for v in self.rule.vars} for c in plain]
         if not self.marks:
             return out
         signed = []
         for bits in range(1, 1 << len(self.rule.vars)):
             for c in out:
-                signed.append({v: f"{c[v]}{bits >> i & 1}," for i, v in enumerate(self.rule.vars)})
+                signed.append({v: c[v] * 2 + (bits >> i & 1) for i, v in enumerate(self.rule.vars)})
         return signed
 
+    def key_values(self, stats: dict) -> dict[str, float]:
+        """Distinct values inside a cell of each equality between two variables, for the cost of joins."""
+        out = {}
+        for p in self.rule.conflict_condition:
+            if isinstance(p, CmpAttr) and p.op == "=" and p.v1 != p.v2:
+                known = [s[2] / self.share.get(t, 1) for t in p.terms if (s := stats.get((self.rule.rel(t[0]), t[1]))) and s[2]]
+                if known:
+                    out[f"{p.v1}.{p.a1}={p.v2}.{p.a2}"] = max(known)
+        return out
+
     @property
     def candidates(self) -> int:
+        """Cells before any is ruled out; where all ranges are of one class of equal attributes, these count once."""
+        if len({self.groups[t] for t in self.share}) == 1:
+            return max(self.share.values())
         out = 1
         for k in self.share.values():
             out *= k
@@ -362,20 +417,46 @@ def _vectors(p: Planned, var: str, df: DataFrame, keep: list[str]) -> DataFrame:
     return out.withColumn("_vec", p.vector(var)).where(F.col("_vec").isNotNull())
 
 
-def block_sizes(planned: list[Planned], frames: dict[tuple[int, str], DataFrame]) -> dict[tuple[int, str], dict[str, int]]:
-    """Tuples by rule, variable and vector. What comes to the driver hangs on shares, not on rows."""
+def _named_for(planned: list[Planned], roles: list[tuple[int, str]], df: DataFrame) -> DataFrame:
+    """The relation with its columns once more under the names of each role."""
+    own: dict[str, Column] = {}
+    for i, v in roles:
+        own |= {name(v, a): F.col(a) for u, a in planned[i].rule.occurrences if u == v} | {v: F.col(TID)}
+        if planned[i].marks:
+            own[f"{v}__mark"] = F.col("_mark")
+    return df.withColumns(own)
+
+
+def _role_vector(p: Planned, v: str) -> Column:
+    """The vector of a tuple in a role; null if it can't take part."""
+    own = _own_filter(p.rule, v)
+    return p.vector(v) if own is None else F.when(own, p.vector(v))
+
+
+def block_sizes(planned: list[Planned], frames: dict[str, DataFrame]) -> tuple[dict[tuple[int, str], dict[int, int]], int]:
+    """Tuples by rule, variable and vector, and tuples of all relations: one scan of each relation for all rules. What comes
+    to the driver hangs on shares, not on rows."""
+    roles = [(i, v) for i, p in enumerate(planned) for v in p.rule.vars]
     parts = []
-    for (i, v), df in frames.items():
-        parts.append(_vectors(planned[i], v, df, []).groupBy("_vec").agg(F.count(F.lit(1)).alias("n")).select(F.lit(i).alias("i"), F.lit(v).alias("v"), "_vec", "n"))
-    out: dict[tuple[int, str], dict[str, int]] = {k: {} for k in frames}
+    for rel, df in frames.items():
+        own = [(k, i, v) for k, (i, v) in enumerate(roles) if planned[i].rule.rel(v) == rel]
+        codes = [_role_vector(planned[i], v) + F.lit(k << 44) for k, i, v in own]
+        rows = _named_for(planned, [(i, v) for _, i, v in own], df).select(F.explode(F.array(F.lit(-1).cast("long"), *codes)).alias("code")).where("code is not null")
+        parts.append(rows.groupBy("code").agg(F.count(F.lit(1)).alias("n")))
+    out: dict[tuple[int, str], dict[int, int]] = {role: {} for role in roles}
+    total = 0
     for r in reduce(DataFrame.unionByName, parts).collect():
-        out[(r.i, r.v)][r._vec] = r.n
-    return out
+        if r.code < 0:
+            total += r.n
+        else:
+            out[roles[r.code >> 44]][r.code & ((1 << 44) - 1)] = r.n
+    return out, total
 
 
-def plan_places(planned: list[Planned], sizes: dict, total: int, n: int, skew: bool = True, cost: Callable = cost_product, changed: int | None = None) -> tuple[list[tuple], PlanReport]:
+def plan_places(planned: list[Planned], sizes: dict, total: int, n: int, skew: bool = True, cost: Callable = cost_product, changed: int | None = None, stats: dict | None = None) -> tuple[list[tuple], PlanReport]:
     """Rows (role, vector, parts, part, block, processor) and what the plan costs."""
     rows, report, block = [], PlanReport(loads=[0.0] * n), 0
+    home: dict[tuple, int] = {}  # where the tuples of a cell went for another rule
     for i, p in enumerate(planned):
         blocks: list[tuple[dict, dict, dict]] = []
         report.candidates += p.candidates
@@ -392,16 +473,62 @@ def plan_places(planned: list[Planned], sizes: dict, total: int, n: int, skew: b
             for v in p.rule.vars:
                 places = [{**x, v: k} for x in places for k in range(parts[v])]
             blocks += [(cell, parts, x) for x in places]
-        loads = [cost({v: sizes[(i, v)][c[v]] / d[v] for v in p.rule.vars}) for c, d, _ in blocks]
-        for (cell, parts, at), load, proc in zip(blocks, loads, assign_makespan(loads, n), strict=True):
+        keys = p.key_values(stats or {})
+        loads = [cost({v: sizes[(i, v)][c[v]] / d[v] for v in p.rule.vars}, keys) for c, d, _ in blocks]
+        same = [tuple(sorted({(p.rule.rel(v), str(p.columns_of(v)), c[v], d[v], x[v]) for v in p.rule.vars})) for c, d, x in blocks]
+        wish = [next((home[k] for k in key if k in home), None) for key in same]
+        for (cell, parts, at), load, proc, key in zip(blocks, loads, assign_makespan(loads, n, wish=wish), same, strict=True):
             report.loads[proc] += load
+            home |= {k: proc for k in key if k not in home}
             rows += [(f"{i}.{v}", cell[v], parts[v], at[v], block, proc) for v in p.rule.vars]
             block += 1
     report.blocks, report.places = block, len(rows)
     return rows, report
 
 
-PLACES = "role string, vec string, parts int, part int, block int, proc int"
+#: Vectors of a role up to which places are looked up in an array that the plan holds; above, they are broadcast and joined.
+LISTED = 1 << 14
+
+
+class Places:
+    """Where the tuples of each role go: by vector, the blocks and processors. What the driver holds hangs on processors
+    (n * n cells at most, times the parts of heavy ones), not on rows."""
+
+    ITEM = "parts int, part int, block int, proc int"
+
+    def __init__(self, spark, rows: list[tuple]):
+        self.spark, self.by_role = spark, {}
+        for role, vec, *item in rows:
+            self.by_role.setdefault(role, {}).setdefault(vec, []).append(item)
+        self.arrays: dict[str, Column | None] = {}
+        self.ones: dict[str, tuple[Column, Column] | None] = {}
+
+    def _array(self, role: str) -> Column | None:
+        if role not in self.arrays:
+            own = self.by_role.get(role, {})
+            top = max(own, default=-1)
+            listed = [[dict(zip(("parts", "part", "block", "proc"), x, strict=True)) for x in own.get(v, [])] for v in range(top + 1)] if top < LISTED else None
+            # a literal, once the plan is optimised
+            self.arrays[role] = None if listed is None else F.from_json(F.lit(json.dumps(listed)), f"array<array<struct<{', '.join(c.replace(' ', ':') for c in self.ITEM.split(', '))}>>>")
+        return self.arrays[role]
+
+    def single(self, role: str) -> tuple[Column, Column] | None:
+        """Processor and block by vector, where each vector has one place only."""
+        own = self.by_role.get(role, {})
+        if role not in self.ones:
+            plain = max(own, default=-1) < LISTED and all(len(items) == 1 and items[0][0] == 1 for items in own.values())
+            lists = [[own[v][0][at] if v in own else None for v in range(max(own, default=-1) + 1)] for at in (3, 2)] if plain else None
+            self.ones[role] = lists and tuple(F.from_json(F.lit(json.dumps(x)), "array<int>") for x in lists)
+        return self.ones[role]
+
+    def look_up(self, df: DataFrame, role: str, vec: Column, into: str) -> DataFrame:
+        """Add the places of a row's vector: an array, null if it has none."""
+        known = self._array(role)
+        if known is not None:
+            return df.withColumn(into, F.get(known, vec.cast("int")))
+        rows = [(v, [tuple(x) for x in items]) for v, items in self.by_role[role].items()]
+        table = self.spark.createDataFrame(rows, f"_vec_{into} long, {into} array<struct<{', '.join(c.replace(' ', ':') for c in self.ITEM.split(', '))}>>")
+        return df.join(F.broadcast(table), vec == F.col(f"_vec_{into}"), "left").drop(f"_vec_{into}")
 
 
 def _part_of(var: str, parts: Column) -> Column:
@@ -409,44 +536,58 @@ def _part_of(var: str, parts: Column) -> Column:
     return F.pmod(F.xxhash64(F.lit(var), F.col(var)), parts.cast("long")).cast("int")
 
 
-def _mine(var: str) -> Callable[[Column], Column]:
-    """Whether a place is for the part that this tuple belongs to."""
-    return lambda place: _part_of(var, place["parts"]) == place["part"]
+def _mine(var: str, proc: str | None = None) -> Callable[[Column], Column]:
+    """Whether a place is for the part that this tuple belongs to, on the processor in column `proc`."""
+    def fits(place: Column) -> Column:
+        own = _part_of(var, place["parts"]) == place["part"]
+        return own if proc is None else (place["proc"] == F.col(proc)) & own
+
+    return fits
 
 
-def _routed(planned: list[Planned], roles: list[tuple[int, str]], df: DataFrame, places: DataFrame, n: int) -> DataFrame:
-    """A relation's tuples, once for each processor that one of the roles needs them on, dealt out by processor."""
+def _routed(planned: list[Planned], roles: list[tuple[int, str]], df: DataFrame, places: Places, n: int) -> DataFrame:
+    """A relation's tuples, once for each processor that one of the roles needs them on; partition p is processor p."""
     attrs = sorted({a for i, v in roles for u, a in planned[i].rule.occurrences if u == v})
     rows = df.select(TID, *attrs, *(["_mark"] if planned[roles[0][0]].marks else []))
-    procs = []
+    wide, procs, ones = _named_for(planned, roles, rows), [], []
     for k, (i, v) in enumerate(roles):
-        p, col = planned[i], f"_procs{k}"
-        look = places.where(F.col("role") == f"{i}.{v}").groupBy("vec").agg(F.collect_set(F.struct("parts", "part", "proc")).alias(col)).withColumnRenamed("vec", f"_v{k}")
-        named = rows.withColumns({name(v, a): F.col(a) for u, a in p.rule.occurrences if u == v} | {v: F.col(TID)} | ({f"{v}__mark": F.col("_mark")} if p.marks else {}))
-        own = _own_filter(p.rule, v)
-        vec = p.vector(v) if own is None else F.when(own, p.vector(v))
-        joined = named.withColumn("_vec", vec).join(F.broadcast(look), F.col("_vec") == F.col(f"_v{k}"), "left")  # n * n rows at most
-        mine = F.transform(F.filter(F.col(col), _mine(v)), lambda x: x["proc"])
-        rows = joined.withColumn(col, F.coalesce(mine, F.array().cast("array<int>"))).select(*rows.columns, col)
-        procs.append(F.col(col))
-    out = rows.withColumn("_proc", F.explode(F.array_distinct(F.flatten(F.array(*procs)))))
-    return out.select(TID, *attrs, *(["_mark"] if "_mark" in rows.columns else []), "_proc")
-
-
-def _units(p: Planned, i: int, routed: dict[str, DataFrame], places: DataFrame) -> DataFrame:
+        if one := places.single(f"{i}.{v}"):
+            ones.append(F.get(one[0], _role_vector(planned[i], v).cast("int")))
+            continue
+        wide = places.look_up(wide, f"{i}.{v}", _role_vector(planned[i], v), f"_at{k}")
+        mine = F.transform(F.filter(F.col(f"_at{k}"), _mine(v)), lambda x: x["proc"])
+        procs.append(F.coalesce(mine, F.array().cast("array<int>")))
+    if ones:
+        procs.append(F.array_compact(F.array(*ones)))
+    every = F.array_distinct(F.flatten(F.array(*procs)) if len(procs) > 1 else procs[0])
+    out = wide.select(*rows.columns, F.explode(every).alias("_proc")) if len(procs) > 1 or len(ones) != 1 else wide.select(*rows.columns, ones[0].alias("_proc")).where("_proc is not null")
+    return out.repartitionById(n, "_proc")
+
+
+def _blocks_of(places: Places, role: str, v: str, rows: DataFrame) -> DataFrame:
+    """Rows once for each block of their processor that they are in."""
+    rows = places.look_up(rows, role, F.col("_vec"), "_at")
+    here = F.transform(F.filter("_at", _mine(v, f"_proc_{v}")), lambda x: x["block"])
+    return rows.withColumn(f"_block_{v}", F.explode(here)).drop("_vec", "_at")
+
+
+def _units(p: Planned, i: int, routed: dict[str, DataFrame], places: Places) -> DataFrame:
     """Violations of one rule from the blocks that each processor holds."""
     out, bound, todo = None, set(), [q for q in p.rule.conflict_condition if len(variables(q)) > 1 or isinstance(q, ModelPred)]
+    first = p.rule.vars[0]
     for v in p.rule.vars:
-        mine = places.where(F.col("role") == f"{i}.{v}").select(F.col("vec").alias("_pv"), "parts", "part", F.col("block").alias(f"_block_{v}"), F.col("proc").alias("_pp"))
         rows = _vectors(p, v, routed[p.rule.rel(v)], [F.col("_proc").alias(f"_proc_{v}")])
-        rows = rows.join(F.broadcast(mine), (F.col("_vec") == F.col("_pv")) & (F.col(f"_proc_{v}") == F.col("_pp")) & (_part_of(v, F.col("parts")) == F.col("part")))
-        rows = rows.drop("_vec", "_pv", "_pp", "parts", "part")
+        one = places.single(f"{i}.{v}")
+        if one:
+            at = F.col("_vec").cast("int")
+            rows = rows.where(F.get(one[0], at) == F.col(f"_proc_{v}")).withColumn(f"_block_{v}", F.get(one[1], at)).drop("_vec")
+        else:
+            rows = _blocks_of(places, f"{i}.{v}", v, rows)
         bound.add(v)
         ready = [q for q in todo if variables(q) <= bound]
         todo = [q for q in todo if q not in ready]
         plain = [condition(q) for q in ready if not isinstance(q, ModelPred)]
         learned = [condition(q) for q in ready if isinstance(q, ModelPred)]
-        first = p.rule.vars[0]
         if out is None:
             out, rest = rows, plain + learned
         else:
@@ -457,40 +598,95 @@ def _units(p: Planned, i: int, routed: dict[str, DataFrame], places: DataFrame)
     return out.select(*p.rule.vars)
 
 
-def run_blocks(rules: list[Rule], db: Database, frames: dict[str, DataFrame], n: int, skew: bool, shared_shuffle: bool, cost: Callable, marks: bool = False, changed: int | None = None, stats_db: Database | None = None) -> tuple[dict[str, DataFrame], PlanReport]:
+class _Settings:
+    """Session options for a while."""
+
+    def __init__(self, spark, **options: str):
+        self.spark, self.options = spark, {k.replace("__", "."): v for k, v in options.items()}
+
+    def __enter__(self):
+        self.before = {k: self.spark.conf.get(k, None) for k in self.options}
+        for k, v in self.options.items():
+            self.spark.conf.set(k, v)
+
+    def __exit__(self, *_):
+        for k, v in self.before.items():
+            self.spark.conf.unset(k) if v is None else self.spark.conf.set(k, v)
+
+
+@dataclass
+class Ranges:
+    """What planning needs to know of the data: extremes and distinct values of attributes. Kept between updates."""
+
+    stats: dict[tuple[str, str], tuple]
+
+    @classmethod
+    def of(cls, rules: list[Rule], db: Database) -> Ranges:
+        wanted: dict[str, set[str]] = {}
+        for r in rules:
+            for v, a in r.occurrences:
+                wanted.setdefault(r.rel(v), set()).add(a)
+        return cls(attr_stats(db, wanted))
+
+
+def _kept(wide: dict[str, DataFrame], rules: list[Rule]) -> dict[str, DataFrame]:
+    """Violations of all rules found in one job and stored by rule."""
+    if not wide:
+        return {}
+    spark = next(iter(wide.values())).sparkSession
+    own = [r for r in rules if r.id in wide]
+    width = max(len(r.vars) for r in own)
+    # each task writes tuples of one rule, so files are left out by their statistics when one rule is read
+    parts = [wide[r.id].select(F.lit(i).alias("rule"), *[(F.col(r.vars[k]) if k < len(r.vars) else F.lit(None).cast("string")).alias(f"t{k}") for k in range(width)]) for i, r in enumerate(own)]
+    with _Settings(spark, spark__sql__requireAllClusterKeysForCoPartition="false"):
+        all_ = stored(reduce(DataFrame.unionByName, parts))
+    return {r.id: all_.where(F.col("rule") == i).select(*[F.col(f"t{k}").alias(v) for k, v in enumerate(r.vars)]) for i, r in enumerate(own)}
+
+
+def run_blocks(rules: list[Rule], db: Database, frames: dict[str, DataFrame], n: int, skew: bool, shared_shuffle: bool, cost: Callable, marks: bool = False, changed: int | None = None, ranges: Ranges | None = None, focus: bool = True) -> tuple[dict[str, DataFrame], PlanReport]:
+    """Frames are relations by name; with `marks` they have a column _mark, and one variable at least takes a marked tuple."""
     spark = next(iter(frames.values())).sparkSession
-    # blocks are joined where their tuples were sent: without this, joins would deal them out anew by all their keys
-    spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
-    wanted: dict[str, set[str]] = {}
-    for r in rules:
-        for v, a in r.occurrences:
-            wanted.setdefault(r.rel(v), set()).add(a)
-    stats = attr_stats(stats_db or db, wanted)
-    planned = [Planned(r, db, n, stats, marks) for r in rules]
+    shared_dir(spark)
+    single = {r.id: detection_query(r, Database({k: (f.where("_mark = 1") if marks else f) for k, f in frames.items()}, db.specs)) for r in rules if len(r.atoms) == 1}
+    rules = [r for r in rules if r.id not in single]
+    if not rules:
+        report = PlanReport(loads=[0.0] * n)
+        report.shipped = spark.createDataFrame([], "rel string, tuples long")
+        return single, report
+    frames = {rel: frames[rel] for rel in sorted({a.rel for r in rules for a in r.atoms})}
+    stats = (ranges or Ranges.of(rules, db)).stats
+    planned = [Planned(r, db, n, stats, marks, focus=focus) for r in rules]
+    sizes, total = block_sizes(planned, frames)
+    rows, report = plan_places(planned, sizes, total, n, skew, cost, changed, stats)
+    places = Places(spark, rows)
+    report.places_by_role = places.by_role
     roles = [(i, v) for i, r in enumerate(rules) for v in r.vars]
-    sizes = block_sizes(planned, {(i, v): frames[rules[i].rel(v)] for i, v in roles})
-    total = sum(frames[rel].count() for rel in {a.rel for r in rules for a in r.atoms})
-    rows, report = plan_places(planned, sizes, total, n, skew, cost, changed)
-    places = spark.createDataFrame(rows, PLACES)
     groups = [roles] if shared_shuffle else [[x for x in roles if x[0] == i] for i in range(len(rules))]
-    wide, shipped = {}, []
+    wide, shipped, held = {}, [], []
     for group in groups:
         routed = {}
         for rel in sorted({rules[i].rel(v) for i, v in group}):
             own = [(i, v) for i, v in group if rules[i].rel(v) == rel]
-            sent = _routed(planned, own, frames[rel], places, n)
-            shipped.append(sent.groupBy().agg(F.count(F.lit(1)).alias("n")).select(F.lit(rel).alias("rel"), "n"))
-            routed[rel] = sent.repartition(n, "_proc")
+            # with adaptive execution off, the kept partitions are known to be those of the processors; a lost one is made anew
+            with _Settings(spark, spark__sql__adaptive__enabled="false"):
+                routed[rel] = _routed(planned, own, frames[rel], places, n).persist(StorageLevel.MEMORY_AND_DISK)
+                shipped.append((rel, routed[rel].count()))
+            report.exchanges += 1
+        held += routed.values()
         for i in sorted({i for i, _ in group}):
             wide[rules[i].id] = _units(planned[i], i, routed, places)
-    report.shipped = reduce(DataFrame.unionByName, shipped).groupBy("rel").agg(F.sum("n").alias("tuples"))
-    return wide, report
+    report.shipped = spark.createDataFrame(shipped, "rel string, n long").groupBy("rel").agg(F.sum("n").alias("tuples"))
+    report.plans = wide
+    out = single | _kept(wide, rules)
+    for df in held:
+        df.unpersist()
+    return out, report
 
 
-def detect_blocks(rules: RuleSet | list[Rule], db: Database, n: int = 8, skew: bool = True, shared_shuffle: bool = True, cost: Callable = cost_product) -> tuple[dict[str, DataFrame], PlanReport]:
+def detect_blocks(rules: RuleSet | list[Rule], db: Database, n: int = 8, skew: bool = True, shared_shuffle: bool = True, cost: Callable = cost_product, focus: bool = True) -> tuple[dict[str, DataFrame], PlanReport]:
     """Violations by rule (one column of tuple ids for each variable), and the report of the plan."""
     rules = list(rules)
-    return run_blocks(rules, db, {a.rel: db[a.rel] for r in rules for a in r.atoms}, n, skew, shared_shuffle, cost)
+    return run_blocks(rules, db, {a.rel: db[a.rel] for r in rules for a in r.atoms}, n, skew, shared_shuffle, cost, focus=focus)
 
 
 def detect_cells(rule: Rule, db: Database, n: int | None = None) -> DataFrame:

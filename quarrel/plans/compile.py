@@ -47,11 +47,11 @@ def side(rule: Rule, var: str, df: DataFrame, extra: list[str] = ()) -> DataFram
     return out.where(reduce(and_, own)) if own else out
 
 
-def join_order(rule: Rule, bound: set[str] = frozenset()) -> list[str]:
+def join_order(rule: Rule, bound: set[str] = frozenset(), first: str | None = None) -> list[str]:
     """Variables that aren't bound, each joined by an equality with those before it, where the rule has one."""
     edges = [variables(p) for p in rule.conflict_condition if isinstance(p, CmpAttr) and p.op == "=" and p.v1 != p.v2]
     consts = {p.var for p in rule.conflict_condition if isinstance(p, CmpConst) and p.op == "="}
-    left, order = [v for v in rule.vars if v not in bound], []
+    left, order = [v for v in rule.vars if v not in bound and v != first], [first] if first else []
     while left:
         before = set(bound) | set(order)
         linked = [v for v in left if any(v in e and e & before for e in edges)]
@@ -61,10 +61,13 @@ def join_order(rule: Rule, bound: set[str] = frozenset()) -> list[str]:
     return order
 
 
-def _joined(rule: Rule, frames: dict[str, DataFrame], out: DataFrame | None, bound: set[str], done: set) -> DataFrame:
-    """Join the variables that aren't bound yet, each with all conditions that it completes."""
+def _joined(rule: Rule, frames: dict[str, DataFrame], out: DataFrame | None, bound: set[str], done: set, first: str | None = None, small=None) -> DataFrame:
+    """Join the variables that aren't bound yet, each with all conditions that it completes, beginning with `first`. What is
+    joined so far goes through `small` before each join: it may be stored, counted and broadcast."""
     todo = [p for p in rule.conflict_condition if p not in done and (len(variables(p)) > 1 or isinstance(p, ModelPred))]
-    for v in join_order(rule, bound):
+    for v in join_order(rule, bound, first):
+        if small and out is not None:
+            out = small(out)
         own = side(rule, v, frames[v])
         bound = bound | {v}
         ready = [p for p in todo if variables(p) <= bound]
@@ -139,6 +142,77 @@ def detect_fds(df: DataFrame, fds: list[tuple[list[str], str]]) -> DataFrame:
     return each.join(bad, ["fd", "k"], "left_semi").select("fd", "tid").distinct()
 
 
+def as_fd(rule: Rule) -> tuple[tuple[str, ...], str] | None:
+    """(left side, right side) if the rule is a functional dependency of one relation."""
+    if len(rule.atoms) != 2 or rule.models or len({a.rel for a in rule.atoms}) != 1 or not rule.body:
+        return None
+    same = [p for p in (*rule.body, rule.head) if isinstance(p, CmpAttr) and p.op == "=" and p.a1 == p.a2 and p.v1 != p.v2]
+    return (tuple(p.a1 for p in rule.body), rule.head.a1) if len(same) == len(rule.body) + 1 else None
+
+
+def violation_counts(rules, db: Database) -> DataFrame:
+    """(rule_id, n) of many rules. Rules on single tuples of one relation share a scan; a dependency needs no pairs, only
+    the sizes of its keys and of the values in them, and dependencies of one key share an aggregation; rules of the same
+    joins share these."""
+    rules = [validate(r, db.types) for r in rules]
+    parts, fds, single, rest = [], {}, {}, []
+    for r in rules:
+        fd = as_fd(r)
+        if fd and not db.types[r.atoms[0].rel][fd[1]].startswith(("double", "float")):
+            fds.setdefault((r.atoms[0].rel, fd[0]), []).append((r.id, fd[1]))
+        elif len(r.atoms) == 1 and not r.models:
+            single.setdefault(r.atoms[0].rel, []).append(r)
+        else:
+            rest.append(r)
+
+    def spread(row: DataFrame, ids: list[str]) -> DataFrame:
+        pairs = F.array(*[F.struct(F.lit(k).alias("rule_id"), F.coalesce(F.col(f"_{i}"), F.lit(0)).cast("long").alias("n")) for i, k in enumerate(ids)])
+        return row.select(F.explode(pairs).alias("x")).select("x.*")
+
+    for rel, own in single.items():
+        rows = db[rel].withColumns({name(r.vars[0], a): F.col(a) for r in own for _, a in r.occurrences})
+        parts.append(spread(rows.agg(*[F.count_if(reduce(and_, [condition(p) for p in r.conflict_condition])).alias(f"_{i}") for i, r in enumerate(own)]), [r.id for r in own]))
+    for (rel, lhs), own in fds.items():
+        key = [f"_l{i}" for i in range(len(lhs))]
+        each = F.explode(F.array(*[F.struct(F.lit(k).alias("k"), F.col(c).cast("string").alias("v")) for k, c in own])).alias("x")
+        rows = db[rel].where(reduce(and_, [F.col(c).isNotNull() for c in lhs])).select(*[F.col(c).alias(x) for c, x in zip(lhs, key, strict=True)], each)
+        sizes = rows.where("x.v is not null").groupBy(*key, F.col("x.k").alias("_k"), F.col("x.v").alias("_v")).agg(F.count(F.lit(1)).alias("_m"))
+        keys = sizes.groupBy(*key, "_k").agg(F.sum("_m").alias("_s"), F.sum(F.col("_m") * F.col("_m")).alias("_q"))
+        found = keys.groupBy(F.col("_k").alias("k")).agg(F.sum(F.col("_s") * F.col("_s") - F.col("_q")).alias("n"))
+        ids = db[rel].sparkSession.createDataFrame([(k,) for k, _ in own], "rule_id string")
+        parts.append(ids.join(found, F.col("rule_id") == F.col("k"), "left").select("rule_id", F.coalesce("n", F.lit(0)).cast("long").alias("n")))
+    # rules that differ in constants and one-variable conditions only: one join, counted by all of them
+    joins: dict[tuple, list[Rule]] = {}
+    for r in rest:
+        links = tuple(p for p in r.conflict_condition if isinstance(p, CmpAttr) and p.op == "=" and p.v1 != p.v2)
+        key = (r.atoms, links) if links and not r.models else (r.id,)
+        joins.setdefault(key, []).append(r)
+    for own in joins.values():
+        if len(own) == 1:
+            parts.append(detection_query(own[0], db).agg(F.count(F.lit(1)).alias("n")).select(F.lit(own[0].id).alias("rule_id"), "n"))
+            continue
+        parts.append(spread(_shared_join(own, db), [r.id for r in own]))
+    return reduce(DataFrame.unionByName, parts)
+
+
+def _shared_join(rules: list[Rule], db: Database) -> DataFrame:
+    """One row with the number of violations of each rule (_0, _1, ...) that join the same variables by the same equalities.
+    A tuple takes part if one of the rules could use it."""
+    first = rules[0]
+    out, bound = None, set()
+    links = [p for p in first.conflict_condition if isinstance(p, CmpAttr) and p.op == "=" and p.v1 != p.v2]
+    for v in join_order(first):
+        attrs = sorted({a for r in rules for u, a in r.occurrences if u == v})
+        own = db[first.rel(v)].select(*[F.col(a).alias(name(v, a)) for a in attrs])
+        use = [[condition(p) for p in r.conflict_condition if variables(p) == {v}] for r in rules]
+        if all(use):
+            own = own.where(reduce(lambda a, b: a | b, [reduce(and_, u) for u in use]))
+        bound = bound | {v}
+        ready = [condition(p) for p in links if variables(p) <= bound and v in variables(p)]
+        out = own if out is None else out.join(own, reduce(and_, ready) if ready else F.lit(True))
+    return out.agg(*[F.count_if(reduce(and_, [condition(p) for p in r.conflict_condition])).alias(f"_{i}") for i, r in enumerate(rules)])
+
+
 def has_violation(rules, db: Database) -> bool:
     return any(not detection_query(r, db).limit(1).isEmpty() for r in rules)
 

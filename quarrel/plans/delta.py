@@ -1,4 +1,10 @@
-"""Incremental detection: what insertions add to the violations and what deletions take away."""
+"""Incremental detection: what insertions add to the violations and what deletions take away.
+
+Joins begin at the changed tuples, which are stored and counted, and broadcast if they are few; so are intermediate results
+where a rule has more relations. Old relations are then scanned, but neither sorted nor shuffled, and deleted tuples are
+left out of the few results instead of the relations. Where the violations of the old data are stored, deletions need no
+rule at all. `Detector` keeps ranges, sizes and violations from one update to the next.
+"""
 
 from __future__ import annotations
 
@@ -10,9 +16,23 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..rules import Rule
-from ..sources.tables import TID, Database
-from .blocks import PlanReport, cost_product, run_blocks
-from .compile import detection_query
+from ..sources.tables import TID, Database, stored
+from .blocks import PlanReport, Ranges, cost_product, run_blocks
+from .compile import _joined, detection_query
+
+#: Rows of changed tuples or intermediate results that are broadcast (columns of one rule: some 20 MB); more are shuffled.
+FEW = 200_000
+
+
+def small(df: DataFrame) -> DataFrame:
+    """Stored and counted, and broadcast if it is few rows."""
+    kept = stored(df)
+    return F.broadcast(kept) if kept.count() <= FEW else kept
+
+
+def seeded_query(rule: Rule, frames: dict[str, DataFrame], first: str) -> DataFrame:
+    """Violations with the join beginning at one variable, whose tuples are few."""
+    return _joined(rule, frames, None, set(), set(), first, small)
 
 
 def split(delta: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -53,10 +73,13 @@ def composites(rule: Rule) -> list[tuple[bool, ...]]:
     return [tuple(bool(bits >> i & 1) for i in range(k)) for bits in range(1, 1 << k)]
 
 
-def contributed(rule: Rule, base: Database, new: dict[str, DataFrame], form: str = "telescoped", query: Callable = detection_query) -> DataFrame:
+def contributed(rule: Rule, base: Database, new: dict[str, DataFrame], form: str = "telescoped", query: Callable = detection_query, gone: dict[str, DataFrame] | None = None) -> DataFrame:
     """Violations of base and new tuples together with a new tuple at least. `composite`: one query for each choice of old
-    and new; `telescoped`: one for each variable, the first new one. Base and new tuples must not overlap."""
-    old = {v: base[rule.rel(v)] for v in rule.vars}
+    and new; `telescoped`: one for each variable, the first new one; `seeded`: the same with joins that begin at it.
+    Base and new tuples must not overlap; base tuples in `gone` don't count."""
+    gone = gone or {}
+    whole = {v: base[rule.rel(v)] for v in rule.vars}
+    old = whole if form == "seeded" else {v: retained(f, gone[rule.rel(v)]) if rule.rel(v) in gone else f for v, f in whole.items()}
     fresh = {v: new[rule.rel(v)] if rule.rel(v) in new else old[v].limit(0) for v in rule.vars}
     fresh = {v: f.select(*old[v].columns) for v, f in fresh.items()}
     parts = []
@@ -66,11 +89,31 @@ def contributed(rule: Rule, base: Database, new: dict[str, DataFrame], form: str
                 parts.append(query(rule, base, {v: fresh[v] if c else old[v] for v, c in zip(rule.vars, choice, strict=True)}))
     else:
         for i, v in enumerate(rule.vars):
-            if rule.rel(v) in new:
+            if rule.rel(v) not in new:
+                continue
+            if form != "seeded":
                 parts.append(query(rule, base, {w: old[w] if j < i else fresh[w] if j == i else old[w].unionByName(fresh[w]) for j, w in enumerate(rule.vars)}))
+                continue
+            # deleted tuples are told by a mark, as an inserted one may have the id of a deleted one
+            marked = {w: old[w].withColumn("_old", F.lit(True)) for w in rule.vars}
+            added = {w: fresh[w].withColumn("_old", F.lit(False)) for w in rule.vars}
+            has = lambda w: rule.rel(w) in new
+            frames = {w: added[w] if j == i else marked[w].unionByName(added[w]) if j > i and has(w) else marked[w] for j, w in enumerate(rule.vars)}
+            parts.append(_without(rule, frames, v, gone))
     return reduce(DataFrame.unionByName, parts) if parts else detection_query(rule, base).limit(0)
 
 
+def _without(rule: Rule, frames: dict[str, DataFrame], first: str, gone: dict[str, DataFrame]) -> DataFrame:
+    """Seeded query less results with an old tuple that is gone."""
+    ids = {w: F.concat(F.when(F.col("_old"), F.lit("o")).otherwise(F.lit("n")), F.col(TID)) for w in rule.vars}
+    out = seeded_query(rule, {w: f.withColumn(TID, ids[w]) for w, f in frames.items()}, first)
+    for w in rule.vars:
+        if w != first and rule.rel(w) in gone:
+            left = gone[rule.rel(w)].select(F.concat(F.lit("o"), F.col(TID)).alias(f"_{w}")).distinct()
+            out = out.join(left, F.col(w) == F.col(f"_{w}"), "left_anti")
+    return out.select(*[F.substr(F.col(w), F.lit(2)).alias(w) for w in rule.vars])
+
+
 class Update:
     """Insertions and deletions by relation, prepared like the database (with tuple ids)."""
 
@@ -85,31 +128,39 @@ class Update:
     def after(self) -> Database:
         return self.kept.replaced(**{r: self.kept[r].unionByName(i.select(*self.db[r].columns)) for r, i in self.ins.items()})
 
+    def stored(self) -> Update:
+        """With the changes stored, as they come from a table of changes."""
+        return Update(self.db, {r: stored(d) for r, d in self.ins.items()}, {r: stored(d) for r, d in self.dels.items()})
+
     def size(self) -> int:
         return sum(df.count() for part in (self.ins, self.dels) for df in part.values())
 
 
-def delta_serial(rule: Rule, update: Update, form: str = "telescoped") -> tuple[DataFrame, DataFrame]:
-    """New and removed violations. Both are counted over the retained tuples, so that choices don't overlap."""
-    kept = update.kept
-    return contributed(rule, kept, update.ins, form), contributed(rule, kept, update.dels, form)
+def delta_serial(rule: Rule, update: Update, form: str = "seeded", vio: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """New and removed violations. Both are counted over the retained tuples, so that choices don't overlap; with the
+    violations of the old data in `vio`, removed ones are looked up there."""
+    if vio is not None:
+        minus = removed_from_store(vio, rule, update.dels)
+    else:
+        minus = contributed(rule, update.db, update.dels, form, gone=update.dels)
+    return contributed(rule, update.db, update.ins, form, gone=update.dels), minus
 
 
-def contributed_blocks(rules: list[Rule], base: Database, new: dict[str, DataFrame], n: int, skew: bool = True, shared_shuffle: bool = True, stats_db: Database | None = None) -> tuple[dict[str, DataFrame], PlanReport]:
+def contributed_blocks(rules: list[Rule], base: Database, new: dict[str, DataFrame], n: int, skew: bool = True, shared_shuffle: bool = True, ranges: Ranges | None = None) -> tuple[dict[str, DataFrame], PlanReport]:
     """The same in signed blocks: cells by marks of old and new, one of them new. Marks are keys of the local joins."""
     frames, changed = {}, 0
     for rel in {a.rel for r in rules for a in r.atoms}:
         old = base[rel].withColumn("_mark", F.lit(0))
         frames[rel] = old.unionByName(new[rel].select(*base[rel].columns).withColumn("_mark", F.lit(1))) if rel in new else old
         changed += new[rel].count() if rel in new else 0
-    return run_blocks(rules, base, frames, n, skew, shared_shuffle, cost_product, marks=True, changed=changed, stats_db=stats_db)
+    return run_blocks(rules, base, frames, n, skew, shared_shuffle, cost_product, marks=True, changed=changed, ranges=ranges)
 
 
-def delta_blocks(rules: list[Rule], update: Update, n: int = 8, skew: bool = True, shared_shuffle: bool = True) -> tuple[dict[str, DataFrame], dict[str, DataFrame], PlanReport]:
+def delta_blocks(rules: list[Rule], update: Update, n: int = 8, skew: bool = True, shared_shuffle: bool = True, ranges: Ranges | None = None) -> tuple[dict[str, DataFrame], dict[str, DataFrame], PlanReport]:
     """New and removed violations by rule. Ranges are those of the old data, with open ends for what lies outside."""
-    kept = update.kept
-    plus, one = contributed_blocks(rules, kept, update.ins, n, skew, shared_shuffle, update.db)
-    minus, two = contributed_blocks(rules, kept, update.dels, n, skew, shared_shuffle, update.db)
+    kept, ranges = update.kept, ranges or Ranges.of(rules, update.db)
+    plus, one = contributed_blocks(rules, kept, update.ins, n, skew, shared_shuffle, ranges)
+    minus, two = contributed_blocks(rules, kept, update.dels, n, skew, shared_shuffle, ranges)
     both = PlanReport(one.candidates + two.candidates, one.cells + two.cells, one.heavy + two.heavy, one.blocks + two.blocks, [a + b for a, b in zip(one.loads, two.loads, strict=True)], one.places + two.places)
     both.shipped = one.shipped.unionByName(two.shipped).groupBy("rel").agg(F.sum("tuples").alias("tuples"))
     return plus, minus, both
@@ -122,13 +173,14 @@ def maintain(vio: DataFrame, plus: DataFrame, minus: DataFrame) -> DataFrame:
 
 def removed_from_store(vio: DataFrame, rule: Rule, dels: dict[str, DataFrame]) -> DataFrame:
     """Stored violations that touch a deleted tuple; no rule is evaluated."""
-    parts, left = [], vio
+    hit = None
+    out = vio
     for v in rule.vars:
         if rule.rel(v) in dels:
-            gone = dels[rule.rel(v)].select(F.col(TID).alias(v)).distinct()
-            parts.append(left.join(gone, v, "left_semi"))
-            left = left.join(gone, v, "left_anti")
-    return reduce(DataFrame.unionByName, parts).select(*vio.columns) if parts else vio.limit(0)
+            gone = dels[rule.rel(v)].select(F.col(TID).alias(f"_{v}")).distinct()
+            out = out.join(gone, F.col(v) == F.col(f"_{v}"), "left")
+            hit = F.col(f"_{v}").isNotNull() if hit is None else hit | F.col(f"_{v}").isNotNull()
+    return vio.limit(0) if hit is None else out.where(hit).select(*vio.columns)
 
 
 def affected(rule: Rule, update: Update) -> DataFrame:
@@ -145,3 +197,31 @@ def affected(rule: Rule, update: Update) -> DataFrame:
                 keys = df.select(F.col(a).alias(b)).distinct()
                 out.append(update.db[rule.rel(w)].join(keys, b, "left_semi").select(F.lit(rule.rel(w)).alias("rel"), F.col(TID).alias("tid")))
     return reduce(DataFrame.unionByName, out).distinct() if out else None
+
+
+class Detector:
+    """Detection that goes on from update to update: the violations of all rules, the ranges that blocks are cut by, and the
+    database as it is now are stored; an update reads these and what it changes."""
+
+    def __init__(self, rules: list[Rule], db: Database, n: int = 8, how: Callable = detection_query, blocks: bool = False):
+        self.rules, self.db, self.n, self.blocks = list(rules), db, n, blocks
+        self.ranges = Ranges.of(self.rules, db)
+        self.violations = {r.id: stored(how(r, db)) for r in self.rules}
+
+    def changes(self, update: Update) -> tuple[dict[str, DataFrame], dict[str, DataFrame]]:
+        """New and removed violations by rule, without taking the update over."""
+        minus = {r.id: removed_from_store(self.violations[r.id], r, update.dels) for r in self.rules}
+        if self.blocks:
+            plus, _ = contributed_blocks(self.rules, update.kept, update.ins, self.n, ranges=self.ranges)
+        else:
+            plus = {r.id: contributed(r, update.db, update.ins, "seeded", gone=update.dels) for r in self.rules}
+        return plus, minus
+
+    def apply(self, ins: dict[str, DataFrame], dels: dict[str, DataFrame]) -> tuple[dict[str, DataFrame], dict[str, DataFrame]]:
+        """Take an update over; new and removed violations, stored."""
+        update = Update(self.db, ins, dels).stored()
+        plus, minus = ({k: stored(v) for k, v in part.items()} for part in self.changes(update))
+        self.violations = {r.id: stored(maintain(self.violations[r.id], plus[r.id], minus[r.id])) for r in self.rules}
+        changed = {rel: stored(update.after[rel]) for rel in {*ins, *dels}}
+        self.db = self.db.replaced(**changed)
+        return plus, minus

@@ -15,7 +15,7 @@ from .operators.surface import ORACLES as SURFACE_SQL
 from .operators.surface import QUERIES as SURFACE
 from .plans import blocks, compile, delta
 from .rules import RuleSet, parse_rule
-from .sources.tables import SPECS, TID, Database
+from .sources.tables import SPECS, TID, Database, stored
 from .streaming.incremental import ORACLES as STREAM_SQL
 from .streaming.incremental import QUERIES as STREAM
 
@@ -134,7 +134,17 @@ def _explain(spark, sf_dir):
     return out.select("rule_id", "a", "b", F.get_json_object("a_values", "$.s_nationkey").cast("int").alias("nation"))
 
 
-@register("match_table_docs", "WITH t AS (SELECT doc_id, list_distinct(string_split(lower(text), ' ')) AS w FROM documents) SELECT CAST(d.doc_id AS VARCHAR) AS tid_a, CAST(e.doc_id AS VARCHAR) AS tid_b FROM t d, t e WHERE len(list_intersect(d.w, e.w)) >= 0.9 * len(list_distinct(list_concat(d.w, e.w)))")
+#: Pairs of texts by their rarest tokens: two sets of that similarity share one of the first |x| - ceil(0.9 |x|) + 1.
+_MATCH_SQL = """WITH t AS (SELECT doc_id, list_distinct(string_split(lower(text), ' ')) AS w FROM documents WHERE text IS NOT NULL),
+  u AS (SELECT doc_id, len(w) AS n, unnest(w) AS x FROM t), f AS (SELECT x, count(*) AS df FROM u GROUP BY x),
+  r AS (SELECT doc_id, n, u.x, row_number() OVER (PARTITION BY doc_id ORDER BY df, u.x) AS k FROM u JOIN f ON u.x = f.x),
+  p AS (SELECT doc_id, n, x FROM r WHERE k <= n - ceil(0.9 * n - 1e-9) + 1),
+  c AS (SELECT DISTINCT a.doc_id AS a, b.doc_id AS b FROM p a JOIN p b ON a.x = b.x WHERE a.n >= 0.9 * b.n - 1e-9 AND b.n >= 0.9 * a.n - 1e-9)
+  SELECT CAST(a AS VARCHAR) AS tid_a, CAST(b AS VARCHAR) AS tid_b FROM c JOIN t d ON d.doc_id = a JOIN t e ON e.doc_id = b
+  WHERE len(list_intersect(d.w, e.w)) >= 0.9 * (len(d.w) + len(e.w) - len(list_intersect(d.w, e.w)))"""
+
+
+@register("match_table_docs", _MATCH_SQL)
 def _match(spark, sf_dir):
     docs = Database.read(spark, sf_dir, ["documents"])["documents"]
     return compile.match_table("jaccard", 0.9, docs, "text", docs, "text")
@@ -196,10 +206,14 @@ UPDATES = {
 }
 
 
+def inserted_per_mille(per_mille: int, gamma: float) -> int:
+    return per_mille if gamma == float("inf") else round(per_mille * gamma / (1 + gamma))
+
+
 def update_of(db: Database, rels, per_mille: int = 50, gamma: float = 1.0) -> delta.Update:
     """Deletions and insertions of `per_mille` of the tuples in all; gamma is insertions over deletions."""
     ins, dels = {}, {}
-    n_ins = round(per_mille * gamma / (1 + gamma))
+    n_ins = inserted_per_mille(per_mille, gamma)
     for rel in rels:
         if rel not in UPDATES:
             continue
@@ -213,11 +227,10 @@ def update_of(db: Database, rels, per_mille: int = 50, gamma: float = 1.0) -> de
     return delta.Update(db, ins, dels)
 
 
-def _after(rel: str, per_mille: int = 50) -> str:
+def _after(rel: str, gone: int = 25, come: int = 25) -> str:
     key, also, values = UPDATES[rel]
-    half = round(per_mille / 2)
     new = ", ".join(f"{e} AS {c}" for c, e in values.items())
-    return f"{rel}_after AS (SELECT * FROM {rel} WHERE NOT ({also} AND {_H.format(key, 19)} < {per_mille - half}) UNION ALL SELECT * REPLACE ({new}) FROM {rel} WHERE {also} AND {_H.format(key, 423)} < {half})"
+    return f"{rel}_after AS (SELECT * FROM {rel} WHERE NOT ({also} AND {_H.format(key, 19)} < {gone}) UNION ALL SELECT * REPLACE ({new}) FROM {rel} WHERE {also} AND {_H.format(key, 423)} < {come})"
 
 
 def _renamed(sql: str, rels, suffix: str) -> str:
@@ -252,6 +265,7 @@ def _delta(name: str, kind: int, form: str) -> Query:
 for _r in DELTA_RULES:
     for _k, _kind in enumerate(("plus", "minus")):
         register(f"{_kind}_telescoped_{_r}", _delta_sql(_r, _kind))(_delta(_r, _k, "telescoped"))
+        register(f"{_kind}_seeded_{_r}", _delta_sql(_r, _kind))(_delta(_r, _k, "seeded"))
         register(f"{_kind}_blocks_{_r}", _delta_sql(_r, _kind))(_delta(_r, _k, "blocks"))
     register(f"minus_store_{_r}", _delta_sql(_r, "minus"))(_delta(_r, 1, "store"))
 for _r in ("conf_open_line", "conf_rank_nation", "mis_cust_orders"):
@@ -283,7 +297,13 @@ for _r in ("conf_open_line", "conf_rank_nation", "conf_negative_balance"):
     register(f"maintained_{_r}", _delta_sql(_r, "maintained"))(_maintained(_r))
 
 
-@register("affected_open_line")
+_AFFECTED_SQL = f"""WITH o_hit AS (SELECT o_orderkey FROM orders WHERE {_H.format('o_orderkey', 19)} < 1 UNION SELECT o_orderkey + 10000000 FROM orders WHERE {_H.format('o_orderkey', 423)} < 1),
+  l_hit AS (SELECT l_orderkey FROM lineitem WHERE l_linenumber < 3 AND ({_H.format('l_orderkey', 19)} < 1 OR {_H.format('l_orderkey', 423)} < 1))
+  SELECT * FROM (SELECT 'lineitem' AS rel, count(DISTINCT {LINE.format('l')}) AS n FROM lineitem l WHERE l.l_orderkey IN (SELECT * FROM o_hit)
+  UNION ALL SELECT 'orders', count(*) FROM orders o WHERE o.o_orderkey IN (SELECT * FROM l_hit)) WHERE n > 0"""
+
+
+@register("affected_open_line", _AFFECTED_SQL)
 def _affected(spark, sf_dir):
     db = _db(spark, sf_dir, "conf_open_line")
     found = delta.affected(RULES["conf_open_line"], update_of(db, ["orders", "lineitem"], 2))
@@ -379,22 +399,80 @@ register("chi_square_orders", "WITH c AS (SELECT o_orderstatus AS x, o_orderprio
 # --- workloads -----------------------------------------------------------------------------------------------------
 
 
+def _rule_sql(rule) -> str:
+    """Number of violations of a rule without classifiers, as SQL over the plain tables."""
+    def lit(x):
+        return f"'{x}'" if isinstance(x, str) else repr(x)
+
+    conds = []
+    for p in rule.conflict_condition:
+        conds.append(f"{p.var}.{p.attr} {p.op} {lit(p.const)}" if hasattr(p, "const") else f"{p.v1}.{p.a1} {p.op} {p.v2}.{p.a2}")
+    return f"SELECT '{rule.id}' AS rule_id, count(*) AS n FROM {', '.join(f'{a.rel} {a.var}' for a in rule.atoms)} WHERE {' AND '.join(conds)}"
+
+
 def _family_count(k: int) -> Query:
+    return lambda spark, sf_dir: compile.violation_counts(rule_family(k), Database.read(spark, sf_dir, ["lineitem", "orders", "customer", "part", "supplier", "nation"]))
+
+
+for _k in (20, 40, 60, 80, 100):
+    register(f"w_rules_{_k}", " UNION ALL ".join(_rule_sql(r) for r in rule_family(_k)))(_family_count(_k))
+
+
+def _delta_size_sql(name: str, per_mille: int, gamma: float) -> str:
+    rels = [r for r in relations(name) if r in UPDATES]
+    n_ins = inserted_per_mille(per_mille, gamma)
+    new, old = _renamed(SQL[name], rels, "after"), SQL[name]
+    after = ", ".join(_after(r, per_mille - n_ins, n_ins) for r in rels)
+    return f"WITH {after}, new AS ({new}), old AS ({old}) SELECT (SELECT count(*) FROM (SELECT * FROM new EXCEPT SELECT * FROM old)) AS added, (SELECT count(*) FROM (SELECT * FROM old EXCEPT SELECT * FROM new)) AS removed"
+
+
+def _delta_size(name: str, per_mille: int, gamma: float = 1.0) -> Query:
+    """Violations that an update of a share of the tuples adds and removes, from the stored violations of the old data."""
+
     def run(spark, sf_dir):
-        rules = rule_family(k)
-        db = Database.read(spark, sf_dir, ["lineitem", "orders", "customer", "part"])
-        parts = [compile.detection_query(r, db).agg(F.count(F.lit(1)).alias("n")).select(F.lit(r.id).alias("rule_id"), "n") for r in rules]
-        return reduce(DataFrame.unionByName, parts)
+        db = _db(spark, sf_dir, name)
+        up = update_of(db, relations(name), per_mille, gamma).stored()
+        plus, minus = delta.delta_serial(RULES[name], up, vio=stored(compile.detection_query(RULES[name], db)))
+        one = lambda df, c: df.agg(F.count(F.lit(1)).alias(c))
+        return one(plus, "added").join(one(minus, "removed"), F.lit(True))
 
     return run
 
 
-for _k in (20, 40):
-    register(f"w_rules_{_k}")(_family_count(_k))
+for _x in (1, 10, 50, 150, 250, 350, 450):
+    register(f"w_delta_{_x}", _delta_size_sql("conf_open_line", _x, 1.0))(_delta_size("conf_open_line", _x))
+for _tag, _gamma in (("none", 0.0), ("half", 0.5), ("two", 2.0), ("only", float("inf"))):
+    register(f"w_inserted_{_tag}", _delta_size_sql("conf_open_line", 50, _gamma))(_delta_size("conf_open_line", 50, _gamma))
+
+
+@register("w_processors")
+def _processors(spark, sf_dir):
+    """Blocks, largest over mean load and tuples sent, from 1 to 20 processors, with all rules in one exchange a relation."""
+    names = ["conf_open_line", "mis_cust_orders", "conf_rank_nation"]
+    db = _db(spark, sf_dir, *names)
+    ranges = blocks.Ranges.of([RULES[r] for r in names], db)
+    parts = []
+    for n in (1, 4, 8, 12, 16, 20):
+        rules = [RULES[r] for r in names]
+        report = blocks.run_blocks(rules, db, {a.rel: db[a.rel] for r in rules for a in r.atoms}, n, True, True, blocks.cost_product, ranges=ranges)[1]
+        parts.append(_report_row(spark, report, str(n)))
+    return reduce(DataFrame.unionByName, parts)
+
+
+@register("detector_open_line", _delta_sql("conf_open_line", "maintained"))
+def _detector(spark, sf_dir):
+    """Violations that a detector keeps, after an update has been taken over."""
+    db = _db(spark, sf_dir, "conf_open_line")
+    detector = delta.Detector([RULES["conf_open_line"]], db, N)
+    up = update_of(db, ["orders", "lineitem"])
+    detector.apply(up.ins, up.dels)
+    return detector.violations["conf_open_line"]
+
+
 for _x in (1, 2, 3, 4):
     _joins = ["lineitem l", "JOIN orders o ON l.l_orderkey = o.o_orderkey", "JOIN customer c ON o.o_custkey = c.c_custkey", "JOIN nation n ON c.c_nationkey = n.n_nationkey"][:_x]
     register(f"w_body_{_x}", f"SELECT count(*) AS n FROM {' '.join(_joins)} WHERE l.l_linestatus = 'O' AND l.l_returnflag = 'R'")(lambda s, d, x=_x: compile.detection_query(body_family(x), Database.read(s, d, ["lineitem", "orders", "customer", "nation"])).agg(F.count(F.lit(1)).alias("n")))
-for _share in (20, 60, 100):
+for _share in (20, 40, 60, 80, 100):
     register(f"w_size_{_share}", f"SELECT count(*) AS n FROM orders o JOIN lineitem l ON o.o_orderkey = l.l_orderkey WHERE {_H.format('o.o_orderkey', 5)} < {_share * 10} AND l.l_linestatus = 'O' AND o.o_orderstatus = 'F'")(
         lambda s, d, sh=_share: (lambda db: compile.detection_query(RULES["conf_open_line"], db.replaced(orders=db["orders"].where(quality.h(F.col("o_orderkey"), 5) < sh * 10))).agg(F.count(F.lit(1)).alias("n")))(Database.read(s, d, ["orders", "lineitem"]))
     )

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
+import tempfile
+import uuid
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -79,6 +83,26 @@ class Database:
         return sum(self.frames[n].count() for n in (names or self.frames))
 
 
+def shared_dir(spark: SparkSession) -> str:
+    """Folder that driver and executors share: the checkpoint folder of the cluster. Only where none is configured (one
+    machine, tests) a temporary one, which goes with the process."""
+    sc = spark.sparkContext
+    if not sc.getCheckpointDir():
+        at = spark.conf.get("spark.checkpoint.dir", None)
+        if not at:
+            at = tempfile.mkdtemp(prefix="quarrel-")
+            atexit.register(shutil.rmtree, at, ignore_errors=True)
+        sc.setCheckpointDir(at)
+    return sc.getCheckpointDir()
+
+
+def stored(df: DataFrame, by: str | None = None) -> DataFrame:
+    """Written to the shared folder and read again with its schema: lineage ends here, and it is counted and read cheaply."""
+    at = f"{shared_dir(df.sparkSession)}/stored-{uuid.uuid4().hex}"
+    (df.write.partitionBy(by) if by else df.write).parquet(at)
+    return df.sparkSession.read.schema(df.schema).parquet(at)
+
+
 def numeric(column: str | Column, kind: str) -> Column:
     """Position of an orderable value on a line of doubles; equal-order types only."""
     c = F.col(column) if isinstance(column, str) else column

@@ -214,3 +214,79 @@ def test_blocking_loses_no_match(spark, model):
         df, threshold = spark.createDataFrame(data, f"{TID} string, x string"), 0.6 if model == "jaccard" else None
     want = sorted((a, b) for a, x in data for b, y in data if MODELS[model].holds(threshold, (x,), (y,)))
     assert rows(compile.match_table(model, threshold, df, "x", df, "x")) == want
+
+
+def test_three_rules_take_one_exchange_a_relation_and_every_processor(spark):
+    n, rng = 8, random.Random(3)
+    o = spark.createDataFrame([(f"o{i}", i, i % 40, rng.choice("FOP")) for i in range(400)], "_t string, id long, cust long, state string")
+    li = spark.createDataFrame([(f"l{i}", rng.randrange(400), rng.choice("FO"), rng.randrange(50)) for i in range(1500)], "_t string, id long, state string, q int")
+    c = spark.createDataFrame([(f"c{i}", i, rng.randrange(3)) for i in range(40)], "_t string, id long, kind int")
+    db = Database.of({"o": o, "l": li, "c": c}, {k: RelationSpec(k, "id", "_t") for k in "olc"})
+    rules = [parse_rule(t, f"x{i}") for i, t in enumerate(("o(a), l(b), a.id = b.id, b.state = 'O' => a.state != 'F'", "o(a), l(b), a.id = b.id => b.q >= 2", "c(u), o(a), o(b), u.id = a.cust, u.id = b.cust, a.state != b.state => u.kind = 1"))]
+    before = spark.conf.get("spark.sql.requireAllClusterKeysForCoPartition", None), spark.conf.get("spark.sql.adaptive.enabled")
+    wide, shared = blocks.detect_blocks(rules, db, n)
+    _, apart = blocks.detect_blocks(rules, db, n, shared_shuffle=False)
+    assert (spark.conf.get("spark.sql.requireAllClusterKeysForCoPartition", None), spark.conf.get("spark.sql.adaptive.enabled")) == before
+    for r in rules:
+        assert rows(wide[r.id]) == rows(compile.detection_query(r, db))
+    assert (shared.exchanges, apart.exchanges) == (3, 6)
+    sent = lambda rep: sum(r.tuples for r in rep.shipped.collect())
+    assert 0 < sent(shared) < sent(apart)
+    # the local joins add no exchange: what they read is dealt out by processor already
+    for plan in shared.plans.values():
+        with blocks._Settings(spark, spark__sql__requireAllClusterKeysForCoPartition="false", spark__sql__adaptive__enabled="false", spark__sql__autoBroadcastJoinThreshold="-1"):
+            text = plan.select(*plan.columns)._jdf.queryExecution().executedPlan().toString()
+        # outside of the kept relations, whose own plans are printed below their scan
+        own = [line for line in text.split("\n") if "Exchange" in line and "hashpartitioning" in line]
+        assert not own, text
+    places = [x[3] for role in shared.places_by_role.values() for items in role.values() for x in items]
+    assert set(places) == set(range(n)) and shared.balance < 2
+
+
+def test_smaller_databases_have_no_other_violations(random_db):
+    """Violations of a part of the tuples are those of all that lie in the part."""
+    db, _, _ = random_db
+    part = db.replaced(r=db["r"].where("id % 3 <> 0"), s=db["s"].where("id % 4 <> 0"))
+    kept = {name: {r[0] for r in part[name].select(TID).collect()} for name in ("r", "s")}
+    for text in RANDOM_RULES[:5]:
+        rule = parse_rule(text)
+        whole, some = set(rows(compile.detection_query(rule, db))), set(rows(compile.detection_query(rule, part)))
+        assert some == {v for v in whole if all(t in kept[rule.rel(x)] for t, x in zip(v, rule.vars, strict=True))}
+
+
+@pytest.mark.parametrize("in_blocks", [False, True])
+def test_detector_goes_on_from_update_to_update(random_db, spark, in_blocks):
+    db, _, _ = random_db
+    rules = [parse_rule(t, f"x{i}") for i, t in enumerate((RANDOM_RULES[0], RANDOM_RULES[2], "r(t) => t.x < 25"))]
+    detector = delta.Detector(rules, db, 4, blocks=in_blocks)
+    new = lambda data: SPECS_R.prepared(spark.createDataFrame(data, "_t string, id long, k int, x int, a string")).select(*db["r"].columns)
+    now = db
+    # the second update changes a tuple: its old form goes and another one with the same id comes
+    for ins, dels in (({"r": new([("n1", 900, 2, 99, "x")])}, {"r": now["r"].where("id % 9 = 3")}), ({"r": new([("n1", 901, 1, -40, "y"), ("n2", 5, 3, 3, "z")])}, {"r": new([("n1", 900, 2, 99, "x")]), "s": now["s"].where("k = 2")})):
+        after = delta.Update(now, ins, dels).after
+        plus, minus = detector.apply(ins, dels)
+        for r in rules:
+            old, want = set(rows(compile.detection_query(r, now))), rows(compile.detection_query(r, after))
+            assert rows(detector.violations[r.id]) == want
+            assert set(rows(plus[r.id])) >= set(want) - old and set(rows(minus[r.id])) >= old - set(want)
+        now = detector.db
+
+
+def test_increments_read_only_what_meets_the_change(random_db, spark):
+    """Of the old tuples, those that share a key with a changed one are joined; the others leave at the first join."""
+    db, _, _ = random_db
+    ins = SPECS_R.prepared(spark.createDataFrame([("n1", 900, 2, 99, "x")], "_t string, id long, k int, x int, a string")).select(*db["r"].columns)
+    up = delta.Update(db, {"r": ins}, {}).stored()
+    rule = parse_rule(RANDOM_RULES[0])
+    plan = delta.contributed(rule, up.db, up.ins, "seeded")._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+    met = {r.tid for r in delta.affected(rule, up).collect()}
+    assert met == {r[0] for r in db["r"].where("k = 2").select(TID).collect()}
+
+
+def test_counts_of_many_rules_equal_single_ones(random_db):
+    db, _, _ = random_db
+    texts = [*RANDOM_RULES[:5], "r(t) => t.x < 25", "r(t), t.a = 'x' => t.k != 1", "r(t), r(u), t.k = u.k, t.a = u.a => t.id = u.id", "r(t), s(u), t.k = u.k, t.a = 'y' => u.id <= 5", "r(t), s(u), t.k = u.k, t.a = 'x' => u.id >= 5"]
+    rules = [parse_rule(t, f"x{i}") for i, t in enumerate(texts)]
+    got = {r.rule_id: r.n for r in compile.violation_counts(rules, db).collect()}
+    assert got == {r.id: compile.detection_query(r, db).count() for r in rules}
