@@ -1,9 +1,13 @@
-"""Times of the headline queries: one JSON line. BENCH_SF_DIR and BENCH_CPUS choose the data and the cores."""
+"""Times of the headline queries: one JSON line. BENCH_SF_DIR and BENCH_CPUS choose the data and the cores.
+
+Every entry runs once unmeasured and then BENCH_REPEAT times (the mean counts), alternatives in turns, so that neither
+compilation nor the order of runs favours one of them. Updates are stored before the clock starts, as is the updated database
+that recomputation reads; incremental detection starts from the stored violations of the old data.
+"""
 
 import json
 import os
 import sys
-import tempfile
 import time
 from pathlib import Path
 
@@ -17,10 +21,16 @@ from pyspark.sql import functions as F  # noqa: E402
 from quarrel.catalog import RULES, relations, rule_family  # noqa: E402
 from quarrel.plans import blocks, compile, delta  # noqa: E402
 from quarrel.queries import update_of  # noqa: E402
-from quarrel.sources.tables import Database  # noqa: E402
+from quarrel.sources.tables import Database, stored  # noqa: E402
 
-REPEAT = int(os.environ.get("BENCH_REPEAT", "1"))
+REPEAT = int(os.environ.get("BENCH_REPEAT", "5"))
 NAMES = ["conf_open_line", "conf_ship_date", "fd_line_part", "mis_cust_orders", "dup_part_twin", "conf_signup_first"]
+#: Rules over relations that change.
+UPDATED = NAMES[:-1]
+CHANGED = ["orders", "lineitem", "part"]
+SHARES = (1, 10, 50, 250, 450)
+PROCESSORS = (1, 4, 8, 12, 16, 20)
+FAMILIES = (20, 40, 60, 80, 100)
 
 
 def count(*frames) -> int:
@@ -29,42 +39,52 @@ def count(*frames) -> int:
 
 def main() -> None:
     sf, cpus = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
-    spark = SparkSession.builder.master(f"local[{cpus}]").config("spark.sql.shuffle.partitions", cpus).config("spark.ui.enabled", "false").config("spark.driver.memory", "8g").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
+    spark = SparkSession.builder.master(f"local[{cpus}]").config("spark.sql.shuffle.partitions", cpus).config("spark.ui.enabled", "false").config("spark.driver.memory", "8g").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").config("spark.cleaner.referenceTracking.cleanCheckpoints", "true").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp())
-    db = Database.read(spark, sf, relations(*NAMES, "conf_rank_nation") + ["part", "customer"])
-    rules = [RULES[n] for n in NAMES]
-    some = [RULES["conf_open_line"], RULES["conf_rank_nation"]]  # for the block plans and their ablations
-
-    def increment(share: int):
-        up = update_of(db, ["orders", "lineitem"], share)
-        return lambda: [count(*delta.delta_serial(RULES["conf_open_line"], up))]
-
-    def after():
-        return count(compile.detection_query(RULES["conf_open_line"], update_of(db, ["orders", "lineitem"], 50).after))
-
-    work = {f"native_{n}": (lambda r=RULES[n]: count(compile.detect_native(r, db))) for n in NAMES}
-    work |= {
-        "serial_set": lambda: count(*[compile.detection_query(r, db) for r in rules]),
-        "blocks_set": lambda: count(blocks.union_long(blocks.detect_blocks(some, db, 8)[0], some)),
-        "blocks_set_no_split": lambda: count(blocks.union_long(blocks.detect_blocks(some, db, 8, skew=False)[0], some)),
-        "blocks_set_per_rule": lambda: count(blocks.union_long(blocks.detect_blocks(some, db, 8, shared_shuffle=False)[0], some)),
-        "rules_20": lambda: count(*[compile.detection_query(r, db) for r in rule_family(20)]),
-        "increment_1": increment(10),
-        "increment_5": increment(50),
-        "increment_25": increment(250),
-        "recompute_after_5": after,
-    }
+    family = Database.read(spark, sf, ["lineitem", "orders", "customer", "part", "supplier", "nation"])
+    db = Database.read(spark, sf, sorted({*relations(*NAMES), "customer"}))
+    rules, updated = [RULES[n] for n in NAMES], [RULES[n] for n in UPDATED]
+    detector = delta.Detector(updated, db)
+
+    def in_blocks(n=8, **options):
+        return lambda: count(*blocks.detect_blocks(rules, db, n, **options)[0].values())
+
+    def increment(up):
+        def run():
+            plus, minus = detector.changes(up)
+            return count(*plus.values(), *minus.values())
+
+        return run
+
+    def recompute(after):
+        return lambda: count(*[compile.detection_query(r, after) for r in updated])
+
+    groups = [{f"native_{n}": (lambda r=RULES[n]: count(compile.detect_native(r, db)))} for n in NAMES]
+    groups.append({"serial_set": lambda: count(*[compile.detection_query(r, db) for r in rules]), "blocks_set": in_blocks(), "blocks_set_no_split": in_blocks(skew=False), "blocks_set_per_rule": in_blocks(shared_shuffle=False)})
+    groups.append({f"blocks_n_{n}": in_blocks(n) for n in PROCESSORS})
+    groups += [{f"rules_{k}": (lambda k=k: compile.violation_counts(rule_family(k), family).count())} for k in FAMILIES]
+    for share in SHARES:
+        up = update_of(db, CHANGED, share).stored()
+        after = up.after
+        after = after.replaced(**{rel: stored(after[rel]) for rel in CHANGED})
+        tag = f"{share / 10:g}".replace(".", "_")
+        groups.append({f"increment_{tag}": increment(up), f"recompute_{tag}": recompute(after)})
     seconds = {}
-    for name, run in work.items():
-        times = []
-        for _ in range(REPEAT):
-            t = time.time()
-            run()
-            times.append(time.time() - t)
-        print(name, times, file=sys.stderr, flush=True)
-        seconds[name] = round(sum(times[1:] or times) / len(times[1:] or times), 3)
-    print(json.dumps({"metric": "total of the headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": sf}))
+    for group in groups:
+        times = {name: [] for name in group}
+        for k in range(REPEAT + 1):
+            for name, run in group.items():
+                t = time.time()
+                run()
+                if k:
+                    times[name].append(time.time() - t)
+        for name, own in times.items():
+            print(name, [round(t, 2) for t in own], file=sys.stderr, flush=True)
+            seconds[name] = round(sum(own) / len(own), 3)
+    ratios = {f"incremental_vs_batch_{s}": round(seconds[f"recompute_{s}"] / seconds[f"increment_{s}"], 2) for s in (f"{x / 10:g}".replace(".", "_") for x in SHARES)}
+    ratios |= {"split_vs_no_split": round(seconds["blocks_set_no_split"] / seconds["blocks_set"], 2), "shared_vs_per_rule": round(seconds["blocks_set_per_rule"] / seconds["blocks_set"], 2)}
+    won = [s / 10 for s in SHARES if seconds[f"increment_{s / 10:g}".replace(".", "_")] < seconds[f"recompute_{s / 10:g}".replace(".", "_")]]
+    print(json.dumps({"metric": "total of the headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": sf, "repeat": REPEAT, "ratios": ratios, "incremental_wins_up_to_percent": max(won, default=0)}))
 
 
 if __name__ == "__main__":
