@@ -132,20 +132,19 @@ def _count(order: int, langs: list[str]):
 
 
 def fit(docs: DataFrame, sample_texts: int = SAMPLE_TEXTS, order: int = ORDER) -> Trees | None:
-    """Trees from `text` and non-null `lang` of a sample: texts are taken by a hash of their content, at a rate that
-    gives about `sample_texts` of each language. Counting is distributed; the driver gets distinct contexts only."""
+    """Trees from `text` and non-null `lang` of a sample: distinct texts are taken by a hash of their content, at a rate that
+    gives about `sample_texts` of each language, and all of a language that has fewer; copies count once. Counting is
+    distributed; the driver gets distinct contexts only."""
     if order > 5:
         raise ValueError("order is 5 at most")
     full = docs.where("text is not null and lang is not null and text <> ''").select("text", "lang")
-    sizes = {r.lang: r.n for r in full.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
+    sizes = {r.lang: max(r.n, 1) for r in full.groupBy("lang").agg(F.approx_count_distinct(F.xxhash64("text")).alias("n")).collect()}
     if not sizes:
         return None
     langs = sorted(sizes)
     rate = F.create_map(*[x for k in langs for x in (F.lit(k), F.lit(int(min(1.0, sample_texts / sizes[k]) * (1 << 32))))])
-    drawn = full.where(F.pmod(F.xxhash64("text"), F.lit(1 << 32)) < rate[F.col("lang")])
+    drawn = full.where(F.pmod(F.xxhash64("text"), F.lit(1 << 32)) < rate[F.col("lang")]).distinct()
     rows = drawn.mapInArrow(_count(order, langs), "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).toPandas()
-    if rows.empty:  # too few to be drawn: take them all
-        rows = full.mapInArrow(_count(order, langs), "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).toPandas()
     rows = rows.sort_values("code")
     code, grams = rows.code.to_numpy(), []
     for _ in range(order + 1):

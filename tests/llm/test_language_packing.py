@@ -200,3 +200,10 @@ def test_pieces_keep_their_columns(spark):
     assert sorted((r.doc_id or 0, r._item) for r in out) == [(0, "a"), (1, "b"), (1, "b"), (2, "c")]
     with pytest.raises(ValueError, match="lengths"):
         packing.pack(pieces, capacity=9)
+
+
+def test_a_language_of_few_texts_and_many_rows_is_learned(spark):
+    rows = [("the cat and the dog with a house", "en"), ("there is water in the house", "en")] * 3000 + [("der hund und die katze im haus", "de")] * 2 + [(f"das ist satz {i} mit worten", "de") for i in range(30)]
+    trees = language_id.fit(_docs(spark, rows), sample_texts=40)
+    out = [r._language.lang_pred for r in language_id.predict(_docs(spark, [("the house and water", None), ("die katze und worte", None)]), trees).orderBy("doc_id").collect()]
+    assert out == ["en", "de"]
