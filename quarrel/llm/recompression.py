@@ -6,11 +6,11 @@ tasks name alike without asking each other, and equal passages are parsed alike
 symbols of 4 words at most after the rounds (limits 2, 2, 3 and 4), equal windows of 35 words share, in the same places,
 all symbols that touch their words 8 to 26, five at least.
 
-Texts that are equal as a whole are folded first, by the first 128 bits of their SHA-256: one of them is looked at, and the
-verdict on it holds for all. First exchange: of each three consecutive triples of symbols the smallest is kept (a choice
-that equal passages share); tasks that own a range of names tell which occur twice. Windows without a shared triple in every
-five of these symbols cannot repeat. Second exchange: what is left is verified window by window, by a name of 128 bits that
-is made of all 35 words. Each task sends a name once however often it holds it, so a passage that a third of all documents
+First exchange: of each three consecutive triples of symbols the smallest is kept (a choice that equal passages share); tasks
+that own a range of names tell which occur in two places. A place is a hash of the whole text and a word of it, so copies of
+a text are one place. Windows without a shared triple in every five of these symbols cannot repeat. Then texts that are equal
+as a whole, by the first 128 bits of their SHA-256, are folded: one of them is looked at, and the verdict on it holds for
+all. Second exchange: what is left is verified window by window, by a name of 128 bits that is made of all 35 words. Each task sends a name once however often it holds it, so a passage that a third of all documents
 share is as many rows as there are blocks of text.
 
 Defined results: null and empty texts have no words; documents of fewer words than a window lose nothing; overlapping
@@ -126,6 +126,11 @@ def hashed(words: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
     return np.fromiter(map(xxh64_intdigest, chain.from_iterable(words)), U, int(sizes.sum())), np.repeat(np.arange(len(words)), sizes)
 
 
+def _follows(name: np.ndarray) -> np.ndarray:
+    """Whether a name equals the one before it."""
+    return np.r_[False, (name[1:] == name[:-1]).all(1)][: len(name)]
+
+
 class Outbox:
     """Occurrences (name, text, place) on their way to the tasks that own the names. Names are rows of an array."""
 
@@ -145,9 +150,12 @@ class Outbox:
             return
         bucket, name, doc, place = (np.concatenate(x) for x in zip(*self.held, strict=True))
         self.held, self.n = [], 0
-        order = np.lexsort((*name.T[::-1], bucket))
+        order = np.lexsort((place, doc, *name.T[::-1], bucket))
         bucket, name, doc, place = bucket[order], name[order], doc[order], place[order]
-        again = np.r_[False, (name[1:] == name[:-1]).all(1) & (bucket[1:] == bucket[:-1])]
+        again = _follows(name) & np.r_[False, bucket[1:] == bucket[:-1]]
+        new = ~(again & np.r_[False, (doc[1:] == doc[:-1]) & (place[1:] == place[:-1])])
+        bucket, name, doc, place = bucket[new], name[new], doc[new], place[new]
+        again = _follows(name) & np.r_[False, bucket[1:] == bucket[:-1]]
         twice = again | np.r_[again[1:], False]
         rows = []
         for own, known in ((~again, False), (twice, True)):
@@ -170,7 +178,8 @@ def _triples(buckets: int, window: int):
     def run(batches):
         out = Outbox(buckets)
         for ids, words, _ in blocks(batches, []):
-            keep = [i for i, w in enumerate(words) if len(w) >= window]
+            last = {x: i for i, x in enumerate(ids)}  # of copies, one is enough
+            keep = [i for i, w in enumerate(words) if len(w) >= window and last[ids[i]] == i]
             h, row = hashed([words[i] for i in keep])
             parsed = Parsed(h, row)
             own = np.array([ids[i] for i in keep], np.int64)
@@ -191,11 +200,15 @@ def _owned(kind: type, width: int, parts: int):
         known = t.column("known").to_numpy(zero_copy_only=False)
         read = lambda c, as_, own: np.frombuffer(b"".join(x.as_py() for x, k in zip(t.column(c), known, strict=True) if k == own), as_)
         name = read("name", kind, False).reshape(-1, width)
-        order = np.lexsort(name.T[::-1])
-        again = np.r_[False, (name[order][1:] == name[order][:-1]).all(1)] if len(name) else np.zeros(0, bool)
-        twice = order[again | np.r_[again[1:], False]] if len(name) else order
-        doc = np.concatenate([read("doc", np.int64, False)[twice], read("doc", np.int64, True)])
-        place = np.concatenate([read("place", np.uint32, False)[twice], read("place", np.uint32, True)])
+        doc, place = read("doc", np.int64, False), read("place", np.uint32, False)
+        order = np.lexsort((place, doc, *name.T[::-1]))
+        name, doc, place = name[order], doc[order], place[order]
+        new = ~(_follows(name) & np.r_[False, (doc[1:] == doc[:-1]) & (place[1:] == place[:-1])][: len(name)])
+        name, doc, place = name[new], doc[new], place[new]
+        again = _follows(name)
+        twice = again | np.r_[again[1:], False][: len(name)]
+        doc = np.concatenate([doc[twice], read("doc", np.int64, True)])
+        place = np.concatenate([place[twice], read("place", np.uint32, True)])
         part = (mix(doc.view(U)) % U(parts)).astype(np.int64)
         order = np.lexsort((doc, part))
         doc, place, part = doc[order], place[order], part[order]
@@ -237,7 +250,8 @@ def candidates(parsed: Parsed, words: int, shared: np.ndarray, window: int) -> n
     if words < window or not spans:
         return np.zeros(0, np.int64)
     good = np.zeros(n, bool)
-    good[np.searchsorted(parsed.start, shared)] = True
+    at = np.minimum(np.searchsorted(parsed.start, shared), n - 1)
+    good[at[parsed.start[at] == shared]] = True  # places of another text of the same hash are none of this one
     bad = np.r_[0, np.cumsum(~good[parsed.least])]
     p = np.arange(words - window + 1)
     symbol = np.repeat(np.arange(n), parsed.size)
@@ -314,9 +328,10 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, texts: bool = True, re
     docs = docs.drop(*results)
     same = F.unhex(F.substring(F.sha2(F.coalesce("text", F.lit("")), 256), 1, 32))
     thin = docs.select(F.col("doc_id").alias("doc"), "text", same.alias("same"))
-    keyed = cut(thin.select("doc", "same", F.octet_length("text").alias("bytes")))
+    place = F.xxhash64(F.coalesce("text", F.lit("")))
+    keyed = cut(thin.select("doc", "same", place.alias("place"), F.octet_length("text").alias("bytes")))
     # a text is read where its smallest doc_id is; one row for each text, with an id that is stable from here on
-    texts_of = keyed.groupBy("same").agg(F.min("doc").alias("doc"), F.count(F.lit(1)).alias("copies")).withColumn("id", F.monotonically_increasing_id())
+    texts_of = keyed.groupBy("same").agg(F.min("doc").alias("doc"), F.min("place").alias("place"), F.count(F.lit(1)).alias("copies")).withColumn("id", F.monotonically_increasing_id())
     groups = cut(texts_of)
     sums = keyed.agg(F.sum("bytes").alias("bytes"), F.count(F.lit(1)).alias("rows")).first()
     buckets = max(partitions(spark), ceil((sums.bytes or 0) / BUCKET_BYTES))
@@ -329,8 +344,9 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, texts: bool = True, re
         own = chosen.select("id", F.col("same").alias("_same"), F.col("doc").alias("_doc"), *more)
         return thin.join(own.hint("shuffle_hash"), (F.col("same") == F.col("_same")) & F.col("doc").eqNullSafe(F.col("_doc"))).select("id", "text", *more)
 
-    shared = asked(read(groups).mapInArrow(_triples(buckets, window), SENT), np.uint32, 1)
-    found = asked(read(groups.join(shared, "id"), "flags").mapInArrow(_windows(buckets, window), SENT), U, 2)
+    places = docs.select(place.alias("id"), "text")
+    shared = asked(places.mapInArrow(_triples(buckets, window), SENT), np.uint32, 1).withColumnRenamed("id", "place")
+    found = asked(read(groups.join(shared, "place"), "flags").mapInArrow(_windows(buckets, window), SENT), U, 2)
 
     copies, flags, key, also = (fresh(docs.columns, c) for c in ("_copies", "_flags", "_key", "_also"))
     most = max(sums.rows // min(HOT * buckets, MOST_HOT), 64)
