@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -33,13 +33,31 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+#: Folders that tables of a loop go to, the innermost last.
+_SCRATCH: list[str] = []
+
+
 def stored(df: DataFrame) -> DataFrame:
     """The same as a table in the shared folder: for loops, as each checkpoint still drags the statistics of the one before."""
-    at = f"{shared_dir(df.sparkSession)}/round-{uuid.uuid4().hex}"
+    at = f"{_SCRATCH[-1] if _SCRATCH else shared_dir(df.sparkSession)}/round-{uuid.uuid4().hex}"
     df.write.parquet(at)
     return df.sparkSession.read.schema(df.schema).parquet(at)
 
 
+def kept_only(spark: SparkSession, make: Callable[[], DataFrame]) -> DataFrame:
+    """What `make` returns, stored; the tables that it stored on the way are deleted."""
+    at = f"{shared_dir(spark)}/scratch-{uuid.uuid4().hex}"
+    _SCRATCH.append(at)
+    try:
+        out = make()
+    finally:
+        _SCRATCH.pop()
+    out = stored(out)
+    path = spark._jvm.org.apache.hadoop.fs.Path(at)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    return out
+
+
 def fresh(columns: list[str], name: str) -> str:
     """`name`, or what follows it that isn't a column yet (names are compared as Spark does, in any case)."""
     taken = {c.lower() for c in columns}

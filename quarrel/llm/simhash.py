@@ -22,7 +22,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import components, cut, local_components, long_of, stored, table
+from .common import components, cut, kept_only, local_components, long_of, stored, table
 
 #: Members of a shard's tree that one task looks up.
 SLICE = 4096
@@ -285,6 +285,11 @@ def _pairs(radius: int, least: float):
 
 
 def similar_groups(docs: DataFrame, least: float = 0.8, words: int = 5, seed: int = 42) -> DataFrame:
+    """`_similar_groups`, stored, without the tables that were needed on the way."""
+    return kept_only(docs.sparkSession, lambda: _similar_groups(docs, least, words, seed))
+
+
+def _similar_groups(docs: DataFrame, least: float, words: int, seed: int) -> DataFrame:
     """(key, component): groups that pairs of a shingle Jaccard of `least` or more link, for `docs` (key long, text) with
     unique keys that repeat from run to run. The component is the smallest key.
 
