@@ -67,7 +67,7 @@ def _joined(rule: Rule, frames: dict[str, DataFrame], out: DataFrame | None, bou
     todo = [p for p in rule.conflict_condition if p not in done and (len(variables(p)) > 1 or isinstance(p, ModelPred))]
     for v in join_order(rule, bound, first):
         if small and out is not None:
-            out = small(out)
+            out = small(out, len(bound) == 1)
         own = side(rule, v, frames[v])
         bound = bound | {v}
         ready = [p for p in todo if variables(p) <= bound]

@@ -24,9 +24,9 @@ from .compile import _joined, detection_query
 FEW = 200_000
 
 
-def small(df: DataFrame) -> DataFrame:
-    """Stored and counted, and broadcast if it is few rows."""
-    kept = stored(df)
+def small(df: DataFrame, seed: bool) -> DataFrame:
+    """Counted, and broadcast if it is few rows; an intermediate result is stored first, so that it is made once."""
+    kept = df if seed else stored(df)
     return F.broadcast(kept) if kept.count() <= FEW else kept
 
 
