@@ -33,8 +33,10 @@ BANDS, ROWS = 16, 4
 SALTS = np.random.default_rng(5).integers(0, 1 << 64, BANDS * ROWS, np.uint64)
 #: Bits in which majorities over two sets of Jaccard 0.8 differ at most: 9.7 on average, 12 for sets of 4 and 5 shingles.
 FAR = 24
-#: Members of a shard of unlike texts that one task looks up.
-ASKED = 1024
+#: Members of a shard of unlike texts, and their shingles, in a slice: a task holds two slices. So many are looked up at a time.
+ASKED, HELD_SHINGLES, AT_ONCE = 1024, 1 << 21, 128
+#: Least hashes, of BANDS * ROWS, in which sets of Jaccard 0.8 agree at least: 51 on average, fewer than 36 once in 100 000 pairs.
+AGREE = 36
 
 
 def _bits(hashes: np.ndarray) -> int:
@@ -146,8 +148,8 @@ def look_up(fp: np.ndarray, queries: np.ndarray, root: np.ndarray, key: np.ndarr
     return np.concatenate(found_a), np.concatenate(found_b)
 
 
-def _by_shard(flush: Callable, columns: tuple[str, ...]):
-    """Rows that come sorted by shard and salt, to `flush` by whole slices."""
+def _by_shard(flush: Callable, columns: tuple[str, ...], most: Callable = lambda held: sum(len(h["fp"]) for h in held) >= 20_000):
+    """Rows that come sorted by shard and salt, to `flush` (an iterator of batches) by whole slices."""
 
     def run(batches):
         held: list[dict[str, np.ndarray]] = []
@@ -155,15 +157,15 @@ def _by_shard(flush: Callable, columns: tuple[str, ...]):
             if not len(batch):
                 continue
             held.append({c: batch.column(c).to_numpy(zero_copy_only=False) for c in columns})
-            if sum(len(h["fp"]) for h in held) >= 20_000:
+            if most(held):
                 part = {c: np.concatenate([h[c] for h in held]) for c in held[0]}
                 last = (part["shard"] == part["shard"][-1]) & (part["salt"] == part["salt"][-1])
                 done = int(np.flatnonzero(~last)[-1]) + 1 if (~last).any() else 0
                 if done:
-                    yield flush({c: v[:done] for c, v in part.items()})
+                    yield from flush({c: v[:done] for c, v in part.items()})
                 held = [{c: v[done:] for c, v in part.items()}]
         if held:
-            yield flush({c: np.concatenate([h[c] for h in held]) for c in held[0]})
+            yield from flush({c: np.concatenate([h[c] for h in held]) for c in held[0]})
 
     return run
 
@@ -178,7 +180,7 @@ def _search(radius: int):
         label = local_components(a, b, len(fp))
         own = np.flatnonzero(label != np.arange(len(fp)))
         rep = part["rep"]
-        return pa.RecordBatch.from_arrays([pa.array(rep[own]), pa.array(rep[label[own]])], ["a", "b"])
+        yield pa.RecordBatch.from_arrays([pa.array(rep[own]), pa.array(rep[label[own]])], ["a", "b"])
 
     return _by_shard(flush, ("shard", "salt", "fp", "rep", "asks"))
 
@@ -203,13 +205,14 @@ def near_duplicates(docs: DataFrame, radius: int = 4, words: int = 4, seed: int
     return ids.join(named, F.col("fp") == F.col("_fp"), "left").select("doc_id", "fp", "component_id")
 
 
-def sketch_of(text: str | None, words: int, seed: int) -> tuple[int, int, int, list[int]]:
-    """Hash of the set of shingles, its size, majority bits of the set, and the hash of each band of least hashes."""
+def sketch_of(text: str | None, words: int, seed: int) -> tuple[int, int, int, list[int], bytes]:
+    """Hash of the set of shingles, its size, majority bits of the set, the hash of each band of least hashes, and the
+    last byte of each least hash."""
     from xxhash import xxh64_intdigest as h
 
     h_set = np.unique(np.fromiter((h(g, seed) for g in shingles(text, words)), np.uint64))
     if not len(h_set):
-        return 0, 0, 0, [0] * BANDS
+        return 0, 0, 0, [0] * BANDS, bytes(BANDS * ROWS)
     least = np.full(BANDS * ROWS, np.iinfo(np.uint64).max, np.uint64)
     for at in range(0, len(h_set), 1024):
         x = (h_set[at : at + 1024, None] ^ SALTS[None]) * np.uint64(0x9E3779B97F4A7C15)
@@ -217,7 +220,7 @@ def sketch_of(text: str | None, words: int, seed: int) -> tuple[int, int, int, l
         x *= np.uint64(0xD6E8FEB86659FD93)
         np.minimum(least, x.min(0), out=least)
     bands = [h(b.tobytes(), k) for k, b in enumerate(least.reshape(BANDS, ROWS))]
-    return h(h_set.tobytes(), seed), len(h_set), _bits(h_set), bands
+    return h(h_set.tobytes(), seed), len(h_set), _bits(h_set), bands, least.astype(np.uint8).tobytes()
 
 
 def shingles(text: str | None, words: int) -> set[bytes]:
@@ -229,17 +232,18 @@ def shingles(text: str | None, words: int) -> set[bytes]:
 
 
 def sketch(text: Column, words: int, seed: int) -> Column:
-    """Struct (own long, size long, fp long, bands array<long>) of `sketch_of`."""
+    """Struct (own long, size long, fp long, bands array<long>, least binary) of `sketch_of`."""
 
-    @F.arrow_udf("struct<own:long,size:long,fp:long,bands:array<long>>")
+    @F.arrow_udf("struct<own:long,size:long,fp:long,bands:array<long>,least:binary>")
     def run(column):
         import pyarrow as pa
 
-        own, size, fp, bands = zip(*[sketch_of(x.as_py(), words, seed) for x in column], strict=True) if len(column) else ([],) * 4
+        own, size, fp, bands, least = zip(*[sketch_of(x.as_py(), words, seed) for x in column], strict=True) if len(column) else ([],) * 5
         signed = lambda v: pa.array(long_of(np.array(v, np.uint64)), pa.int64())
         flat = signed([x for b in bands for x in b])
         lists = pa.ListArray.from_arrays(pa.array(np.arange(len(bands) + 1) * BANDS, pa.int32()), flat)
-        return pa.StructArray.from_arrays([signed(own), pa.array(size, pa.int64()), signed(fp), lists], ["own", "size", "fp", "bands"])
+        made = [signed(own), pa.array(size, pa.int64()), signed(fp), lists, pa.array(least, pa.binary())]
+        return pa.StructArray.from_arrays(made, ["own", "size", "fp", "bands", "least"])
 
     return run(text)
 
@@ -265,23 +269,86 @@ def alike(a: Column, b: Column, words: int, least: float) -> Column:
     return run(a, b)
 
 
-def _pairs(radius: int, least: float):
-    """Pairs of different groups in one shard whose fingerprints a BK-tree finds within the radius and whose sizes allow `least`."""
+def shingle_set(text: Column, words: int, seed: int) -> Column:
+    """64-bit hashes of a text's distinct shingles."""
+
+    @F.arrow_udf("binary")
+    def run(column):
+        import pyarrow as pa
+        from xxhash import xxh64_intdigest as h
+
+        return pa.array([np.unique(np.fromiter((h(g, seed) for g in shingles(x.as_py(), words)), np.uint64)).tobytes() for x in column], pa.binary())
+
+    return run(text)
+
+
+def _joins(radius: int, least: float):
+    """Links that join different groups of two slices of a shard, one for each two groups at most.
+
+    A BK-tree gives the texts within the radius; those whose sizes and least hashes allow `least` are compared by their
+    shingle sets. Groups grow while the slices are looked up, and what is one group already isn't compared."""
     import pyarrow as pa
 
-    def flush(part: dict[str, np.ndarray]):
-        fp, tree = part["fp"].view(np.uint64), part["shard"]
-        group = np.cumsum(np.r_[True, (tree[1:] != tree[:-1]) | (part["salt"][1:] != part["salt"][:-1])]) - 1
-        size, label, rep = part["size"], part["label"], part["rep"]
+    num, den = Fraction(str(least)).as_integer_ratio()
+
+    def tile(part: dict[str, np.ndarray]):
+        fp, own, size, rep = part["fp"].view(np.uint64), part["own"], part["size"], part["rep"]
+        label = np.unique(part["label"], return_inverse=True)[1]
+        marks = np.frombuffer(b"".join(part["least"].tolist()), np.uint8).reshape(-1, BANDS * ROWS)
+        stops = np.cumsum([len(x) // 8 for x in part["set"]])
+        starts = np.r_[0, stops[:-1]]
+        # every text here has a shingle, so that no sum below is over an empty range
+        known, place = np.unique(np.frombuffer(b"".join(part["set"].tolist()), np.uint64), return_inverse=True)
+        inside = np.zeros(len(known), bool)
+        one, low = part["lo"][0] == part["hi"][0], part["lo"][0]
 
         def wanted(q, node):
-            return (label[q] != label[node]) & (np.minimum(size[q], size[node]) >= least * np.maximum(size[q], size[node]) - 1e-6)
+            ok = label[q] != label[node]
+            if not one:
+                ok &= own[q] != own[node]
+            ok &= np.minimum(size[q], size[node]) >= least * np.maximum(size[q], size[node]) - 1e-6
+            at = np.flatnonzero(ok)
+            for i in range(0, len(at), FRONTIER // 16):
+                x = at[i : i + FRONTIER // 16]
+                ok[x] = (marks[q[x]] == marks[node[x]]).sum(1) >= AGREE
+            return ok
+
+        asks, trees = np.flatnonzero(own == low), forest(fp, np.zeros(len(fp), np.int64))
+        for i in range(0, len(asks), AT_ONCE):
+            a, b = look_up(fp, asks[i : i + AT_ONCE], *trees, radius, wanted)
+            if not len(a):
+                continue
+            order = np.argsort(a, kind="stable")
+            a, b = a[order], b[order]
+            first = np.flatnonzero(np.r_[True, a[1:] != a[:-1]])
+            for at, end in zip(first, np.r_[first[1:], len(a)], strict=True):
+                q, c = a[at], b[at:end]
+                c = np.unique(c[label[c] != label[q]])
+                if not len(c):
+                    continue
+                inside[place[starts[q] : stops[q]]] = True
+                lengths = stops[c] - starts[c]
+                first_of = np.r_[0, np.cumsum(lengths)[:-1]]
+                which = np.arange(int(lengths.sum())) + np.repeat(starts[c] - first_of, lengths)
+                both = np.add.reduceat(inside[place[which]].astype(np.int64), first_of)
+                inside[place[starts[q] : stops[q]]] = False
+                c = c[both * den >= num * (size[q] + size[c] - both)]
+                groups, of = np.unique(label[c], return_index=True)
+                if len(groups):
+                    yield np.full(len(of), rep[q]), rep[c[of]]
+                    label[np.isin(label, groups)] = label[q]
+
+    def flush(part: dict[str, np.ndarray]):
+        key = ("shard", "lo", "hi")
+        new = np.flatnonzero(np.r_[True, np.any([part[c][1:] != part[c][:-1] for c in key], axis=0)])
+        for at, end in zip(new, np.r_[new[1:], len(part["fp"])], strict=True):
+            for a, b in tile({c: v[at:end] for c, v in part.items()}):
+                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
 
-        a, b = look_up(fp, np.flatnonzero(part["asks"]), *forest(fp, group), radius, wanted)
-        pair = np.unique(np.stack([np.minimum(rep[a], rep[b]), np.maximum(rep[a], rep[b])], 1), axis=0)
-        return pa.RecordBatch.from_arrays([pa.array(pair[:, 0]), pa.array(pair[:, 1])], ["a", "b"])
+    def most(held):
+        return sum(int(h["size"].sum()) for h in held) >= 2 * HELD_SHINGLES or sum(len(h["fp"]) for h in held) >= 20_000
 
-    return _by_shard(flush, ("shard", "salt", "fp", "rep", "asks", "size", "label"))
+    return _by_shard(flush, ("shard", "salt", "lo", "hi", "fp", "rep", "own", "size", "label", "least", "set"), most)
 
 
 def similar_groups(docs: DataFrame, least: float = 0.8, words: int = 5, seed: int = 42) -> DataFrame:
@@ -294,13 +361,14 @@ def _similar_groups(docs: DataFrame, least: float, words: int, seed: int) -> Dat
     unique keys that repeat from run to run. The component is the smallest key.
 
     Texts of one shingle set are folded first. Those that share a band of least hashes meet in a shard. Each is compared
-    with the smallest key of a shard; only what this leaves apart is looked up in BK-trees. A pair counts only
-    when its shingles themselves say so, thus nothing is linked wrongly; what is missed lies in bands and radius alone
-    (0.02 % of pairs at 0.8 share none of 16 bands of 4).
+    with the smallest key of a shard; only what this leaves apart is looked up in BK-trees. A large shard is dealt out by
+    pairs of its slices, and tasks compare the shingle sets that come along, so that they hand on the links that join
+    groups and never all pairs. A pair counts only when its shingles themselves say so, thus nothing is linked wrongly;
+    what is missed lies in bands, radius and least hashes alone (0.02 % of pairs at 0.8 share none of 16 bands of 4).
     """
     made = docs.select("key", sketch(F.col("text"), words, seed).alias("s"))
     rows = stored(made.select("key", "s.*"))
-    nodes = stored(rows.groupBy("own", "size").agg(F.min_by(F.struct("key", "fp", "bands"), "key").alias("n")).select("own", "size", "n.*").withColumnRenamed("key", "rep"))
+    nodes = stored(rows.groupBy("own", "size").agg(F.min_by(F.struct("key", "fp", "bands", "least"), "key").alias("n")).select("own", "size", "n.*").withColumnRenamed("key", "rep"))
     members = nodes.where("size > 0").select("rep", "fp", "size", F.posexplode("bands").alias("k", "band")).select("rep", "fp", "size", F.xxhash64("k", "band").alias("shard"))
     shared = members.groupBy("shard").agg(F.min(F.struct("rep", "fp", "size")).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("shard", "first")
     live = stored(members.join(shared, "shard"))
@@ -316,11 +384,15 @@ def _similar_groups(docs: DataFrame, least: float, words: int, seed: int) -> Dat
     sure = checked(star)
     label = components(sure)
     named = live.select("shard", "rep", "fp", "size").join(label, live.rep == label.v, "left").select("shard", "rep", "fp", "size", F.coalesce("component", "rep").alias("label"))
-    apart = named.groupBy("shard").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi").select("shard", F.ceil(F.col("n") / ASKED).cast("int").alias("slices"))
+    slices = F.ceil(F.greatest(F.count(F.lit(1)) / ASKED, F.sum("size") / HELD_SHINGLES)).cast("int")
+    apart = named.groupBy("shard").agg(F.min("label").alias("low"), F.max("label").alias("high"), slices.alias("slices")).where("low < high").select("shard", "slices")
     ask = named.join(apart, "shard").withColumn("own", F.pmod(F.xxhash64("rep"), F.col("slices").cast("long")).cast("int"))
-    dealt = ask.withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("slices") - 1))).withColumn("asks", F.col("salt") == F.col("own"))
-    dealt = dealt.select("shard", "salt", "fp", "rep", "asks", "size", "label").repartition("shard", "salt").sortWithinPartitions("shard", "salt", "fp")
-    more = stored(dealt.mapInArrow(_pairs(FAR, least), "a long, b long").distinct())
+    asked = ask.select("rep").distinct().join(texts, F.col("rep") == F.col("key")).select("rep", shingle_set(F.col("text"), words, seed).alias("set"))
+    ask = ask.join(asked.join(nodes.select("rep", "least"), "rep").hint("shuffle_hash"), "rep")
+    dealt = ask.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("slices") - 1))).withColumn("lo", F.least("own", "other")).withColumn("hi", F.greatest("own", "other"))
+    dealt = dealt.withColumn("salt", F.col("lo").cast("long") * (1 << 31) + F.col("hi")).select("shard", "salt", "lo", "hi", "fp", "rep", "own", "size", "label", "least", "set")
+    dealt = dealt.repartition("shard", "salt").sortWithinPartitions("shard", "salt", "fp")
+    more = stored(dealt.mapInArrow(_joins(FAR, least), "a long, b long").distinct())
     found = components(sure.union(checked(more)))
     whole = nodes.join(found, nodes.rep == found.v, "left").select("own", "size", F.coalesce("component", "rep").alias("component"))
     return rows.select("key", "own", "size").join(whole, ["own", "size"]).select("key", "component")
