@@ -9,6 +9,7 @@ from __future__ import annotations
 import uuid
 from collections.abc import Callable
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -18,6 +19,8 @@ from quarrel.llm.common import fresh, shared_dir, stored, table
 #: Words that the pipeline's near-duplicate shingles take, and the Jaccard similarity from which two texts are near copies;
 #: what such pairs link is one group.
 SHINGLE, ALIKE = 5, 0.8
+#: Files of one table that are numbered by a broadcast list (some 20 MB).
+MOST_FILES = 100_000
 
 
 def by_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -30,14 +33,35 @@ def by_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return language_id.predict(docs, trees, into=into).where(F.col(f"{into}.lang_pred") != language_id.UND).select(*docs.columns)
 
 
+def numbered(docs: DataFrame, name: str) -> DataFrame:
+    """`docs` with a unique number of each row that stays the same however often and in whatever parts it is read.
+
+    Rows of Parquet files are numbered by file and place, so nothing is copied; the list of files with rows is
+    broadcast, up to MOST_FILES. Any other table is stored first."""
+    path, index = (fresh([*docs.columns, name], c) for c in ("_path", "_place"))
+    files = []
+    try:
+        place = docs.select("*", F.col("_metadata.file_path").alias(path), F.col("_metadata.row_index").alias(index))
+        files = sorted(r[0] for r in place.select(path).distinct().limit(MOST_FILES + 1).collect())
+    except AnalysisException:
+        pass  # not read from Parquet files
+    if not 0 < len(files) <= MOST_FILES:
+        return stored(docs.withColumn(name, F.monotonically_increasing_id()))
+    named, number = fresh(place.columns, "_file"), fresh(place.columns, "_number")
+    listed = docs.sparkSession.createDataFrame(list(zip(files, range(len(files)), strict=True)), f"`{named}` string, `{number}` long")
+    known = place.join(F.broadcast(listed), F.col(path) == F.col(named), "left")
+    key = F.shiftleft(F.coalesce(F.col(number), F.raise_error(F.lit("a file that wasn't listed")).cast("long")), 40) + F.col(index)
+    return known.select(*docs.columns, key.alias(name))
+
+
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One row of each group of near copies: the one with the smallest id, rows without an id after all others; among rows
     of one id (repeated ones or other texts) the first stored.
 
     Texts without words are near nothing but each other. Every group keeps one row, whatever its ids; further columns of any
-    name stay; no documents give none."""
+    name stay; no documents give none. "First stored" is by file name and place in it, where `docs` is read from files."""
     row = fresh(docs.columns, "_row")
-    rows = stored(docs.withColumn(row, F.monotonically_increasing_id()))
+    rows = numbered(docs, row)
     groups = simhash.similar_groups(rows.select(F.col(row).alias("key"), "text"), ALIKE, SHINGLE)
     named = groups.join(rows.select(F.col(row).alias("row"), F.col("doc_id").alias("id")), F.col("key") == F.col("row"))
     first = named.groupBy("component").agg(F.min(F.struct(F.col("id").isNull().alias("none"), "id", "row"))["row"].alias("first"))
