@@ -94,3 +94,18 @@ def test_all_stages_against_brute_force(spark, tmp_path):
     for r in got:
         by.setdefault(r.sequence_id, []).append((r.offset, r.length))
     assert all(sum(n for _, n in p) <= 1024 and [o for o, _ in sorted(p)] == [sum(n for _, n in sorted(p)[:k]) for k in range(len(p))] for p in by.values())
+
+
+def test_rows_of_files_have_numbers_that_do_not_move(spark, tmp_path):
+    at = str(tmp_path / "docs")
+    spark.range(2000).selectExpr("id % 7 AS doc_id", "cast(id AS string) AS text", "id AS _path").repartition(5).write.parquet(at)
+    one = {r._path: r._row for r in corpus_pipeline.numbered(spark.read.parquet(at), "_row").collect()}
+    assert len(one) == len(set(one.values())) == 2000
+    old = spark.conf.get("spark.sql.files.maxPartitionBytes")
+    spark.conf.set("spark.sql.files.maxPartitionBytes", "2000")
+    try:
+        again = corpus_pipeline.numbered(spark.read.parquet(at), "_row")
+        assert again.rdd.getNumPartitions() > 5 and {r._path: r._row for r in again.collect()} == one
+    finally:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", old)
+    assert corpus_pipeline.numbered(spark.range(30).selectExpr("id AS doc_id", "'x' AS text"), "_row").select("_row").distinct().count() == 30
