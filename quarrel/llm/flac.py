@@ -375,15 +375,48 @@ def _frames(data: np.ndarray, begin: np.ndarray, end: np.ndarray, first: np.ndar
     total = int(count.sum())
     if len(np.unique(place)) != total:
         raise FlacError("frames are missing")
-    if len(place) != total:  # what looks like a frame inside another one: the later of two has to start where one ends
-        keep = np.ones(len(place), bool)
-        for p in np.flatnonzero(np.bincount(place, minlength=total) > 1):
-            keep[np.flatnonzero(place == p)[1:]] = False
+    if len(place) != total:
+        keep = _true_ones(data, begin, end, count, sync, place)
         sync, n, place = sync[keep], n[keep], place[keep]
     order = np.argsort(place)
     return sync[order], (sync + 5 + n)[order]
 
 
+def _true_ones(data: np.ndarray, begin: np.ndarray, end: np.ndarray, count: np.ndarray, sync: np.ndarray, place: np.ndarray) -> np.ndarray:
+    """Which of several starts of a frame are true, where bytes inside a frame look like the header of another one: those
+    on a chain from the beginning of the stream to its end on which the CRC of every frame is right."""
+    times = np.bincount(place, minlength=int(count.sum()))
+    order = np.argsort(place, kind="stable")
+    at = np.r_[0, np.cumsum(times)]
+    left = {int(p): order[at[p] : at[p + 1]].tolist() for p in np.flatnonzero(times > 1)}
+    last = np.cumsum(count) - 1
+
+    def whole(from_: int, until: int) -> bool:
+        if until - from_ < 8:
+            return False
+        crc = checksums(data, np.array([from_]), np.array([until - from_ - 2]), 16)[0]
+        return bool(crc == (int(data[until - 2]) << 8 | int(data[until - 1])))
+
+    def starts(p: int) -> list[int]:
+        return [int(sync[i]) for i in left.get(p, order[at[p] : at[p + 1]].tolist())]
+
+    for p in sorted(left, reverse=True):
+        stream = int(np.searchsorted(last, p))
+        after = [int(end[stream])] if p == last[stream] else starts(p + 1)
+        left[p] = [i for i in left[p] if any(whole(int(sync[i]), x) for x in after)]
+    for p in sorted(left):
+        stream = int(np.searchsorted(last, p))
+        if p == last[stream] - count[stream] + 1:
+            left[p] = [i for i in left[p] if sync[i] == begin[stream]]
+        else:
+            left[p] = [i for i in left[p] if any(whole(x, int(sync[i])) for x in starts(p - 1))]
+        if not left[p]:
+            raise FlacError("a frame is damaged")
+    keep = times[place] == 1
+    keep[[own[0] for own in left.values()]] = True
+    return keep
+
+
 def decode_many(streams: list[bytes]) -> list[bytes]:
     """Payloads of streams; raises FlacError if one is damaged."""
     if not streams:

@@ -33,6 +33,27 @@ def test_flac_round_trip_and_seek():
         flac.read_samples(stream, len(long), 1)
 
 
+def test_flac_frames_that_hold_what_looks_like_a_header():
+    rng = np.random.default_rng(8)
+    payloads = []
+    for number, inside in ((2, 0), (1, 0), (2, 1), (0, 2), (0, 0)):
+        noise = rng.integers(0, 256, 3 * flac.FRAME, np.uint8)
+        head = np.array([*flac.SYNC, flac.SHAPE, flac.LAYOUT, number], np.uint8)
+        head = np.r_[head, flac.checksums(head, np.zeros(1, np.int64), np.array([5]), 8).astype(np.uint8)]
+        at = inside * flac.FRAME + 50
+        noise[at : at + 6] = head ^ 0x80
+        payloads += [noise.tobytes(), flac.payload_of(b"plain words")]
+    streams = flac.encode_many(payloads)
+    assert sum(s.count(bytes([*flac.SYNC, flac.SHAPE, flac.LAYOUT])) for s in streams) == sum(len(p) for p in payloads) // flac.FRAME + 5
+    assert flac.decode_many(streams) == payloads
+    assert flac.read_samples(streams[0], 30, 500) == payloads[0][30:530]
+    for at in range(flac.header(streams[0])[3], len(streams[0])):
+        broken = bytearray(streams[0])
+        broken[at] ^= 0x11
+        with pytest.raises((flac.FlacError, ValueError, IndexError)):
+            flac.decode_many([bytes(broken)])
+
+
 def test_flac_damage_is_found():
     payload = flac.payload_of(b"words of many kinds, and more of them " * 30)
     stream = flac.encode_many([payload])[0]
