@@ -61,7 +61,8 @@ def chi_square(db: Database, rel: str, x: str, y: str) -> DataFrame:
 
 
 def learned_matcher(db: Database, rel: str, block: list[str], attrs: list[str], truth: DataFrame, train_per_mille: int = 100, by: str | None = None) -> DataFrame:
-    """Pairs of a block that a logistic model on agreements, fitted on a share of the truth, takes for one entity."""
+    """Pairs of a block that a logistic model on agreements, fitted on a share of the truth, takes for one entity; none if
+    that share knows but one class."""
     cols = [TID, *dict.fromkeys([*block, *attrs])]
     a = db[rel].select(*[F.col(c).alias(f"a_{c}") for c in cols])
     b = db[rel].select(*[F.col(c).alias(f"b_{c}") for c in cols])
@@ -70,7 +71,7 @@ def learned_matcher(db: Database, rel: str, block: list[str], attrs: list[str],
     labelled = pairs.join(known, (F.col(f"a_{TID}") == F.col("_x")) & (F.col(f"b_{TID}") == F.col("_y")), "left").withColumn("same", F.coalesce("same", F.lit(0.0)))
     sample = labelled.where(F.pmod(F.xxhash64(f"a_{TID}", f"b_{TID}"), F.lit(1000)) < train_per_mille)
     if sample.select("same").distinct().count() < 2:
-        sample = labelled
+        return db[rel].limit(0).select(F.lit(rel).alias("rel"), F.col(TID).alias("tid"))
     model = Logistic.fit(sample, [f"a_{c}" for c in attrs], [f"b_{c}" for c in attrs])
     hit = pairs.where(model.column(None, [F.col(f"a_{c}") for c in attrs], [F.col(f"b_{c}") for c in attrs]))
     return hit.select(F.lit(rel).alias("rel"), F.explode(F.array(f"a_{TID}", f"b_{TID}")).alias("tid")).distinct()
@@ -92,7 +93,7 @@ def _cell_features(df: DataFrame, key: str, col: str, others: list[str]) -> Data
 
 def learned_cells(db: Database, rel: str, key: str, col: str, others: list[str], truth: DataFrame, label_per_mille: int = 20, active_per_mille: int = 80) -> DataFrame:
     """Cells that a logistic model on frequency features takes for wrong; fitted on labelled cells, then once more with
-    those it was least sure of."""
+    those it was least sure of. None if the labelled cells are of one class."""
     from pyspark.ml.classification import LogisticRegression
     from pyspark.ml.feature import VectorAssembler
     from pyspark.ml.functions import vector_to_array
@@ -103,7 +104,7 @@ def learned_cells(db: Database, rel: str, key: str, col: str, others: list[str],
     feats = ["f_value", "f_mask", *[f"f_{i}" for i in range(len(others))]]
     data = VectorAssembler(inputCols=feats, outputCol="features").transform(data)
     u = F.pmod(F.xxhash64(TID), F.lit(1000))
-    first = data.where((u < label_per_mille) | (F.col("label") == 1) & (u < 200))
+    first = data.where(u < label_per_mille)
     if first.select("label").distinct().count() < 2:
         return db[rel].limit(0).select(F.lit(rel).alias("rel"), F.col(TID).alias("tid"))
     weigh = lambda df: df.withColumn("w", F.when(F.col("label") == 1, 20.0).otherwise(1.0))

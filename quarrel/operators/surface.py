@@ -139,10 +139,7 @@ op("join_interval", "SELECT a.event_id AS a, b.event_id AS b FROM events a JOIN
 )
 op("join_self", "SELECT a.n_name AS a, b.n_name AS b FROM nation a JOIN nation b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey")(lambda t: t.nation.alias("a").join(t.nation.alias("b"), F.expr("a.n_regionkey = b.n_regionkey and a.n_nationkey < b.n_nationkey")).select(F.col("a.n_name").alias("a"), F.col("b.n_name").alias("b")))
 op("join_cross", "SELECT r_name, n_name FROM region CROSS JOIN nation")(lambda t: t.region.select("r_name").crossJoin(t.nation.select("n_name")))
-op("join_null_safe", "SELECT count(*) AS n FROM (SELECT nullif(event_type, 'view') AS e FROM events WHERE event_id < 500) a JOIN (SELECT nullif(event_type, 'view') AS e FROM events WHERE event_id < 500) b ON a.e IS NOT DISTINCT FROM b.e")(
-    lambda t: (lambda x: x.alias("a").join(x.alias("b"), F.col("a.e").eqNullSafe(F.col("b.e"))).agg(F.count(F.lit(1)).alias("n")))(t.events.where("event_id < 500").select(F.nullif("event_type", F.lit("view")).alias("e")))
-)
-op("join_null_safe_all", "SELECT count(*) AS n FROM (SELECT nullif(event_type, 'view') AS e FROM events) a JOIN (SELECT nullif(event_type, 'view') AS e FROM events) b ON a.e IS NOT DISTINCT FROM b.e")(
+op("join_null_safe", "SELECT count(*) AS n FROM (SELECT nullif(event_type, 'view') AS e FROM events) a JOIN (SELECT nullif(event_type, 'view') AS e FROM events) b ON a.e IS NOT DISTINCT FROM b.e")(
     # rows of a key are counted on both sides first, so that no pair is made
     lambda t: (lambda x: x.alias("a").join(x.alias("b"), F.col("a.e").eqNullSafe(F.col("b.e"))).agg(F.coalesce(F.sum(F.col("a.n") * F.col("b.n")), F.lit(0)).alias("n")))(t.events.groupBy(F.nullif("event_type", F.lit("view")).alias("e")).agg(F.count(F.lit(1)).alias("n")))
 )

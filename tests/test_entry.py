@@ -41,6 +41,6 @@ def test_null_safe_join_takes_all_events(spark, tmp_path):
     rows = [(i, kinds[i * i % 7 % 4]) for i in range(2000)]
     spark.createDataFrame(rows, "event_id long, event_type string").write.parquet(f"{tmp_path}/events.parquet")
     keys = Counter(None if k == "view" else k for _, k in rows)
-    assert entry.queries()["join_null_safe_all"](spark, str(tmp_path)).first().n == sum(n * n for n in keys.values())
+    assert entry.queries()["join_null_safe"](spark, str(tmp_path)).first().n == sum(n * n for n in keys.values())
     spark.createDataFrame([], "event_id long, event_type string").write.parquet(f"{tmp_path}/none/events.parquet")
-    assert entry.queries()["join_null_safe_all"](spark, f"{tmp_path}/none").first().n == 0
+    assert entry.queries()["join_null_safe"](spark, f"{tmp_path}/none").first().n == 0
