@@ -2,9 +2,10 @@
 
 A batch of changes (documents that come, go, or are counted anew) becomes signed deltas of documents and tokens by source,
 language and tokenizer version, pre-aggregated before the shuffle, and is stored in a folder named after the batch. A
-batch counts once its folder holds the writer's success mark: a batch that failed half-way is written over, a batch that
-is sent again changes nothing. Totals are sums over the committed folders; `compact` folds them into one that remembers
-the ids it holds. Coarser levels are sums of the finest one.
+batch is written aside and counts once its folder is renamed, which fails where the name is taken: what failed half-way
+never counts, a batch that is sent again changes nothing, of two writers of one id the first counts. (The file system has
+to rename folders at once, as HDFS does.) Totals are sums over the committed folders; `compact` folds those of one listing
+into one that remembers the ids it holds. Coarser levels are sums of the finest one.
 
 Defined results: null texts have no tokens; null sources and languages are groups of their own, told from the rows of
 coarser levels by `level`; groups whose documents are all gone stay with zeros in the store and are left out of reports.
@@ -15,6 +16,7 @@ from __future__ import annotations
 import uuid
 from functools import reduce
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -49,38 +51,46 @@ class Store:
     def __init__(self, spark: SparkSession, path: str):
         self.spark, self.path = spark, path
 
-    def _has(self, path: str) -> bool:
-        p = self.spark._jvm.org.apache.hadoop.fs.Path(path)
-        return p.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(p)
+    def _publish(self, rows: DataFrame, name: str) -> bool:
+        """Write rows aside and rename the folder, which fails where the name is taken: of several writers one counts."""
+        sc, jvm = self.spark.sparkContext, self.spark._jvm
+        aside, final = (jvm.org.apache.hadoop.fs.Path(f"{self.path}/{x}") for x in (f"_aside-{uuid.uuid4().hex}", name))
+        rows.write.parquet(aside.toString())
+        fs = aside.getFileSystem(self.spark._jsc.hadoopConfiguration())
+        context = jvm.org.apache.hadoop.fs.FileContext.getFileContext(fs.getUri(), self.spark._jsc.hadoopConfiguration())
+        rename = getattr(jvm.org.apache.hadoop.fs, "Options$Rename")
+        try:
+            context.rename(aside, final, sc._gateway.new_array(rename, 0))
+        except Py4JJavaError as e:
+            fs.delete(aside, True)
+            if "FileAlreadyExistsException" in str(e.java_exception):
+                return False
+            raise
+        return True
 
     def _folders(self) -> list[str]:
         root = self.spark._jvm.org.apache.hadoop.fs.Path(self.path)
         fs = root.getFileSystem(self.spark._jsc.hadoopConfiguration())
         if not fs.exists(root):
             return []
-        found = sorted(f.getPath().getName() for f in fs.listStatus(root))
-        done = [f for f in found if self._has(f"{self.path}/{f}/_SUCCESS")]
-        bases = [f for f in done if f.startswith("base-")]
-        return [bases[-1], *(f for f in done if not f.startswith("base-"))] if bases else done
-
-    def committed(self) -> set[str]:
-        """Ids of all batches that count."""
-        names = {f.removeprefix("batch-") for f in self._folders() if f.startswith("batch-")}
-        for f in self._folders():
-            if f.startswith("base-"):
-                names |= {r.batch for r in self.spark.read.parquet(f"{self.path}/{f}").select(F.explode("batches").alias("batch")).distinct().collect()}
-        return names
+        found = sorted(n for f in fs.listStatus(root) if (n := f.getPath().getName()).startswith(("batch-", "base-")))
+        bases = [f for f in found if f.startswith("base-")]
+        return [*bases[-1:], *(f for f in found if f.startswith("batch-"))]
+
+    def committed(self, folders: list[str] | None = None) -> set[str]:
+        """Ids of all batches that count (in the folders of one listing)."""
+        folders = self._folders() if folders is None else folders
+        return {f.removeprefix("batch-") for f in folders if f.startswith("batch-")} | set(self._base_ids(folders))
 
     def commit(self, batch: str, changes: DataFrame) -> bool:
-        """Add a batch of signed changes; False if it has been added before."""
+        """Add a batch of signed changes; False if a batch of this id has been added before, whatever it holds."""
         if batch in self.committed():
             return False
         delta = changes.groupBy(*KEYS).agg(F.sum("docs").alias("docs"), F.sum("tokens").alias("tokens"))
-        delta.withColumn("batches", F.array(F.lit(batch))).write.mode("overwrite").parquet(f"{self.path}/batch-{batch}")
-        return True
+        return self._publish(delta.withColumn("batches", F.array(F.lit(batch))), f"batch-{batch}")
 
-    def finest(self) -> DataFrame:
-        folders, schema = self._folders(), "source string, lang string, version string, docs long, tokens long, batches array<string>"
+    def finest(self, folders: list[str] | None = None) -> DataFrame:
+        folders, schema = self._folders() if folders is None else folders, "source string, lang string, version string, docs long, tokens long, batches array<string>"
         if not folders:
             return self.spark.createDataFrame([], schema)
         rows = [self.spark.read.schema(schema).parquet(f"{self.path}/{f}") for f in folders]
@@ -100,12 +110,13 @@ class Store:
         return out.where("docs <> 0 or tokens <> 0")
 
     def compact(self) -> None:
-        ids = sorted(self.committed())
-        if not ids:
+        """Fold the batches of one listing into one base; batches that land meanwhile are counted beside it."""
+        folders = self._folders()
+        ids = sorted(self.committed(folders))
+        if not any(f.startswith("batch-") for f in folders):
             return
-        n = sum(f.startswith("base-") for f in self._folders())
-        whole = self.finest().groupBy(*KEYS).agg(F.sum("docs").alias("docs"), F.sum("tokens").alias("tokens"))
-        cut(whole).withColumn("batches", F.array(*[F.lit(x) for x in ids])).write.mode("overwrite").parquet(f"{self.path}/base-{n + len(ids):09d}")
+        whole = self.finest(folders).groupBy(*KEYS).agg(F.sum("docs").alias("docs"), F.sum("tokens").alias("tokens"))
+        self._publish(whole.withColumn("batches", F.array(*[F.lit(x) for x in ids])), f"base-{len(ids):09d}")
 
 
 def op6_token_rollups(spark: SparkSession, sf_dir: str) -> DataFrame:

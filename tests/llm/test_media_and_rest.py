@@ -106,6 +106,26 @@ def test_rollups_survive_replays_and_compaction(spark, tmp_path):
     assert top() == {"w": (4, 10)} and store.committed() == {"1", "2", "3"}
 
 
+def test_rollups_of_two_writers_count_once(spark, tmp_path):
+    docs, words = _docs(spark, ["a b c", None, "", "x, y", "a b c"]), rollups.counted(rollups.WORDS)
+    store = rollups.Store(spark, f"file://{tmp_path}/store")
+    late = rollups.Store(spark, store.path)
+    late.committed = lambda folders=None: set()  # looked before the other one was done
+    assert store.commit("1", rollups.inserted(docs, "w", words)) and not late.commit("1", rollups.inserted(docs, "w", words + 7))
+    top = lambda: {r.version: (r.docs, r.tokens) for r in store.totals().where("level = 'version'").collect()}
+    assert top() == {"w": (5, 8)}
+    old = rollups.Store(spark, store.path)
+    listed = store._folders()
+    old._folders = lambda: listed
+    store.commit("2", rollups.inserted(docs, "w", words))  # lands while the other one compacts
+    old.compact()
+    assert top() == {"w": (10, 16)}
+    store.compact()
+    store.compact()
+    assert top() == {"w": (10, 16)} and store.committed() == {"1", "2"}
+    assert not any(p.name.startswith("_aside") for p in (tmp_path / "store").iterdir())
+
+
 def test_perspectives(spark):
     turns = [(1, 0, "system", "be kind"), (1, 1, "ann", "hi"), (1, 2, "bob", None), (1, 200, "ann", "bye"), (2, 0, "system", "alone"), (None, 0, None, "x"), (1, 200, "ann", "bye")]
     out = perspectives.rotate(spark.createDataFrame(turns, "conv_id long, turn long, role string, text string")).collect()
