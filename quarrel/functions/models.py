@@ -43,6 +43,16 @@ class Model:
         """Pairs (a, b) of row keys that may match, from rows (key, x); None if there is no lossless blocking."""
         return None
 
+    #: Whether `measure` gives a number of each side that decides, by ranges, which ones can't match.
+    measured = False
+
+    def measure(self, x: Column) -> Column:
+        raise NotImplementedError
+
+    def near(self, threshold: float | None, a: tuple, b: tuple) -> bool:
+        """Whether two sides whose measures are in ranges a and b can match."""
+        return True
+
     def validate(self, pairs: DataFrame, a: list[str], b: list[str], threshold: float | None) -> DataFrame:
         """Calibration on labelled pairs (column `same`): counts by label and answer."""
         hit = self.column(threshold, [F.col(x) for x in a], [F.col(x) for x in b])
@@ -51,6 +61,17 @@ class Model:
 
 class Cosine(Model):
     name = "cosine"
+    measured = True
+
+    def measure(self, x):
+        """Distance of the unit vector to the first axis."""
+        unit = F.transform(x, lambda v: v.cast("double") / F.sqrt(F.aggregate(x, F.lit(0.0), lambda s, w: s + w.cast("double") * w.cast("double"))))
+        return F.sqrt(F.greatest(F.lit(2.0) - 2 * F.get(unit, F.lit(0)), F.lit(0.0)))
+
+    def near(self, threshold, a, b):
+        """Unit vectors within sqrt(2 - 2 threshold) differ by no more in their distance to any point."""
+        width = math.sqrt(max(2 - 2 * threshold, 0.0)) * (1 + 1e-9) + 1e-9
+        return a[0] <= b[1] + width and b[0] <= a[1] + width
 
     def column(self, threshold, a, b):
         return cosine(a[0], b[0]) >= threshold
@@ -74,6 +95,14 @@ class Cosine(Model):
 
 class Jaccard(Model):
     name = "jaccard"
+    measured = True
+
+    def measure(self, x):
+        return F.size(tokens(x)).cast("double")
+
+    def near(self, threshold, a, b):
+        """Sizes of similar sets are within the threshold of each other."""
+        return a[1] >= b[0] * threshold - 1e-9 and b[1] >= a[0] * threshold - 1e-9
 
     def column(self, threshold, a, b):
         return jaccard(tokens(a[0]), tokens(b[0])) >= threshold
@@ -106,6 +135,13 @@ class Edit(Model):
     """Levenshtein distance of at most `threshold`."""
 
     name = "edit"
+    measured = True
+
+    def measure(self, x):
+        return F.length(x).cast("double")
+
+    def near(self, threshold, a, b):
+        return a[0] <= b[1] + threshold and b[0] <= a[1] + threshold
 
     def column(self, threshold, a, b):
         return F.levenshtein(a[0], b[0]) <= int(threshold)

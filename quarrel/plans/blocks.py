@@ -22,6 +22,7 @@ from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.models import MODELS
 from ..rules import CmpAttr, CmpConst, ModelPred, Rule, RuleSet
 from ..sources.tables import TID, Database, numeric, shared_dir, stored
 from .compile import condition, detection_query, long_form, name, variables
@@ -113,18 +114,38 @@ def hash_fragment(x: Column, k: int) -> Column:
     return F.when(x.isNotNull(), F.pmod(F.xxhash64(x), F.lit(k)).cast("int") + 1)
 
 
+#: Points of an attribute's distribution that ranges of equal depth are cut at, and bytes of a string that a point keeps.
+POINTS, PREFIX = 256, 32
+
+
 def string_splits(df: DataFrame, attr: str, k: int, sample: int = 1000) -> list[str]:
-    """k - 1 split points of a string attribute, in byte order, from the distinct values of least hash."""
-    got = df.where(F.col(attr).isNotNull()).select(attr).distinct().orderBy(F.xxhash64(attr), attr).limit(sample).collect()
+    """k - 1 split points of a string attribute, in byte order, from the distinct beginnings of least hash. They shape the
+    ranges only: any points give the same violations."""
+    start = F.substring(attr, 1, PREFIX).alias("s")
+    got = df.where(F.col(attr).isNotNull()).select(start).distinct().orderBy(F.xxhash64("s"), "s").limit(sample).collect()
     values = sorted((r[0] for r in got), key=lambda s: s.encode())
-    return sorted({values[len(values) * i // k] for i in range(1, k)}, key=lambda s: s.encode()) if values else []
+    return cut_points(values, k)
+
+
+def cut_points(values: list, k: int) -> list:
+    """k - 1 points at most that cut sorted values into parts of even size."""
+    return list(dict.fromkeys(values[len(values) * i // k] for i in range(1, k))) if values else []
 
 
 def by_splits(x: Column, splits: list) -> Column:
-    out = F.lit(1)
-    for i, s in enumerate(splits):
-        out = F.when(x >= F.lit(s), F.lit(i + 2)).otherwise(out)
-    return F.when(x.isNotNull(), out)
+    """Number of the range, from 1: one more than the points that are no greater."""
+    if not splits:
+        return F.when(x.isNotNull(), F.lit(1))
+    return F.when(x.isNotNull(), F.size(F.filter(F.array(*[F.lit(s) for s in splits]), lambda s: s <= x)) + 1)
+
+
+def split_ranges(splits: list) -> list[Range]:
+    """What the ranges between points hold (the upper end left out); strings as bytes, which no byte 255 begins."""
+    if splits and isinstance(splits[0], str):
+        ends = [b"", *(s.encode() for s in splits), b"\xff"]
+    else:
+        ends = [float("-inf"), *splits, float("inf")]
+    return list(zip(ends, ends[1:]))
 
 
 def compatible(op: str, a: Range | None, b: Range | None, strict: bool = True) -> bool:
@@ -150,8 +171,9 @@ def build_cells(rule: Rule, ranges: dict[tuple[str, str], list[Range | None]], e
     def fits(p, cell) -> bool:
         if isinstance(p, CmpConst):
             own = ranges[(p.var, p.attr)][cell[(p.var, p.attr)] - 1]
+            const = p.const.encode() if isinstance(p.const, str) and own and isinstance(own[0], bytes) else p.const
             try:
-                return compatible(p.op, own, (p.const, p.const), exact)
+                return compatible(p.op, own, (const, const), exact)
             except TypeError:
                 return True
         one, two = (p.v1, p.a1), (p.v2, p.a2)
@@ -305,13 +327,36 @@ def distinct_values(x: Column) -> Column:
     return F.approx_count_distinct(x, 0.2)
 
 
+def measures(rule: Rule) -> dict[ModelPred, tuple[tuple[str, str], tuple[str, str]]]:
+    """Classifiers of a rule that a number of each side bounds, with an occurrence for that number on either side."""
+    found = [p for p in rule.conflict_condition if isinstance(p, ModelPred) and p.positive and p.v1 != p.v2 and MODELS[p.model].measured]
+    return {p: ((p.v1, f"{p.model}({p.attrs1[0]})"), (p.v2, f"{p.model}({p.attrs2[0]})")) for p in found}
+
+
+def ordered_strings(rule: Rule, db: Database) -> set[tuple[str, str]]:
+    """(relation, attribute) of strings that an inequality compares: ranges by order let cells be ruled out, hashes don't."""
+    of = {t: g for g in map(tuple, classes(rule)) for t in g}
+    asked = [t for p in rule.conflict_condition if not isinstance(p, ModelPred) and p.op in ("<", "<=", ">", ">=") for t in p.terms]
+    return {(rule.rel(v), a) for t in asked for v, a in of[t] if db.types[rule.rel(v)][a].startswith("string")}
+
+
 class Planned:
     """Ranges of one rule on a database: columns that give the range numbers, bounds, and the table of places."""
 
-    def __init__(self, rule: Rule, db: Database, n: int, stats: dict, marks: bool = False, collapse_eq: bool = True, focus: bool = True):
+    def __init__(self, rule: Rule, db: Database, n: int, stats: dict, marks: bool = False, collapse_eq: bool = True, focus: bool = True, points: dict | None = None):
         self.rule, self.db, self.marks = rule, db, marks
-        self.share = (focused(rule, n, stats) if focus else {}) or shares(rule, n, collapse_eq)
+        points = points or {}
+        self.measured = {p: terms for p, terms in measures(rule).items() if all(points.get((rule.rel(v), m)) for v, m in terms)}
+        if self.measured:
+            telling = {t for p in rule.conflict_condition if not isinstance(p, ModelPred) and p.op != "!=" for t in p.terms}
+            cut = [g for g in classes(rule) if telling & set(g)]  # what only differs rules no cell out
+            k = iroot(n * n, len(cut) + 2 * len(self.measured))
+            self.share = {t: k for g in cut for t in g} | {t: k for terms in self.measured.values() for t in terms}
+        else:
+            self.share = (focused(rule, n, stats) if focus else {}) or shares(rule, n, collapse_eq)
         self.groups = groups = {t: i for i, g in enumerate(classes(rule)) for t in g}
+        for i, (p, terms) in enumerate(self.measured.items()):
+            groups |= dict.fromkeys(terms, len(classes(rule)) + i)
         lines: dict[int, tuple[float, float]] = {}
         for t in self.share:
             s = stats.get((rule.rel(t[0]), t[1]))
@@ -323,8 +368,21 @@ class Planned:
         self.hashed: set = set()
         # doubles tell whole numbers apart up to 2 ** 53; beyond, equal positions prove nothing
         self.exact = all(abs(x) < 2**53 for t in self.share for s in [stats.get((rule.rel(t[0]), t[1]))] if s and s[0] is not None and not db.types[rule.rel(t[0])][t[1]].startswith(("timestamp", "decimal")) for x in s[:2])
+        cuts: dict[int, list] = {}  # points of all members of a class, so that equal values are in ranges of one number
+        for i in {groups[t] for t in self.share}:
+            own = [points.get((rule.rel(v), a)) for v, a in self.share if groups[(v, a)] == i]
+            if all(own):
+                cuts[i] = cut_points(sorted((x for o in own for x in o), key=lambda x: x.encode() if isinstance(x, str) else x), min(self.share[t] for t in self.share if groups[t] == i))
+        by_measure = {t: MODELS[p.model].measure(F.col(name(t[0], attrs[0]))) for p, terms in self.measured.items() for t, attrs in zip(terms, (p.attrs1, p.attrs2), strict=True)}
         for t, k in self.share.items():
             v, a = t
+            if groups[t] in cuts:
+                x = by_measure.get(t)
+                if x is None:
+                    kind = db.types[rule.rel(v)][a]
+                    x = F.col(name(v, a)) if kind.startswith("string") else numeric(name(v, a), kind).cast("double")
+                self.columns[t], self.ranges[t] = by_splits(x, cuts[groups[t]]), split_ranges(cuts[groups[t]])
+                continue
             kind = db.types[rule.rel(v)][a]
             own = stats.get((rule.rel(v), a))
             if own and own[0] is not None and not any(x != x or abs(x) == float("inf") for x in own[:2]):
@@ -367,7 +425,8 @@ class Planned:
 
     def cells(self) -> list[dict[str, int]]:
         """Valid cells as a vector by variable."""
-        plain = build_cells(self.rule, self.ranges, self.exact, self.hashed, aligned=self.groups)
+        aligned = {t: (g, t) if any(t in terms for terms in self.measured.values()) else g for t, g in self.groups.items()}
+        plain = build_cells(self.rule, self.ranges, self.exact, self.hashed, self._complies if self.measured else None, aligned)
         out = [{v: self._number(c, v) for v in self.rule.vars} for c in plain]
         if not self.marks:
             return out
@@ -377,6 +436,10 @@ class Planned:
                 signed.append({v: c[v] * 2 + (bits >> i & 1) for i, v in enumerate(self.rule.vars)})
         return signed
 
+    def _complies(self, cell: dict) -> bool:
+        """Whether texts or vectors of a cell's ranges can match at all, by the blocking of each classifier."""
+        return all(MODELS[p.model].near(p.threshold, *(self.ranges[t][cell[t] - 1] for t in terms)) for p, terms in self.measured.items())
+
     def key_values(self, stats: dict) -> dict[str, float]:
         """Distinct values inside a cell of each equality between two variables, for the cost of joins."""
         out = {}
@@ -390,7 +453,7 @@ class Planned:
     @property
     def candidates(self) -> int:
         """Cells before any is ruled out; where all ranges are of one class of equal attributes, these count once."""
-        if len({self.groups[t] for t in self.share}) == 1:
+        if not self.measured and len({self.groups[t] for t in self.share}) == 1:
             return max(self.share.values())
         out = 1
         for k in self.share.values():
@@ -453,7 +516,7 @@ def block_sizes(planned: list[Planned], frames: dict[str, DataFrame]) -> tuple[d
     return out, total
 
 
-def plan_places(planned: list[Planned], sizes: dict, total: int, n: int, skew: bool = True, cost: Callable = cost_product, changed: int | None = None, stats: dict | None = None) -> tuple[list[tuple], PlanReport]:
+def plan_places(planned: list[Planned], sizes: dict, total: int, n: int, skew: bool = True, cost: Callable = cost_product, changed: int | None = None, stats: dict | None = None, deal: str = "makespan") -> tuple[list[tuple], PlanReport]:
     """Rows (role, vector, parts, part, block, processor) and what the plan costs."""
     rows, report, block = [], PlanReport(loads=[0.0] * n), 0
     home: dict[tuple, int] = {}  # where the tuples of a cell went for another rule
@@ -477,7 +540,7 @@ def plan_places(planned: list[Planned], sizes: dict, total: int, n: int, skew: b
         loads = [cost({v: sizes[(i, v)][c[v]] / d[v] for v in p.rule.vars}, keys) for c, d, _ in blocks]
         same = [tuple(sorted({(p.rule.rel(v), str(p.columns_of(v)), c[v], d[v], x[v]) for v in p.rule.vars})) for c, d, x in blocks]
         wish = [next((home[k] for k in key if k in home), None) for key in same]
-        for (cell, parts, at), load, proc, key in zip(blocks, loads, assign_makespan(loads, n, wish=wish), same, strict=True):
+        for (cell, parts, at), load, proc, key in zip(blocks, loads, assign_even(len(loads), n) if deal == "even" else assign_makespan(loads, n, wish=wish), same, strict=True):
             report.loads[proc] += load
             home |= {k: proc for k in key if k not in home}
             rows += [(f"{i}.{v}", cell[v], parts[v], at[v], block, proc) for v in p.rule.vars]
@@ -619,14 +682,33 @@ class Ranges:
     """What planning needs to know of the data: extremes and distinct values of attributes. Kept between updates."""
 
     stats: dict[tuple[str, str], tuple]
+    #: sorted points that ranges are cut at, where they aren't of even width
+    points: dict[tuple[str, str], list] = field(default_factory=dict)
 
     @classmethod
-    def of(cls, rules: list[Rule], db: Database) -> Ranges:
+    def of(cls, rules: list[Rule], db: Database, form: str = "even", revise: bool = False) -> Ranges:
+        """Ranges of even width, or with form="quantile" of even depth; strings that are compared by order are cut by order,
+        others hashed. `revise` adds ranges of what bounds a classifier, so that cells that can't match are dropped."""
         wanted: dict[str, set[str]] = {}
         for r in rules:
             for v, a in r.occurrences:
                 wanted.setdefault(r.rel(v), set()).add(a)
-        return cls(attr_stats(db, wanted))
+        stats, points, asked = attr_stats(db, wanted), {}, {}
+        for rel, a in {x for r in rules for x in ordered_strings(r, db)}:
+            points[(rel, a)] = string_splits(db[rel], a, POINTS)
+        if form == "quantile":
+            for (rel, a), s in stats.items():
+                if s[0] is not None and not any(x != x or abs(x) == float("inf") for x in s[:2]):
+                    asked.setdefault(rel, {})[a] = numeric(a, db.types[rel][a]).cast("double")
+        for r in rules if revise else ():
+            for p, terms in measures(r).items():
+                for (v, m), attrs in zip(terms, (p.attrs1, p.attrs2), strict=True):
+                    asked.setdefault(r.rel(v), {})[m] = MODELS[p.model].measure(F.col(attrs[0])).cast("double")
+        for rel, columns in asked.items():
+            at = [i / POINTS for i in range(1, POINTS)]
+            got = db[rel].agg(*[F.percentile_approx(x, at).alias(f"p{i}") for i, x in enumerate(columns.values())]).first()
+            points |= {(rel, a): [x for x in p if x == x] for a, p in zip(columns, got, strict=True) if p}
+        return cls(stats, points)
 
 
 def _kept(wide: dict[str, DataFrame], rules: list[Rule]) -> dict[str, DataFrame]:
@@ -643,7 +725,7 @@ def _kept(wide: dict[str, DataFrame], rules: list[Rule]) -> dict[str, DataFrame]
     return {r.id: all_.where(F.col("rule") == i).select(*[F.col(f"t{k}").alias(v) for k, v in enumerate(r.vars)]) for i, r in enumerate(own)}
 
 
-def run_blocks(rules: list[Rule], db: Database, frames: dict[str, DataFrame], n: int, skew: bool, shared_shuffle: bool, cost: Callable, marks: bool = False, changed: int | None = None, ranges: Ranges | None = None, focus: bool = True) -> tuple[dict[str, DataFrame], PlanReport]:
+def run_blocks(rules: list[Rule], db: Database, frames: dict[str, DataFrame], n: int, skew: bool, shared_shuffle: bool, cost: Callable, marks: bool = False, changed: int | None = None, ranges: Ranges | None = None, focus: bool = True, deal: str = "makespan") -> tuple[dict[str, DataFrame], PlanReport]:
     """Frames are relations by name; with `marks` they have a column _mark, and one variable at least takes a marked tuple."""
     spark = next(iter(frames.values())).sparkSession
     shared_dir(spark)
@@ -654,10 +736,11 @@ def run_blocks(rules: list[Rule], db: Database, frames: dict[str, DataFrame], n:
         report.shipped = spark.createDataFrame([], "rel string, tuples long")
         return single, report
     frames = {rel: frames[rel] for rel in sorted({a.rel for r in rules for a in r.atoms})}
-    stats = (ranges or Ranges.of(rules, db)).stats
-    planned = [Planned(r, db, n, stats, marks, focus=focus) for r in rules]
+    ranges = ranges or Ranges.of(rules, db)
+    stats = ranges.stats
+    planned = [Planned(r, db, n, stats, marks, focus=focus, points=ranges.points) for r in rules]
     sizes, total = block_sizes(planned, frames)
-    rows, report = plan_places(planned, sizes, total, n, skew, cost, changed, stats)
+    rows, report = plan_places(planned, sizes, total, n, skew, cost, changed, stats, deal)
     places = Places(spark, rows)
     report.places_by_role = places.by_role
     roles = [(i, v) for i, r in enumerate(rules) for v in r.vars]
@@ -683,10 +766,12 @@ def run_blocks(rules: list[Rule], db: Database, frames: dict[str, DataFrame], n:
     return out, report
 
 
-def detect_blocks(rules: RuleSet | list[Rule], db: Database, n: int = 8, skew: bool = True, shared_shuffle: bool = True, cost: Callable = cost_product, focus: bool = True) -> tuple[dict[str, DataFrame], PlanReport]:
-    """Violations by rule (one column of tuple ids for each variable), and the report of the plan."""
+def detect_blocks(rules: RuleSet | list[Rule], db: Database, n: int = 8, skew: bool = True, shared_shuffle: bool = True, cost: Callable = cost_product, focus: bool = True, form: str = "even", revise: bool = False, deal: str = "makespan") -> tuple[dict[str, DataFrame], PlanReport]:
+    """Violations by rule (one column of tuple ids for each variable), and the report of the plan. `form` and `revise` say
+    how ranges are cut (see `Ranges.of`); with deal="even" blocks go to processors in turn, whatever their loads."""
     rules = list(rules)
-    return run_blocks(rules, db, {a.rel: db[a.rel] for r in rules for a in r.atoms}, n, skew, shared_shuffle, cost, focus=focus)
+    ranges = Ranges.of(rules, db, form, revise)
+    return run_blocks(rules, db, {a.rel: db[a.rel] for r in rules for a in r.atoms}, n, skew, shared_shuffle, cost, ranges=ranges, focus=focus, deal=deal)
 
 
 def detect_cells(rule: Rule, db: Database, n: int | None = None) -> DataFrame:

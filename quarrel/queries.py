@@ -60,6 +60,24 @@ for _r in ("conf_rank3", "fd_line_part", "conf_open_line", "conf_event_clock"):
     register(f"noskew_{_r}", SQL[_r])(_blocks(_r, skew=False))
     register(f"perrule_{_r}", SQL[_r])(_blocks(_r, shared_shuffle=False))
 
+#: Texts and vectors: cells that the classifier's own blocking rules out are dropped.
+for _r in ("dup_doc_near", "interp_near_vec", "dup_vec_close", "dup_customer"):
+    register(f"revised_{_r}", SQL[_r])(_blocks(_r, revise=True))
+for _r in ("conf_rank3", "conf_event_clock", "conf_open_line"):
+    register(f"quantile_{_r}", SQL[_r])(_blocks(_r, form="quantile"))
+    register(f"even_{_r}", SQL[_r])(_blocks(_r, deal="even"))
+    register(f"joincost_{_r}", SQL[_r])(_blocks(_r, cost=blocks.cost_join))
+
+_NAME_ORDER = "supplier(a), supplier(b), a.s_name < b.s_name, a.s_acctbal <= b.s_acctbal => a.s_nationkey <= b.s_nationkey"
+
+
+@register("string_ranges", "SELECT CAST(a.s_suppkey AS VARCHAR) AS a, CAST(b.s_suppkey AS VARCHAR) AS b FROM supplier a JOIN supplier b ON a.s_name < b.s_name AND a.s_acctbal <= b.s_acctbal AND a.s_nationkey > b.s_nationkey")
+def _string_ranges(spark, sf_dir):
+    """Strings that are compared by order are cut by order."""
+    rule = parse_rule(_NAME_ORDER, "name_order")
+    return blocks.detect_blocks([rule], Database.read(spark, sf_dir, ["supplier"]), N)[0][rule.id]
+
+
 GROUP = ["dup_part_twin", "mis_cust_orders", "conf_negative_balance", "conf_open_line", "cfd_const", "dup_customer"]
 
 
@@ -166,6 +184,46 @@ def _link(spark, sf_dir):
     return compile.detection_query(rule, Database.read(spark, sf_dir, ["part"]))
 
 
+#: Weights of the frozen pair classifier: agreement of name, nation and segment, then the bias.
+FROZEN = ([3.0, 1.0, 1.0], -4.5)
+
+
+@register("model_logistic", "SELECT CAST(t.c_custkey AS VARCHAR) AS a, CAST(u.c_custkey AS VARCHAR) AS b FROM customer t JOIN customer u ON t.c_mktsegment = u.c_mktsegment AND t.c_custkey < u.c_custkey WHERE 3.0 * CAST((t.c_acctbal > 5000) = (u.c_acctbal > 5000) AS INT) + CAST(t.c_nationkey = u.c_nationkey AS INT) + CAST(t.c_mktsegment = u.c_mktsegment AS INT) - 4.5 >= 0")
+def _logistic(spark, sf_dir):
+    """A pair classifier with frozen weights, as one expression."""
+    from .functions.models import Logistic
+
+    cols = ["rich", "c_nationkey", "c_mktsegment"]
+    df = Database.read(spark, sf_dir, ["customer"])["customer"].withColumn("rich", F.col("c_acctbal") > 5000)
+    side = lambda p: df.select(F.col(TID).alias(p), F.col("c_custkey").alias(f"{p}_key"), *[F.col(c).alias(f"{p}_{c}") for c in cols])
+    pairs = side("a").join(side("b"), (F.col("a_c_mktsegment") == F.col("b_c_mktsegment")) & (F.col("a_key") < F.col("b_key")))
+    return pairs.where(Logistic(*FROZEN).column(None, [F.col(f"a_{c}") for c in cols], [F.col(f"b_{c}") for c in cols])).select("a", "b")
+
+
+@register("model_user", "SELECT CAST(p.p_partkey AS VARCHAR) AS a, CAST(q.p_partkey AS VARCHAR) AS b FROM part p JOIN part q ON p.p_name = q.p_name AND p.p_partkey < q.p_partkey WHERE length(p.p_type) = length(q.p_type)")
+def _user_model(spark, sf_dir):
+    """A function of the user on the pairs that the other predicates leave, in batches."""
+    from .functions.models import UserModel
+
+    parts = Database.read(spark, sf_dir, ["part"])["part"]
+    side = lambda p: parts.select(F.col(TID).alias(p), F.col("p_partkey").alias(f"{p}_key"), "p_name", F.col("p_type").alias(f"{p}_type"))
+    pairs = side("a").join(side("b"), "p_name").where("a_key < b_key")
+    return pairs.where(UserModel(lambda x, y: len(x) == len(y)).column(None, [F.col("a_type")], [F.col("b_type")])).select("a", "b")
+
+
+@register("update_normalized", f"""WITH d AS (SELECT o_orderkey AS k FROM orders WHERE (({{0}} * 48271 + 19) % 2147483647) % 1000 < 40), p AS (SELECT o_orderkey AS k FROM orders WHERE (({{0}} * 48271 + 423) % 2147483647) % 1000 < 40)
+  SELECT 'del' AS op, k AS o_orderkey, o_orderpriority FROM orders JOIN (SELECT k FROM d UNION SELECT k FROM p WHERE k IN (SELECT o_orderkey FROM orders WHERE o_orderpriority <> '9-NONE')) x ON o_orderkey = k
+  UNION ALL SELECT 'ins', k, '9-NONE' FROM p WHERE k IN (SELECT o_orderkey FROM orders WHERE o_orderpriority <> '9-NONE')""".replace("{0}", "o_orderkey"))
+def _normalized(spark, sf_dir):
+    """Deletions (absent keys among them) and insertions over present keys, as the update that has the same effect."""
+    orders = Database.read(spark, sf_dir, ["orders"])["orders"].select("o_orderkey", "o_orderpriority")
+    gone = orders.where(quality.h(F.col("o_orderkey"), 19) < 40)
+    absent = gone.withColumn("o_orderkey", F.col("o_orderkey") + 50_000_000)
+    come = orders.where(quality.h(F.col("o_orderkey"), 423) < 40).withColumn("o_orderpriority", F.lit("9-NONE"))
+    changes = reduce(DataFrame.unionByName, [gone.withColumn("op", F.lit("del")), absent.withColumn("op", F.lit("del")), come.withColumn("op", F.lit("ins"))])
+    return delta.normalize(changes, orders, ["o_orderkey"]).select("op", "o_orderkey", "o_orderpriority")
+
+
 @register("stats_supplier", "SELECT min(s_acctbal) AS lo, max(s_acctbal) AS hi FROM supplier")
 def _stats(spark, sf_dir):
     lo, hi, _ = blocks.attr_stats(Database.read(spark, sf_dir, ["supplier"]), {"supplier": {"s_acctbal"}})[("supplier", "s_acctbal")]
@@ -189,7 +247,7 @@ def _plan_costs(spark, sf_dir):
     """Cells, blocks, balance and tuples shipped of the full plan and of both ablations."""
     names = ["conf_rank3", "fd_line_part", "conf_open_line", "conf_ship_date", "conf_rank_nation"]
     db = _db(spark, sf_dir, *names)
-    plans = {"full": {}, "no_split": {"skew": False}, "per_rule": {"shared_shuffle": False}}
+    plans = {"full": {}, "no_split": {"skew": False}, "per_rule": {"shared_shuffle": False}, "even_deal": {"deal": "even"}}
     return reduce(DataFrame.unionByName, [_report_row(spark, blocks.detect_blocks([RULES[r] for r in names], db, N, **o)[1], k) for k, o in plans.items()])
 
 

@@ -135,6 +135,8 @@ RANDOM_RULES = [
     "r(t), r(u), t.a = u.a, t.k = u.k => t.x = u.x",
     "r(t), s(u), r(v), t.k = u.k, v.x = t.x, v.id > u.id => v.a != t.a",
     "r(t), s(u) => t.id >= u.id",
+    "r(t), r(u), t.a <= u.a, t.x < u.x => t.a = u.a",
+    "r(t), r(u), t.k = u.k, edit[0](t.a, u.a) => t.x = u.x",
 ]
 
 
@@ -146,6 +148,33 @@ def test_every_plan_equals_brute_force(random_db, text):
     want = sorted(brute_force(rule, tables, lambda _, t: t["_t"], plain))
     assert rows(compile.detection_query(rule, db)) == want
     assert rows(blocks.detect_blocks([rule], db, 5)[0][rule.id]) == want
+    assert rows(blocks.detect_blocks([rule], db, 5, form="quantile", revise=True, deal="even")[0][rule.id]) == want
+
+
+def test_string_ranges_are_cut_by_order(spark):
+    values = ["", "a", "ab", "b", "é", "z", "\U0001f600", "a" * 100]
+    df = spark.createDataFrame([(x,) for x in values] + [(None,)], "x string")
+    splits = blocks.string_splits(df, "x", 4)
+    assert splits == sorted(splits, key=str.encode) and len(splits) == 3
+    got = {r.x: r.n for r in df.select("x", blocks.by_splits(F.col("x"), splits).alias("n")).collect()}
+    ranges = blocks.split_ranges(splits)
+    assert got.pop(None) is None
+    assert all(ranges[n - 1][0] <= x.encode() < ranges[n - 1][1] for x, n in got.items())
+
+
+def test_classifier_drops_ranges_that_cannot_match(spark):
+    rng = random.Random(5)
+    texts = [" ".join(f"w{rng.randint(0, 30)}" for _ in range(rng.choice([1, 2, 3, 20, 30]))) for _ in range(60)]
+    df = spark.createDataFrame([(f"t{i}", i, x) for i, x in enumerate([*texts, texts[0], texts[1] + " w1", None])], "_t string, id long, a string")
+    db = Database.of({"r": df}, {"r": SPECS_R})
+    rule = parse_rule("r(t), r(u), jaccard[0.8](t.a, u.a) => t.id = u.id")
+    found, report = blocks.detect_blocks([rule], db, 6, revise=True)
+    assert rows(found[rule.id]) == rows(compile.detection_query(rule, db)) != []
+    assert 0 < report.cells < report.candidates
+
+
+def test_even_dealing():
+    assert blocks.assign_even(7, 3) == [0, 1, 2, 0, 1, 2, 0]
 
 
 def test_increments_equal_recomputation(random_db, spark):
