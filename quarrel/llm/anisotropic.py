@@ -5,8 +5,9 @@ residual parallel to the vector more than the residual across it, as the former
 of coded vectors is scanned with tables of 256 sums for each byte (two four-bit codes) and query; the best of each shard
 are scored again, exactly, in double precision.
 
-Shards and query blocks meet on a grid keyed by shard: the vectors move once, the queries once for each shard, nothing is
-broadcast but the codebooks, whose size is fixed. Equal vectors of a shard are scanned once.
+Shards and query blocks meet on a grid of (shard, slice of query blocks), so that a task holds a shard and a bounded number of
+queries however many there are: vectors move once for each slice, queries once for each shard, nothing is broadcast but
+the codebooks, whose size is fixed. Equal vectors of a shard are scanned once.
 
 Defined results: vectors that are null, zero, hold null or non-finite components or are not of the most frequent length
 take no part; ties go to the smaller id; fewer candidates than `k` are all returned; rows of one id are candidates each.
@@ -30,6 +31,8 @@ ETA = 4.0
 SHARD = 8192
 RERANK = 160
 QUERY_BLOCK = 512
+#: Query blocks that meet a shard in one task.
+SLICE = 64
 
 
 class Codebooks:
@@ -153,7 +156,7 @@ def search(vectors: DataFrame, queries: Column, k: int = 20, id_col: str = "vec_
 
     spark = vectors.sparkSession
     good = vectors.select(F.col(id_col).alias("id"), F.col(vec_col).alias("v"), F.coalesce(queries, F.lit(False)).alias("asks")).where(usable(F.col("v")) & F.col("id").isNotNull())
-    lengths = good.groupBy(F.size("v").alias("dim")).agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "dim").limit(1).collect()
+    lengths = good.groupBy(F.size("v").alias("dim")).agg(F.count(F.lit(1)).alias("n"), F.count_if("asks").alias("asked")).orderBy(F.desc("n"), "dim").limit(1).collect()
     schema = "query_id long, rank int, vec_id long, score double"
     if not lengths:
         return spark.createDataFrame([], schema)
@@ -172,7 +175,8 @@ def search(vectors: DataFrame, queries: Column, k: int = 20, id_col: str = "vec_
     def block(t: pa.Table) -> pa.Table:
         """Queries of a block, as one row."""
         v = vectors_of(t.column("v"))
-        return pa.table({"ids": pa.array([t.column("id").to_numpy().astype(np.int64).tobytes()], pa.binary()), "vs": pa.array([v.tobytes()], pa.binary())})
+        at = t.column("block")[0].as_py() % slices
+        return pa.table({"ids": pa.array([t.column("id").to_numpy().astype(np.int64).tobytes()], pa.binary()), "vs": pa.array([v.tobytes()], pa.binary()), "slice": pa.array([at], pa.int32())})
 
     def meet(own: pa.Table, asked: pa.Table) -> pa.Table:
         out, x = [], vectors_of(own.column("v"))
@@ -183,10 +187,16 @@ def search(vectors: DataFrame, queries: Column, k: int = 20, id_col: str = "vec_
         cols = list(zip(*out, strict=True)) or [()] * 3
         return pa.table({"query_id": pa.array(cols[0], pa.int64()), "vec_id": pa.array(cols[1], pa.int64()), "score": pa.array(cols[2], pa.float64())})
 
-    asks = good.where("asks").withColumn("block", F.pmod(F.xxhash64("id"), F.lit(max(1, ceil(n / 20 / QUERY_BLOCK)))))
-    blocks = asks.groupBy("block").applyInArrow(block, "ids binary, vs binary").withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
+    n_blocks = max(1, ceil(lengths[0].asked / QUERY_BLOCK))
+    slices = ceil(n_blocks / SLICE)
+    asks = good.where("asks").withColumn("block", F.pmod(F.xxhash64("id"), F.lit(n_blocks)))
+    blocks = asks.groupBy("block").applyInArrow(block, "ids binary, vs binary, slice int").withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
     dealt = good.select("id", "v", F.pmod(F.xxhash64("id", F.lit(1)), F.lit(shards)).cast("int").alias("shard"))
-    near = dealt.groupBy("shard").cogroup(blocks.groupBy("shard")).applyInArrow(meet, "query_id long, vec_id long, score double")
+    if slices > 1:
+        dealt = dealt.withColumn("slice", F.explode(F.sequence(F.lit(0), F.lit(slices - 1))))
+    else:
+        dealt = dealt.withColumn("slice", F.lit(0))
+    near = dealt.groupBy("shard", "slice").cogroup(blocks.groupBy("shard", "slice")).applyInArrow(meet, "query_id long, vec_id long, score double")
     best = F.slice(F.array_sort(F.collect_list(F.struct((-F.col("score")).alias("s"), "vec_id"))), 1, k)
     lists = near.groupBy("query_id").agg(best.alias("best"))
     return lists.select("query_id", F.posexplode("best").alias("pos", "b")).select("query_id", (F.col("pos") + 1).cast("int").alias("rank"), F.col("b.vec_id").alias("vec_id"), (-F.col("b.s")).alias("score"))
