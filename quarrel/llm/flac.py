@@ -7,7 +7,8 @@ predictors, and accepts a frame only if its checksum holds and it ends where the
 also have the MD5 of its header. A seek table names sample and byte offsets, so a block of PCM is read without the rest.
 
 Payloads are padded with spaces to a positive multiple of 192 samples, the frame length. Defined results: null and empty
-texts are 192 spaces; equal texts give equal streams; damaged streams raise `FlacError`, or are null where asked for.
+texts are 192 spaces; equal texts give equal streams; `decode_many` raises `FlacError` on a damaged stream. In tables a
+damaged or null stream spoils its own row only: what is read from it is null, and it has no PCM blocks.
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ from zlib import crc32
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import arrow_text, table, text_blocks
+from .common import arrow_text, cut, table, text_blocks
 
 FRAME = 192
 RATE = 8000
@@ -419,6 +420,27 @@ def _true_ones(data: np.ndarray, begin: np.ndarray, end: np.ndarray, count: np.n
 
 def decode_many(streams: list[bytes]) -> list[bytes]:
     """Payloads of streams; raises FlacError if one is damaged."""
+    try:
+        return _decoded(streams)
+    except (IndexError, ValueError, struct.error) as e:  # fields that point outside the stream
+        raise e if isinstance(e, FlacError) else FlacError("a stream is damaged") from e
+
+
+def decode_each(streams: list[bytes | None]) -> list[bytes | None]:
+    """Payloads of streams, None for those that are damaged: a block that fails is halved until these stand alone."""
+    if len(streams) == 1 and streams[0] is None:
+        return [None]
+    try:
+        if all(x is not None for x in streams):
+            return decode_many(streams)
+    except FlacError:
+        if len(streams) == 1:
+            return [None]
+    half = len(streams) // 2
+    return decode_each(streams[:half]) + decode_each(streams[half:])
+
+
+def _decoded(streams: list[bytes]) -> list[bytes]:
     if not streams:
         return []
     heads = [header(s) for s in streams]
@@ -428,7 +450,6 @@ def decode_many(streams: list[bytes]) -> list[bytes]:
     count = np.array([h[0] // FRAME for h in heads], np.int64)
     start, body = _frames(data, base + np.array([h[3] for h in heads]), base + size, np.zeros(len(streams), np.int64), count)
     samples, ends = decode_frames(data, body)
-    of = np.repeat(np.arange(len(streams)), count)
     after = np.r_[start[1:], 0]
     after[np.cumsum(count)[count > 0] - 1] = (base + size)[count > 0]
     if (ends + 2 != after).any() or (checksums(data, start, ends - start, 16) != (data[ends].astype(np.int64) << 8 | data[ends + 1])).any():
@@ -442,7 +463,6 @@ def decode_many(streams: list[bytes]) -> list[bytes]:
         if md5(own).digest() != digest:
             raise FlacError("the stream isn't what was stored")
         out.append((np.frombuffer(own, np.uint8) ^ 0x80).tobytes())
-    del of
     return out
 
 
@@ -496,16 +516,18 @@ def _decode_rows(batches, make):
     """`make(ids, sizes, streams, payloads)` for blocks of stored streams."""
     for b in batches:
         media = b.column("media")
-        sizes = np.array([len(x.as_py()) for x in media], np.int64)
+        sizes = np.array([len(x.as_py() or b"") for x in media], np.int64)
         for at, end in text_blocks(np.r_[0, np.cumsum(sizes)], BLOCK):
             streams = [media[i].as_py() for i in range(at, end)]
-            yield make(b.column("doc_id")[at:end], b.column("n_bytes")[at:end], streams, decode_many(streams))
+            yield make(b.column("doc_id")[at:end], b.column("n_bytes")[at:end], streams, decode_each(streams))
 
 
 def _summary(ids, sizes, streams, payloads):
     import pyarrow as pa
 
-    cols = [ids, sizes, pa.array([len(p) for p in payloads], pa.int64()), [sha256(p).hexdigest() for p in payloads], pa.array([crc32(p[-16:]) for p in payloads], pa.int64()), pa.array([len(s) for s in streams], pa.int64()), [sha256(s).hexdigest() for s in streams], [features(p) for p in payloads]]
+    of = lambda f, values: [None if x is None else f(x) for x in values]
+    digest = lambda x: sha256(x).hexdigest()
+    cols = [ids, sizes, pa.array(of(len, payloads), pa.int64()), of(digest, payloads), pa.array(of(lambda p: crc32(p[-16:]), payloads), pa.int64()), pa.array(of(len, streams), pa.int64()), of(digest, streams), of(features, payloads)]
     return pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c, pa.string()) for c in cols], ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
 
 
@@ -514,6 +536,8 @@ def _blocks(ids, sizes, streams, payloads):
 
     rows = []
     for i, stream, payload in zip(ids.to_pylist(), streams, payloads, strict=True):
+        if payload is None:
+            continue
         _, _, points, begin = header(stream)
         for k, (sample, byte) in enumerate(points):
             rows.append((i, k, sample, begin + byte, payload[sample : sample + SEEK_EVERY * FRAME]))
@@ -532,4 +556,5 @@ def pcm_blocks(media: DataFrame) -> DataFrame:
 
 
 def op2_flac_media(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return summarise(encode(table(spark, sf_dir, "documents")))
+    """The streams are stored as a table of the shared folder, and all that is returned is read back from it."""
+    return summarise(cut(encode(table(spark, sf_dir, "documents"))))

@@ -50,7 +50,7 @@ def test_flac_frames_that_hold_what_looks_like_a_header():
     for at in range(flac.header(streams[0])[3], len(streams[0])):
         broken = bytearray(streams[0])
         broken[at] ^= 0x11
-        with pytest.raises((flac.FlacError, ValueError, IndexError)):
+        with pytest.raises(flac.FlacError):
             flac.decode_many([bytes(broken)])
 
 
@@ -63,10 +63,23 @@ def test_flac_damage_is_found():
         try:
             assert flac.decode_many([bytes(broken)]) == [payload]  # fields that no sample hangs on
             assert at < flac.header(stream)[3]
-        except (flac.FlacError, ValueError, IndexError):
+        except flac.FlacError:
             pass
 
 
+def test_damaged_streams_spoil_their_own_rows_only(spark):
+    texts = [f"words of row {i} " * (i + 1) for i in range(7)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    good = {r.doc_id: r for r in flac.summarise(flac.encode(docs)).collect()}
+    rows = [(r.doc_id, r.n_bytes, r.media) for r in flac.encode(docs).collect()]
+    broken = {1: rows[1][2][:-9], 4: b"fLaC", 5: None, 6: b""}
+    media = spark.createDataFrame([(i, n, broken.get(i, bytes(m)) if i in broken else bytes(m)) for i, n, m in rows], "doc_id long, n_bytes long, media binary").coalesce(1)
+    for r in flac.summarise(media).collect():
+        assert r.n_bytes == good[r.doc_id].n_bytes
+        assert (r.payload_sha256, r.tail_crc32, r.feature) == ((None,) * 3 if r.doc_id in broken else (good[r.doc_id].payload_sha256, good[r.doc_id].tail_crc32, good[r.doc_id].feature))
+    assert {r.doc_id for r in flac.pcm_blocks(media).collect()} == {0, 2, 3}
+
+
 def test_checksums_are_the_known_ones():
     data = np.frombuffer(b"123456789", np.uint8)
     assert flac.checksums(data, np.zeros(1, np.int64), np.array([9]), 8)[0] == 0xF4
@@ -184,6 +197,16 @@ def test_search_recall_and_edges(spark):
     assert anisotropic.search(df.where("vec_id >= 900 and vec_id < 970"), F.lit(True)).count() == 0
 
 
+def test_slices_of_queries_find_the_same(spark, monkeypatch):
+    rng = np.random.default_rng(4)
+    df = spark.createDataFrame([(i, rng.normal(size=8).tolist()) for i in range(300)], "vec_id long, embedding array<double>")
+    ask = lambda: sorted(map(tuple, anisotropic.search(df, F.col("vec_id") % 2 == 0, k=5, shard_size=120, rerank=200).collect()))
+    want = ask()
+    monkeypatch.setattr(anisotropic, "QUERY_BLOCK", 20)
+    monkeypatch.setattr(anisotropic, "SLICE", 2)
+    assert ask() == want and len(want) == 150 * 5
+
+
 def test_anisotropic_codes_lower_their_loss():
     rng = np.random.default_rng(0)
     x = rng.normal(size=(400, 8)).astype(np.float32)
