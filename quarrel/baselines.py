@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .functions.models import Logistic
+from .functions.models import Logistic, SummaryLogistic
 from .plans.compile import detection_query, erroneous_tuples, long_form
 from .rules import Rule, RuleSet, classify
 from .sources.tables import TID, Database
@@ -49,6 +49,32 @@ def statistical(db: Database, rel: str, x: str, y: str, top: int) -> DataFrame:
     return df.join(worst.select(x, y), [x, y], "left_semi").select(F.lit(rel).alias("rel"), F.col(TID).alias("tid"))
 
 
+def statistical_rules(rules, db: Database, top: int = 5) -> DataFrame:
+    """For each rule on one relation a dependence between the attributes that its body and its head compare; tuples of the
+    cells that add most to the deviation from it. Numbers are cut into ranges of even depth first."""
+    out, done = [], set()
+    for r in rules:
+        if len({a.rel for a in r.atoms}) != 1:
+            continue
+        rel, head = r.atoms[0].rel, sorted({a for _, a in r.head.terms})
+        body = sorted({a for p in r.body for _, a in p.terms} - set(head)) or sorted(c for c, k in db.types[rel].items() if k.startswith("string") and c not in (TID, *head))[:1]
+        for x in body:
+            for y in head:
+                if (rel, x, y) not in done:
+                    done.add((rel, x, y))
+                    out.append(statistical(db.replaced(**{rel: in_ranges(db[rel], [x, y])}), rel, x, y, top))
+    return reduce(DataFrame.unionByName, out).distinct()
+
+
+def in_ranges(df: DataFrame, cols: list[str], k: int = 10, many: int = 50) -> DataFrame:
+    """Numbers of more than `many` values as the number of their range; others as they are."""
+    for c in cols:
+        if dict(df.dtypes)[c] in ("int", "bigint", "double") and df.agg(F.approx_count_distinct(c)).first()[0] > many:
+            ends = sorted(set(df.approxQuantile(c, [i / k for i in range(1, k)], 0.001)))
+            df = df.withColumn(c, sum((F.when(F.col(c) >= e, 1).otherwise(0) for e in ends), F.lit(0)))
+    return df
+
+
 def chi_square(db: Database, rel: str, x: str, y: str) -> DataFrame:
     """Chi-square of two attributes, from their contingency table."""
     df = db[rel]
@@ -60,9 +86,9 @@ def chi_square(db: Database, rel: str, x: str, y: str) -> DataFrame:
     return grid.join(n, F.lit(True)).agg(F.round(F.sum((F.coalesce(F.col("n"), F.lit(0)) - e) ** 2 / e), 6).alias("chi2"))
 
 
-def learned_matcher(db: Database, rel: str, block: list[str], attrs: list[str], truth: DataFrame, train_per_mille: int = 100, by: str | None = None) -> DataFrame:
-    """Pairs of a block that a logistic model on agreements, fitted on a share of the truth, takes for one entity; none if
-    that share knows but one class."""
+def learned_matcher(db: Database, rel: str, block: list[str], attrs: list[str], truth: DataFrame, train_per_mille: int = 100, by: str = "agreement") -> DataFrame:
+    """Pairs of a block that a logistic model, fitted on a share of the truth, takes for one entity; none if that share knows
+    but one class. Its features are agreements, or with by="summary" how alike the values of each attribute are."""
     cols = [TID, *dict.fromkeys([*block, *attrs])]
     a = db[rel].select(*[F.col(c).alias(f"a_{c}") for c in cols])
     b = db[rel].select(*[F.col(c).alias(f"b_{c}") for c in cols])
@@ -72,7 +98,7 @@ def learned_matcher(db: Database, rel: str, block: list[str], attrs: list[str],
     sample = labelled.where(F.pmod(F.xxhash64(f"a_{TID}", f"b_{TID}"), F.lit(1000)) < train_per_mille)
     if sample.select("same").distinct().count() < 2:
         return db[rel].limit(0).select(F.lit(rel).alias("rel"), F.col(TID).alias("tid"))
-    model = Logistic.fit(sample, [f"a_{c}" for c in attrs], [f"b_{c}" for c in attrs])
+    model = {"agreement": Logistic, "summary": SummaryLogistic}[by].fit(sample, [f"a_{c}" for c in attrs], [f"b_{c}" for c in attrs])
     hit = pairs.where(model.column(None, [F.col(f"a_{c}") for c in attrs], [F.col(f"b_{c}") for c in attrs]))
     return hit.select(F.lit(rel).alias("rel"), F.explode(F.array(f"a_{TID}", f"b_{TID}")).alias("tid")).distinct()
 
@@ -119,22 +145,35 @@ def learned_cells(db: Database, rel: str, key: str, col: str, others: list[str],
     return model.transform(data).where("prediction = 1").select(F.lit(rel).alias("rel"), F.col(TID).alias("tid"))
 
 
-def ensemble(db: Database, rel: str, cols: list[str], rare_per_mille: int = 2) -> DataFrame:
-    """Several cheap detectors vote on each cell (rare value, rare format, far from the middle); cells that most of the
-    detectors with an opinion suspect are reported."""
+def ensemble(db: Database, rel: str, cols: list[str], truth: DataFrame | None = None, rare_per_mille: int = 2, labels: int = 5) -> DataFrame:
+    """Several cheap detectors (rare value, rare format, far from the middle) give each cell a vector of bits; cells of a
+    column with one vector are a cluster. With `truth`, up to `labels` cells of each cluster are labelled, and the label of
+    most of them is that of the cluster (wrong, if they are split evenly); without it, a cluster is wrong if at least half of
+    the detectors suspect it."""
     df, n, out = db[rel], db[rel].count(), []
     for c in cols:
         text = F.col(c).cast("string")
         mask = F.regexp_replace(F.regexp_replace(text, "[0-9]+", "9"), "[A-Za-z]+", "a")
         rows = df.select(TID, F.col(c).alias("v"), mask.alias("m"))
         value, format_ = rows.groupBy("v").agg(F.count(F.lit(1)).alias("nv")), rows.groupBy("m").agg(F.count(F.lit(1)).alias("nm"))
-        distinct = value.count()
         votes = [(F.col("nm") * 1000 < rare_per_mille * n * 3).cast("int")]
-        if distinct * 10 < n:
+        if value.count() * 10 < n:
             votes.append((F.col("nv") * 1000 < rare_per_mille * n * 3).cast("int"))
         if dict(df.dtypes)[c] in ("int", "bigint", "double"):
             lo, hi = df.approxQuantile(c, [0.01, 0.99], 0.001)
             votes.append(((F.col("v") < lo - (hi - lo) / 2) | (F.col("v") > hi + (hi - lo) / 2)).cast("int"))
-        hit = rows.join(value, "v").join(format_, "m").where(sum(votes[1:], votes[0]) * 2 >= len(votes))
-        out.append(hit.select(F.lit(rel).alias("rel"), F.col(TID).alias("tid")))
+        bits = rows.join(value, "v").join(format_, "m").select(TID, sum((b * (1 << i) for i, b in enumerate(votes)), F.lit(0)).alias("bits"))
+        wrong = _wrong_clusters(bits, c, rel, len(votes), truth, labels)
+        out.append(bits.where(F.col("bits").isin(wrong)).select(F.lit(rel).alias("rel"), F.col(TID).alias("tid")))
     return reduce(DataFrame.unionByName, out).distinct()
+
+
+def _wrong_clusters(bits: DataFrame, col: str, rel: str, width: int, truth: DataFrame | None, labels: int) -> list[int]:
+    """Vectors that count as wrong: there are 2 ** width at most."""
+    if truth is None:
+        return [b for b in range(1 << width) if 2 * b.bit_count() >= width]
+    known = truth.where((F.col("rel") == rel) & (F.col("col") == col)).select(F.col("tid").alias(TID), F.lit(1).alias("bad"))
+    hashed = F.xxhash64(TID)
+    asked = bits.groupBy("bits", F.pmod(hashed, F.lit(labels)).alias("_turn")).agg(F.min(F.struct(hashed.alias("h"), TID)).alias("least"))
+    asked = asked.select("bits", F.col(f"least.{TID}").alias(TID)).join(known, TID, "left")
+    return [r.bits for r in asked.groupBy("bits").agg(F.count(F.lit(1)).alias("n"), F.count("bad").alias("bad")).collect() if 2 * r.bad >= r.n]

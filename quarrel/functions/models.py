@@ -217,8 +217,9 @@ class Logistic(Model):
         from pyspark.ml.classification import LogisticRegression
         from pyspark.ml.feature import VectorAssembler
 
-        cols = [f"f{i}" for i in range(len(a))]
-        data = pairs.select(F.col(label).cast("double").alias("label"), *[f.alias(c) for f, c in zip(cls.features([F.col(x) for x in a], [F.col(x) for x in b]), cols, strict=True)])
+        features = cls.features([F.col(x) for x in a], [F.col(x) for x in b])
+        cols = [f"f{i}" for i in range(len(features))]
+        data = pairs.select(F.col(label).cast("double").alias("label"), *[f.alias(c) for f, c in zip(features, cols, strict=True)])
         fitted = LogisticRegression(maxIter=50, regParam=0.01).fit(VectorAssembler(inputCols=cols, outputCol="features").transform(data))
         return cls([float(w) for w in fitted.coefficients], float(fitted.intercept))
 
@@ -231,6 +232,27 @@ class Logistic(Model):
         return score >= (math.log(threshold / (1 - threshold)) if threshold else 0)
 
 
+class SummaryLogistic(Logistic):
+    """Learned pair classifier on agreements and on how alike the values of each attribute are: edits over length, or the
+    relative difference of numbers."""
+
+    name = "summary_logistic"
+
+    @staticmethod
+    def features(a: list[Column], b: list[Column]) -> list[Column]:
+        out = Logistic.features(a, b)
+        for x, y in zip(a, b, strict=True):
+            s, t = x.cast("string"), y.cast("string")
+            words = 1 - F.levenshtein(s, t) / F.greatest(F.length(s), F.length(t), F.lit(1))
+            u, v = x.try_cast("double"), y.try_cast("double")
+            numbers = 1 - F.abs(u - v) / F.greatest(F.abs(u), F.abs(v), F.lit(1e-9))
+            out.append(F.coalesce(F.greatest(numbers, F.lit(-1.0)), words, F.lit(0.0)))
+        return out
+
+    def holds(self, threshold, a, b):
+        raise NotImplementedError
+
+
 class TextVector(Model):
     """Hashed character n-grams as a vector, compared by cosine: a stand-in for a trained text encoder."""
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -76,6 +77,18 @@ def accuracy(found: DataFrame, truth: DataFrame) -> DataFrame:
     return n.select("found", "true", "hits", F.round(p, 6).alias("precision"), F.round(r, 6).alias("recall"), F.round(f, 6).alias("f_measure"))
 
 
+def accuracy_by_origin(found: DataFrame, truth: DataFrame) -> DataFrame:
+    """A row for each origin of errors in truth(rel, tid, origin): found tuples that are errors of another origin only count
+    neither for nor against."""
+    found = found.select("rel", "tid").distinct()
+    every, out = truth.select("rel", "tid").distinct(), []
+    for origin in sorted(r.origin for r in truth.select("origin").distinct().collect()):
+        own = truth.where(F.col("origin") == origin)
+        others = every.join(own, ["rel", "tid"], "left_anti")
+        out.append(accuracy(found.join(others, ["rel", "tid"], "left_anti"), own).select(F.lit(origin).alias("origin"), "*"))
+    return reduce(DataFrame.unionByName, out)
+
+
 def relative_gain(ours: list[float], others: list[float]) -> float:
     """Mean of F / F' - 1 over data sets."""
     return sum(a / b - 1 for a, b in zip(ours, others, strict=True)) / len(ours)

@@ -449,11 +449,67 @@ _NEGATIVE = parse_rule("customer(t), customer(u), t.c_nationkey = u.c_nationkey,
 register("accuracy_match_negative")(_accuracy(lambda db, c, p: baselines.match_with_negative(ACCURACY_RULES.rules[0], _NEGATIVE, db)))
 register("accuracy_statistical")(_accuracy(lambda db, c, p: baselines.statistical(db, "orders", "o_orderstatus", "o_orderpriority", 5)))
 register("accuracy_learned_matcher")(_accuracy(lambda db, c, p: baselines.learned_matcher(db, "customer", ["c_nationkey", "c_mktsegment"], ["c_name", "c_acctbal"], p)))
+register("accuracy_statistical_rules")(_accuracy(lambda db, c, p: baselines.statistical_rules(ACCURACY_RULES, db)))
+register("accuracy_summary_matcher")(_accuracy(lambda db, c, p: baselines.learned_matcher(db, "customer", ["c_nationkey", "c_mktsegment"], ["c_name", "c_acctbal"], p, by="summary")))
 register("accuracy_learned_cells")(_accuracy(lambda db, c, p: baselines.learned_cells(db, "orders", "o_orderkey", "o_orderstatus", ["o_orderpriority"], c).unionByName(baselines.learned_cells(db, "part", "p_partkey", "p_size", ["p_brand"], c))))
-register("accuracy_ensemble")(_accuracy(lambda db, c, p: baselines.ensemble(db, "orders", ["o_orderstatus"]).unionByName(baselines.ensemble(db, "part", ["p_size"])).unionByName(baselines.ensemble(db, "customer", ["c_acctbal"]))))
+register("accuracy_ensemble")(_accuracy(lambda db, c, p: reduce(DataFrame.unionByName, [baselines.ensemble(db, rel, [x.col for x in quality.CHANGES if x.rel == rel], c) for rel in DIRTY])))
 register("chi_square_orders", "WITH c AS (SELECT o_orderstatus AS x, o_orderpriority AS y, count(*) AS n FROM orders GROUP BY ALL), a AS (SELECT x, sum(n) AS nx FROM c GROUP BY x), b AS (SELECT y, sum(n) AS ny FROM c GROUP BY y), t AS (SELECT sum(n) AS t FROM c) SELECT round(sum((coalesce(n, 0) - nx * ny / t) ** 2 / (nx * ny / t)), 6) AS chi2 FROM a CROSS JOIN b CROSS JOIN t LEFT JOIN c ON c.x = a.x AND c.y = b.y")(lambda s, d: baselines.chi_square(Database.read(s, d, ["orders"]), "orders", "o_orderstatus", "o_orderpriority"))
 
 
+#: Errors that the text tables hold already (texts stored twice) and injected ones (languages and qualities that are changed).
+TEXT_RULES = RuleSet(
+    [
+        parse_rule("documents(d), documents(e), d.text = e.text => d.doc_id = e.doc_id", "text_copy"),
+        parse_rule("documents(d), documents(e), d.text = e.text => d.lang = e.lang", "text_lang"),
+        parse_rule("documents(d), documents(e), d.source = e.source, jaccard[0.8](d.text, e.text) => d.doc_id = e.doc_id", "text_near"),
+        parse_rule("documents(d) => d.lang != 'xx'", "text_code"),
+    ]
+)
+_TEXT_FOUND = {
+    "copy": "SELECT DISTINCT CAST(d.doc_id AS VARCHAR) AS tid FROM dirty d JOIN dirty e ON d.text = e.text AND d.doc_id <> e.doc_id",
+    "code": "SELECT CAST(doc_id AS VARCHAR) FROM dirty WHERE lang = 'xx'",
+    "near": "SELECT CAST(d.doc_id AS VARCHAR) FROM w d JOIN w e ON d.source = e.source AND d.doc_id <> e.doc_id AND len(d.w) >= 0.8 * len(e.w) AND len(e.w) >= 0.8 * len(d.w) WHERE len(list_intersect(d.w, e.w)) >= 0.8 * len(list_distinct(list_concat(d.w, e.w)))",
+}
+
+
+def _text_accuracy_sql(parts) -> str:
+    found = " UNION ".join(f"({_TEXT_FOUND[x]})" for x in parts)
+    return f"""WITH dirty AS (SELECT * REPLACE (CASE WHEN {_H.format('doc_id', 900)} < 6 THEN 'xx' ELSE lang END AS lang) FROM documents),
+      w AS (SELECT doc_id, source, list_distinct(string_split(lower(text), ' ')) AS w FROM dirty),
+      truth AS (SELECT DISTINCT 'natural' AS origin, CAST(d.doc_id AS VARCHAR) AS tid FROM documents d JOIN documents e ON d.text = e.text AND d.doc_id <> e.doc_id
+        UNION ALL SELECT 'injected', CAST(doc_id AS VARCHAR) FROM documents WHERE {_H.format('doc_id', 900)} < 6),
+      found AS (SELECT DISTINCT tid FROM ({found}) AS f(tid)), o AS (SELECT DISTINCT origin FROM truth),
+      n AS (SELECT origin, (SELECT count(*) FROM truth t WHERE t.origin = o.origin) AS "true",
+        (SELECT count(*) FROM found f JOIN truth t ON f.tid = t.tid AND t.origin = o.origin) AS hits,
+        (SELECT count(*) FROM found f WHERE f.tid NOT IN (SELECT tid FROM truth) OR f.tid IN (SELECT tid FROM truth t WHERE t.origin = o.origin)) AS found FROM o),
+      r AS (SELECT *, CASE WHEN found > 0 THEN hits / found ELSE 0 END AS p, CASE WHEN "true" > 0 THEN hits / "true" ELSE 0 END AS r FROM n)
+      SELECT origin, found, "true", hits, round(p, 6) AS precision, round(r, 6) AS recall, round(CASE WHEN p + r > 0 THEN 2 * p * r / (p + r) ELSE 0 END, 6) AS f_measure FROM r"""
+
+
+def _text_accuracy(pick) -> Query:
+    """Accuracy on the text tables, apart for errors that were there and injected ones."""
+
+    def run(spark, sf_dir):
+        clean = Database.read(spark, sf_dir, ["documents"])
+        hit = quality.h(F.col("doc_id"), 900) < 6
+        db = clean.replaced(documents=clean["documents"].withColumn("lang", F.when(hit, F.lit("xx")).otherwise(F.col("lang"))))
+        natural = compile.erroneous_tuples(long_of(TEXT_RULES.rules[0], clean)).select("rel", "tid", F.lit("natural").alias("origin"))
+        injected = clean["documents"].where(hit).select(F.lit("documents").alias("rel"), F.col(TID).alias("tid"), F.lit("injected").alias("origin"))
+        found = reduce(DataFrame.unionByName, [long_of(r, db) for r in pick(TEXT_RULES, db)])
+        return quality.accuracy_by_origin(compile.erroneous_tuples(found), natural.unionByName(injected))
+
+    return run
+
+
+def long_of(rule, db: Database) -> DataFrame:
+    return compile.long_form(compile.detect_native(rule, db), rule)
+
+
+register("origin_full", _text_accuracy_sql(["copy", "code", "near"]))(_text_accuracy(lambda s, db: s))
+register("origin_no_models", _text_accuracy_sql(["copy", "code"]))(_text_accuracy(lambda s, db: s.without_models()))
+register("origin_identity_only", _text_accuracy_sql(["copy", "near"]))(_text_accuracy(lambda s, db: s.only("identity", db.ids)))
+
+
 # --- workloads -----------------------------------------------------------------------------------------------------
 
 

@@ -319,3 +319,22 @@ def test_counts_of_many_rules_equal_single_ones(random_db):
     rules = [parse_rule(t, f"x{i}") for i, t in enumerate(texts)]
     got = {r.rule_id: r.n for r in compile.violation_counts(rules, db).collect()}
     assert got == {r.id: compile.detection_query(r, db).count() for r in rules}
+
+
+def test_clusters_of_detectors_take_the_label_of_their_cells(spark):
+    from quarrel import baselines
+
+    rows_ = [(f"t{i}", i, "odd!" if i in (3, 50, 700) else "rare" if i in (5, 60, 800) else "usual") for i in range(2000)]
+    db = Database.of({"r": spark.createDataFrame(rows_, "_t string, id long, a string")}, {"r": RelationSpec("r", "id", "_t")})
+    truth = spark.createDataFrame([("r", f"{t}", "a") for t in ("t3", "t50", "t700")], "rel string, tid string, col string")
+    assert rows(baselines.ensemble(db, "r", ["a"], truth)) == [("r", t) for t in ("t3", "t50", "t700")]
+    assert len(rows(baselines.ensemble(db, "r", ["a"]))) == 6
+
+
+def test_accuracy_by_origin(spark):
+    from quarrel import quality
+
+    truth = spark.createDataFrame([("r", "1", "old"), ("r", "2", "old"), ("r", "3", "new")], "rel string, tid string, origin string")
+    found = spark.createDataFrame([("r", "1"), ("r", "3"), ("r", "9")], "rel string, tid string")
+    got = {r.origin: (r.found, r.true, r.hits, r.precision, r.recall) for r in quality.accuracy_by_origin(found, truth).collect()}
+    assert got == {"old": (2, 2, 1, 0.5, 0.5), "new": (2, 1, 1, 0.5, 1.0)}
