@@ -14,13 +14,14 @@ damaged or null stream spoils its own row only: what is read from it is null, an
 from __future__ import annotations
 
 import struct
+import uuid
 from hashlib import md5, sha256
 from zlib import crc32
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import arrow_text, cut, table, text_blocks
+from .common import arrow_text, shared_dir, table, text_blocks
 
 FRAME = 192
 RATE = 8000
@@ -28,6 +29,8 @@ RATE = 8000
 SEEK_EVERY = 32
 LPC_ORDER, LPC_BITS = 4, 8
 BLOCK = 1 << 20
+#: Bytes of a page of stored streams.
+PAGE = 8 << 20
 # Fixed values of the format: the sync code with fixed block size; the codes for 192 samples at 8 kHz and for mono of
 # 8 bits; predictor taps by order.
 SYNC, SHAPE, LAYOUT = b"\xff\xf8", 0x14, 0x02
@@ -555,6 +558,14 @@ def pcm_blocks(media: DataFrame) -> DataFrame:
     return media.mapInArrow(lambda batches: _decode_rows(batches, _blocks), "doc_id long, block int, sample_offset long, byte_offset long, pcm binary")
 
 
+def stored_media(media: DataFrame) -> DataFrame:
+    """The streams as a table of the shared folder. Pages are large, so that copies of a stream that lie near each other
+    are stored as references to the first."""
+    at = f"{shared_dir(media.sparkSession)}/media-{uuid.uuid4().hex}"
+    media.write.option("compression", "zstd").option("parquet.compression.codec.zstd.level", "6").option("parquet.page.size", str(PAGE)).parquet(at)
+    return media.sparkSession.read.schema(media.schema).parquet(at)
+
+
 def op2_flac_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The streams are stored as a table of the shared folder, and all that is returned is read back from it."""
-    return summarise(cut(encode(table(spark, sf_dir, "documents"))))
+    return summarise(stored_media(encode(table(spark, sf_dir, "documents"))))
