@@ -173,6 +173,56 @@ def test_classifier_drops_ranges_that_cannot_match(spark):
     assert 0 < report.cells < report.candidates
 
 
+ORDER_RULES = [
+    "r(t), r(u), t.id < u.id => t.x <= u.x",
+    "r(t), r(u), t.x <= u.x, t.y >= u.y => t.id >= u.id",
+    "r(t), r(u), u.x >= t.x => t.y > u.y",
+    "r(t), s(u), t.id < u.k, t.x < u.z => t.id >= u.k",
+    "r(t), r(u), t.x < u.x, t.y != u.y => t.y < u.y",
+]
+
+
+@pytest.fixture(scope="module")
+def order_db(spark):
+    """Nulls, NaN, both zeros, and values that many tuples have."""
+    rng = random.Random(3)
+    value = lambda: rng.choice([None, float("nan"), 0.0, -0.0, 1.5, *[float(rng.randint(-50, 50)) for _ in range(10)]])
+    r = spark.createDataFrame([(f"t{i}", i, value(), value() if i % 2 else float(rng.randint(0, 3))) for i in range(150)], "_t string, id long, x double, y double")
+    s = spark.createDataFrame([(f"s{i}", rng.choice([None, *range(60)]), float(rng.randint(0, 9))) for i in range(90)], "_t string, k int, z double")
+    return Database.of({"r": r, "s": s}, {"r": RelationSpec("r", "id", "_t"), "s": RelationSpec("s", "k", "_t")})
+
+
+@pytest.mark.parametrize("text", ORDER_RULES)
+def test_blocks_in_order_equal_plain_join(order_db, monkeypatch, text):
+    monkeypatch.setattr(blocks, "GROUP", 4)
+    rule = parse_rule(text)
+    assert len(blocks.order_links(rule, order_db)) == 2
+    assert rows(blocks.detect_blocks([rule], order_db, 3)[0][rule.id]) == rows(compile.detection_query(rule, order_db)) != []
+
+
+def test_ordered_tuples_are_not_compared_pair_by_pair(spark):
+    """Keys of a block in order: no pair meets that is not looked at by group, and next to none do where all is in order."""
+    rule = parse_rule("r(t), r(u), t.id < u.id => t.x <= u.x")
+    df = spark.range(20000).select(F.col("id").cast("string").alias("_t"), "id", (F.col("id") * 2.0 - F.when(F.col("id") == 9999, 9.0).otherwise(0.0)).alias("x"))
+    db = Database.of({"r": df}, {"r": RelationSpec("r", "id", "_t")})
+    found, report = blocks.detect_blocks([rule], db, 2)
+    assert rows(found[rule.id]) == [(str(i), "9999") for i in range(9995, 9999)]
+    plan = report.plans[rule.id]._jdf.queryExecution().optimizedPlan().toString()
+    assert "_k_t" in plan and "Window" in plan
+
+
+def test_cells_of_many_partitions_stay_few(spark, monkeypatch):
+    """The table of places that the driver holds does not grow with the partitions."""
+    seen, plan = [], blocks.plan_places
+    monkeypatch.setattr(blocks, "plan_places", lambda *a, **k: seen.append(plan(*a, **k)) or seen[-1])
+    rng = random.Random(8)
+    db = Database.of({"r": spark.createDataFrame([(str(i), i, rng.random()) for i in range(500)], "_t string, id long, x double")}, {"r": RelationSpec("r", "id", "_t")})
+    rule = parse_rule("r(t), r(u), t.id < u.id => t.x <= u.x")
+    with blocks._Settings(spark, spark__sql__shuffle__partitions="30"):
+        assert blocks.detect_cells(rule, db).count() == compile.detection_query(rule, db).count()
+    assert len(seen[0][0]) <= 2 * blocks.CELL_PROCESSORS**4 and len(seen[0][1].loads) == blocks.CELL_PROCESSORS
+
+
 def test_even_dealing():
     assert blocks.assign_even(7, 3) == [0, 1, 2, 0, 1, 2, 0]
 
