@@ -211,6 +211,21 @@ def test_ordered_tuples_are_not_compared_pair_by_pair(spark):
     assert "_k_t" in plan and "Window" in plan
 
 
+@pytest.mark.parametrize(
+    "options",
+    [
+        {"shared_shuffle": False},
+    ],
+)
+def test_variants_of_blocks_join_in_order(order_db, monkeypatch, options):
+    """Each variant finds the violations of the plain join, by the keys that spare it the pairs of a block."""
+    monkeypatch.setattr(blocks, "GROUP", 4)
+    rule = parse_rule(ORDER_RULES[0])
+    found, report = blocks.detect_blocks([rule], order_db, 3, **options)
+    assert rows(found[rule.id]) == rows(compile.detection_query(rule, order_db)) != []
+    assert "_k_t" in report.plans[rule.id]._jdf.queryExecution().optimizedPlan().toString()
+
+
 def test_cells_of_many_partitions_stay_few(spark, monkeypatch):
     """The table of places that the driver holds does not grow with the partitions."""
     seen, plan = [], blocks.plan_places
