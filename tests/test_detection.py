@@ -218,6 +218,7 @@ def test_ordered_tuples_are_not_compared_pair_by_pair(spark):
         {"cost": blocks.cost_join},
         {},
         {"deal": "even"},
+        {"skew": False},
     ],
 )
 def test_variants_of_blocks_join_in_order(order_db, monkeypatch, options):
