@@ -242,6 +242,18 @@ def test_cells_of_many_partitions_stay_few(spark, monkeypatch):
     assert len(seen[0][0]) <= 2 * blocks.CELL_PROCESSORS**4 and len(seen[0][1].loads) == blocks.CELL_PROCESSORS
 
 
+def test_texts_of_a_block_meet_by_rare_tokens(spark):
+    """Texts that share frequent tokens only do not meet; those that are alike, empty ones and copies included, all do."""
+    rng = random.Random(9)
+    texts = [" ".join(["the", "of", *[f"w{rng.randint(0, 400)}" for _ in range(20)]]) for _ in range(200)]
+    texts += [texts[0], texts[0] + " more", texts[1].upper(), "", "", "the", None]
+    db = Database.of({"r": spark.createDataFrame([(f"t{i}", i, x) for i, x in enumerate(texts)], "_t string, id long, a string")}, {"r": SPECS_R})
+    rule = parse_rule("r(t), r(u), jaccard[0.8](t.a, u.a) => t.id = u.id")
+    found, report = blocks.detect_blocks([rule], db, 3, revise=True)
+    assert rows(found[rule.id]) == rows(compile.detection_query(rule, db)) != []
+    assert "_k_t" in report.plans[rule.id]._jdf.queryExecution().optimizedPlan().toString()
+
+
 def test_even_dealing():
     assert blocks.assign_even(7, 3) == [0, 1, 2, 0, 1, 2, 0]
 
