@@ -419,3 +419,14 @@ def test_accuracy_by_origin(spark):
     found = spark.createDataFrame([("r", "1"), ("r", "3"), ("r", "9")], "rel string, tid string")
     got = {r.origin: (r.found, r.true, r.hits, r.precision, r.recall) for r in quality.accuracy_by_origin(found, truth).collect()}
     assert got == {"old": (2, 2, 1, 0.5, 0.5), "new": (2, 1, 1, 0.5, 1.0)}
+
+
+def test_summary_features_compare_texts_by_their_edits(spark):
+    """Texts that are no numbers have a likeness of their own, nulls have none; values are cast by row, not by pair."""
+    from quarrel.functions.models import SummaryLogistic
+
+    df = spark.createDataFrame([("abcd", "abcx", 10.0, 5.0), ("abcd", None, None, 5.0), ("12", "24", 1.0, -9.0)], "a string, b string, x double, y double")
+    cols = {c: SummaryLogistic.prepared(F.col(c)) for c in "abxy"}
+    own = SummaryLogistic.features([F.col("a"), F.col("x")], [F.col("b"), F.col("y")])
+    got = df.select(*[c.alias(k) for k, c in cols.items()]).select(*[f.alias(f"f{i}") for i, f in enumerate(own)]).collect()
+    assert [tuple(round(v, 6) for v in r) for r in got] == [(0.0, 0.0, 0.75, 0.5), (0.0, 0.0, 0.0, 0.0), (0.0, 0.0, 0.5, -0.111111)]
