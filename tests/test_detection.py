@@ -230,6 +230,41 @@ def test_variants_of_blocks_join_in_order(order_db, monkeypatch, options):
     assert "_k_t" in report.plans[rule.id]._jdf.queryExecution().optimizedPlan().toString()
 
 
+@pytest.mark.parametrize(
+    "options",
+    [
+        {"shared_shuffle": False},
+    ],
+)
+def test_tuples_in_order_get_no_place(spark, options):
+    """What the sweep tells to be in no violation is not routed, whatever the variant: here all but a late tuple and the 4 before it,
+    and all of a relation that is in order."""
+    rule = parse_rule("r(t), r(u), t.id < u.id => t.x <= u.x")
+    for late, want in ((9.0, [(str(i), "1500") for i in range(1496, 1500)]), (0.0, [])):
+        df = spark.range(3000).select(F.col("id").cast("string").alias("_t"), "id", (F.col("id") * 2.0 - F.when(F.col("id") == 1500, late).otherwise(0.0)).alias("x"))
+        found, report = blocks.detect_blocks([rule], Database.of({"r": df}, {"r": RelationSpec("r", "id", "_t")}), 4, **options)
+        assert rows(found[rule.id]) == want
+        assert sum(r.tuples for r in report.shipped.collect()) <= 4 * len(want)
+
+
+@pytest.mark.parametrize(
+    "text",
+    [
+        "r(t), r(u), t.id < u.id, t.y >= 1, u.x != 1.5 => t.x <= u.x",
+        "r(t), r(u), t.id >= u.id, u.y < 3 => t.x < u.x",
+        "r(t), r(u), t.at > u.at => t.id > u.y",
+    ],
+)
+def test_sweeps_keep_all_violations(order_db, monkeypatch, text):
+    """Conditions on single tuples, ties, nulls and times without a zone, with parts of a few tuples."""
+    monkeypatch.setattr(blocks, "GROUP", 4)
+    timed = order_db["r"].withColumn("at", F.expr("timestamp_ntz'2024-03-31 00:00:00' + make_dt_interval(0, 0, cast(pmod(id * 37, 50) * 6 as int))"))
+    db = Database.of({"r": timed}, {"r": RelationSpec("r", "id", "_t")})
+    rule = parse_rule(text)
+    assert blocks.swept_links(rule, db, {})
+    assert rows(blocks.detect_blocks([rule], db, 3)[0][rule.id]) == rows(compile.detection_query(rule, db)) != []
+
+
 def test_cells_of_many_partitions_stay_few(spark, monkeypatch):
     """The table of places that the driver holds does not grow with the partitions."""
     seen, plan = [], blocks.plan_places
