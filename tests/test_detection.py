@@ -236,6 +236,7 @@ def test_variants_of_blocks_join_in_order(order_db, monkeypatch, options):
         {"shared_shuffle": False},
         {"cost": blocks.cost_join},
         {},
+        {"deal": "even"},
     ],
 )
 def test_tuples_in_order_get_no_place(spark, options):
