@@ -237,6 +237,7 @@ def test_variants_of_blocks_join_in_order(order_db, monkeypatch, options):
         {"cost": blocks.cost_join},
         {},
         {"deal": "even"},
+        {"skew": False},
     ],
 )
 def test_tuples_in_order_get_no_place(spark, options):
