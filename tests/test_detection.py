@@ -251,6 +251,30 @@ def test_tuples_in_order_get_no_place(spark, options):
         assert sum(r.tuples for r in report.shipped.collect()) <= 4 * len(want)
 
 
+@pytest.mark.parametrize(
+    "options",
+    [
+        {"cost": blocks.cost_join},
+    ],
+)
+def test_violations_are_kept_as_pairs_of_lists(spark, monkeypatch, options):
+    """Two copies with later keys and the same values are in violation nearly pair by pair: what is stored grows with the tuples,
+    what is returned are all pairs. One value has many tuples."""
+    monkeypatch.setattr(blocks, "GROUP", 4)
+    monkeypatch.setattr(blocks, "LISTED_TOGETHER", 16)
+    kept = []
+    monkeypatch.setattr(blocks, "stored", lambda df, f=blocks.stored: kept.append(f(df)) or kept[-1])
+    rule = parse_rule("r(t), r(u), t.id < u.id => t.x < u.x")
+    df = spark.range(600).select(F.col("id").cast("string").alias("_t"), "id", F.greatest(F.col("id") % 300, F.lit(60)).cast("double").alias("x"))
+    db = Database.of({"r": df}, {"r": RelationSpec("r", "id", "_t")})
+    found = blocks.detect_blocks([rule], db, 3, **options)[0][rule.id]
+    want = rows(compile.detection_query(rule, db))
+    assert len(want) > 45000
+    assert rows(found) == want
+    assert sum(x.count() for x in kept) < len(want) / 4
+    assert max(x.select(F.max(F.greatest(*[F.size(c) for c in x.columns]))).first()[0] for x in kept if x.dtypes[0][1] == "array<string>") < 16 + 4 * 4
+
+
 @pytest.mark.parametrize(
     "text",
     [
