@@ -255,6 +255,7 @@ def test_tuples_in_order_get_no_place(spark, options):
     "options",
     [
         {"cost": blocks.cost_join},
+        {},
     ],
 )
 def test_violations_are_kept_as_pairs_of_lists(spark, monkeypatch, options):
