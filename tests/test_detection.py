@@ -257,6 +257,7 @@ def test_tuples_in_order_get_no_place(spark, options):
         {"cost": blocks.cost_join},
         {},
         {"deal": "even"},
+        {"skew": False},
     ],
 )
 def test_violations_are_kept_as_pairs_of_lists(spark, monkeypatch, options):
