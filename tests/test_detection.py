@@ -278,6 +278,25 @@ def test_violations_are_kept_as_pairs_of_lists(spark, monkeypatch, options):
     assert max(x.select(F.max(F.greatest(*[F.size(c) for c in x.columns]))).first()[0] for x in kept if x.dtypes[0][1] == "array<string>") < 16 + 4 * 4
 
 
+@pytest.mark.parametrize("options", [{}])
+def test_lists_of_violations_do_not_grow_with_the_pairs(spark, monkeypatch, options):
+    """Lists follow the second order, so a tuple is kept once for each range of the first one, however many tuples it is in violation with.
+    What is returned are all pairs, ties included."""
+    monkeypatch.setattr(blocks, "GROUP", 4)
+    monkeypatch.setattr(blocks, "TOLD_TOGETHER", 8)
+    kept = []
+    monkeypatch.setattr(blocks, "stored", lambda df, f=blocks.stored: kept.append(f(df)) or kept[-1])
+    df = spark.range(600).select(F.col("id").cast("string").alias("_t"), "id", F.greatest(F.col("id") % 300, F.lit(60)).cast("double").alias("x"))
+    db = Database.of({"r": df}, {"r": RelationSpec("r", "id", "_t")})
+    rule = parse_rule("r(t), r(u), t.id < u.id => t.x < u.x")
+    found, report = blocks.detect_blocks([rule], db, 3, **options)
+    assert rows(found[rule.id]) == rows(compile.detection_query(rule, db))
+    shipped = sum(r.tuples for r in report.shipped.collect())
+    lists = [x for x in kept if x.dtypes[0][1] == "array<string>"]
+    held = sum(x.select(F.sum(F.size("t") + F.size("u"))).first()[0] for x in lists)
+    assert len(lists) == 1 and held < 2.5 * shipped, (held, shipped)
+
+
 @pytest.mark.parametrize(
     "text",
     [
