@@ -278,7 +278,7 @@ def test_violations_are_kept_as_pairs_of_lists(spark, monkeypatch, options):
     assert max(x.select(F.max(F.greatest(*[F.size(c) for c in x.columns]))).first()[0] for x in kept if x.dtypes[0][1] == "array<string>") < 16 + 4 * 4
 
 
-@pytest.mark.parametrize("options", [{}, {"deal": "even"}])
+@pytest.mark.parametrize("options", [{}, {"deal": "even"}, {"skew": False}])
 def test_lists_of_violations_do_not_grow_with_the_pairs(spark, monkeypatch, options):
     """Lists follow the second order, so a tuple is kept once for each range of the first one, however many tuples it is in violation with.
     What is returned are all pairs, ties included."""
@@ -294,7 +294,7 @@ def test_lists_of_violations_do_not_grow_with_the_pairs(spark, monkeypatch, opti
     shipped = sum(r.tuples for r in report.shipped.collect())
     lists = [x for x in kept if x.dtypes[0][1] == "array<string>"]
     held = sum(x.select(F.sum(F.size("t") + F.size("u"))).first()[0] for x in lists)
-    assert len(lists) == 1 and held < 2.5 * shipped, (held, shipped)
+    assert len(lists) == 1 and held < 2 * shipped, (held, shipped)
 
 
 @pytest.mark.parametrize(
